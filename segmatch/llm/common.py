@@ -55,6 +55,19 @@ def map_arrow(df: DataFrame, fn: Callable[[pa.RecordBatch], pa.RecordBatch | Non
     return df.mapInArrow(run, schema)
 
 
+def keep_rows(df: DataFrame, text_col: str, chooser: Callable[[], Callable[[list[str]], np.ndarray]]) -> DataFrame:
+    """The rows whose text the chooser keeps, all columns as they are. ``chooser`` makes one function for each task."""
+    at = df.columns.index(text_col)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        choose = chooser()
+        for b in batches:
+            if b.num_rows:
+                yield b.filter(pa.array(np.asarray(choose(texts_of(b.column(at))), bool)))
+
+    return df.mapInArrow(run, df.schema)
+
+
 def ordered_start(df: DataFrame, order: str, amount: str, tie: str, out: str, span: int = 4096) -> DataFrame:
     """Add ``out``: the sum of ``amount`` over all rows before this one by (order, tie); null orders come first.
 

@@ -9,6 +9,7 @@ forest of the links leaves the task: no list emits all its pairs.
 
 from __future__ import annotations
 
+import re
 from collections.abc import Iterator
 from itertools import combinations
 
@@ -106,9 +107,31 @@ def list_links(prints: np.ndarray, shared: int, differing: int) -> list[tuple[in
     return _roots(n, *map(np.concatenate, zip(*found, strict=True)))
 
 
-def index_links(prints: DataFrame, n_bytes: int, shared: int, differing: int, pick: int) -> DataFrame:
-    """Links (a, b) that connect all of ``prints(node long, print binary)`` within ``differing`` bits, sharing ``shared`` bytes."""
-    sets = covers(n_bytes, shared, pick)
+def closest_links(prints: np.ndarray, shared: int, differing: int) -> list[tuple[int, int]]:
+    """The spanning links of fewest differing bits, grown from one print at a time; linear memory."""
+    n = len(prints)
+    words = np.ascontiguousarray(prints).view(np.uint64)
+    far = np.full(n, 1 << 20, np.int64)
+    link = np.zeros(n, np.int64)
+    out, at = [], 0
+    far[0] = -1
+    for _ in range(n - 1):
+        bits = np.bitwise_count(words ^ words[at]).sum(axis=1, dtype=np.int64)
+        bits[(prints == prints[at]).sum(axis=1) < shared] = 1 << 19
+        nearer = bits < far
+        far[nearer], link[nearer] = bits[nearer], at
+        at = int(np.where(far < 0, 1 << 21, far).argmin())
+        if far[at] <= differing:
+            out.append((int(link[at]), at))
+        far[at] = -1
+    return out
+
+
+def index_links(prints: DataFrame, n_bytes: int, shared: int, differing: int, sets: list[tuple[int, ...]], forest=list_links) -> DataFrame:
+    """Links (a, b) that connect all of ``prints(node long, print binary)`` within ``differing`` bits, sharing ``shared`` bytes.
+
+    ``sets`` are the position sets of the index; ``forest`` picks the links of one list.
+    """
 
     def keys(b: pa.RecordBatch) -> pa.RecordBatch:
         p = np.frombuffer(b"".join(b.column(1).to_pylist()), np.uint8).reshape(-1, n_bytes)
@@ -133,7 +156,7 @@ def index_links(prints: DataFrame, n_bytes: int, shared: int, differing: int, pi
             two = two[(bits <= differing) & (same >= shared)]
             a, b = [node[two]], [node[two + 1]]
             for x, y in zip(lo[hi - lo > 2].tolist(), hi[hi - lo > 2].tolist(), strict=True):
-                if got := list_links(p[x:y], shared, differing):
+                if got := forest(p[x:y], shared, differing):
                     at = np.array(got)
                     a.append(node[x:y][at[:, 0]])
                     b.append(node[x:y][at[:, 1]])
@@ -184,9 +207,91 @@ def near_components(docs: DataFrame, size: int = 3, differing: int = 3, pick: in
     rows = stored(fingerprints(docs, size), "prints")
     nodes = stored(rows.groupBy("print").agg(F.min("doc_id").alias("least")), "nodes")
     given = nodes.select(F.col("print").alias("node"), F.unhex(F.lpad(F.hex("print"), 16, "0")).alias("print"))
-    joined = components(index_links(given, 8, 8 - differing, differing, pick))
+    joined = components(index_links(given, 8, 8 - differing, differing, covers(8, 8 - differing, pick)))
     linked = nodes.join(joined.withColumnRenamed("node", "print"), "print")
     least = linked.groupBy("root").agg(F.min("least").alias("component_id"))
     linked = linked.join(least, "root").select("print", "component_id")
     every = nodes.join(linked, "print", "left").select("print", F.coalesce("component_id", "least").alias("component_id"))
     return rows.join(every, "print").select("doc_id", F.lower(F.lpad(F.hex("print"), 16, "0")).alias("fingerprint"), "component_id")
+
+
+# Near copies of whole texts: word shingles at a similarity.
+INDEX_BYTES, WIDE_BYTES = 16, 64
+LETTERS = re.compile(r"\w+")
+
+
+def _spread(h: np.ndarray, n_bytes: int) -> np.ndarray:
+    """``n_bytes`` bytes of independent bits for each 64-bit hash."""
+    out = np.empty((len(h), n_bytes // 8), np.uint64)
+    for k in range(out.shape[1]):
+        x = h + np.uint64((0x9E3779B97F4A7C15 * (k + 1)) & 0xFFFFFFFFFFFFFFFF)
+        x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+        x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+        out[:, k] = x ^ (x >> np.uint64(31))
+    return out.view(np.uint8).reshape(len(h), n_bytes)
+
+
+def bit_share(similarity: float) -> float:
+    """Share of differing SimHash bits expected at a Jaccard similarity of two sets of equal size."""
+    return float(np.arccos(min(1.0, 2 * similarity / (1 + similarity))) / np.pi)
+
+
+def near_groups(docs: DataFrame, size: int = 5, similarity: float = 0.8) -> DataFrame:
+    """(node, root): rows in groups of two or more, where links are Jaccard similarities of word shingles of ``similarity`` or more.
+
+    ``node`` is xxhash64(doc_id, text). A 128-bit SimHash of a text's distinct words finds candidates: one word changed
+    changes one of them but ``size`` shingles, so near copies are close. A 512-bit SimHash of its shingles then decides
+    the links that are clear by four standard deviations; for the others the shingle sets themselves are compared.
+    """
+    given = docs.select(F.xxhash64("doc_id", "text").alias("node"), F.coalesce("text", F.lit("")).alias("text"))
+
+    def prints(b: pa.RecordBatch) -> pa.RecordBatch:
+        index, wide = [], []
+        for t in texts_of(b.column(1)):
+            words = set(LETTERS.findall(t.lower()))
+            h = np.fromiter((xxhash.xxh64_intdigest(w.encode("utf-8", "surrogatepass"), SEED) for w in words), np.uint64, len(words))
+            index.append(majority(_spread(h, INDEX_BYTES)).tobytes())
+            wide.append(majority(_spread(np.unique(shingle_hashes(t, size)), WIDE_BYTES)).tobytes())
+        return pa.RecordBatch.from_arrays([b.column(0), pa.array(index, pa.binary()), pa.array(wide, pa.binary())], names=["node", "print", "wide"])
+
+    rows = stored(map_arrow(given, prints, "node long, print binary, wide binary").dropDuplicates(["node"]), "wide")
+    sets = covers(INDEX_BYTES, 7, 3)
+    edges = index_links(rows.select("node", "print"), INDEX_BYTES, 3, 30, sets, closest_links)
+    side = lambda c: rows.select(F.col("node").alias(c), F.col("wide").alias(f"wide_{c}"))
+    both = edges.join(side("a"), "a").join(side("b"), "b")
+
+    def differing(b: pa.RecordBatch) -> pa.RecordBatch:
+        x, y = (np.frombuffer(b"".join(b.column(i).to_pylist()), np.uint64).reshape(-1, WIDE_BYTES // 8) for i in (2, 3))
+        share = np.bitwise_count(x ^ y).sum(axis=1) / (8.0 * WIDE_BYTES)
+        return pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(share)], names=["a", "b", "share"])
+
+    p = bit_share(similarity)
+    slack = 4 * float(np.sqrt(p * (1 - p) / (8 * WIDE_BYTES)))
+    measured = stored(map_arrow(both.select("a", "b", "wide_a", "wide_b"), differing, "a long, b long, share double").where(F.col("share") <= p + slack), "measured")
+    sure = measured.where(F.col("share") < p - slack).select("a", "b")
+    unsure = measured.where(F.col("share") >= p - slack).select("a", "b")
+    asked = unsure.select(F.col("a").alias("node")).union(unsure.select("b")).distinct()
+
+    def sets_of(b: pa.RecordBatch) -> pa.RecordBatch:
+        got = [np.unique(shingle_hashes(t, size)).view(np.int64) for t in texts_of(b.column(1))]
+        return pa.RecordBatch.from_arrays([b.column(0), pa.array(got, pa.list_(pa.int64()))], names=["node", "shingles"])
+
+    held = stored(map_arrow(given.join(asked, "node", "left_semi"), sets_of, "node long, shingles array<long>").dropDuplicates(["node"]), "sets")
+    left = unsure.join(held.withColumnsRenamed({"node": "a", "shingles": "sa"}), "a").join(held.withColumnsRenamed({"node": "b", "shingles": "sb"}), "b")
+    common = F.size(F.array_intersect("sa", "sb"))
+    alike = common >= F.lit(similarity) * (F.size("sa") + F.size("sb") - common)
+    return components(stored(sure.union(left.where(alike).select("a", "b")), "links"))
+
+
+def drop_near_copies(docs: DataFrame, size: int = 5, similarity: float = 0.8) -> DataFrame:
+    """The rows of ``docs`` but near copies: of each group the row with the least doc_id stays; all their columns.
+
+    Rows equal in doc_id and text are one row. A null text counts as empty; texts without words have no near copies
+    but are alike among themselves.
+    """
+    groups = near_groups(docs, size, similarity)
+    ids = docs.select(F.xxhash64("doc_id", "text").alias("node"), "doc_id")
+    known = groups.join(ids, "node").groupBy("node", "root").agg(F.min("doc_id").alias("doc_id"))
+    best = known.groupBy("root").agg(F.min(F.struct("doc_id", "node")).alias("best"))
+    lost = known.join(best, "root").where("node <> best.node").select(F.col("node").alias("__node"))
+    return docs.join(lost, F.xxhash64(docs["doc_id"], docs["text"]) == lost["__node"], "left_anti")
