@@ -130,12 +130,15 @@ def bounded_sample(df: DataFrame, key: Column, most: int, n: int) -> DataFrame:
 class PieceCache:
     """Encodes texts of space-separated pieces, asking the tokenizer only for pieces that this worker hasn't seen.
 
-    ``encode(pieces)`` returns the packed ids of each; ``glue`` says that a space belongs to the piece after it.
+    ``encode(pieces)`` returns the packed ids of each; ``glue`` says that a space belongs to the piece after it;
+    without it, the tokenizer drops white space and case.
+    Letters and a full stop or comma after them are encoded apart, as the tokenizers' patterns part them too.
     The cache is emptied when it would pass ``most`` entries, so that memory is bounded.
     """
 
-    def __init__(self, encode: Callable[[list[str]], list[bytes]], glue: bool, most: int = 500_000):
+    def __init__(self, encode: Callable[[list[str]], list[bytes]], glue: bool, most: int = 1_200_000):
         self.encode, self.glue, self.most, self.known = encode, glue, most, {}
+        self.tails = dict(zip(".,", encode([".", ","]), strict=True))
 
     def packed(self, texts: list[str]) -> list[bytes]:
         """Packed ids of each text, in blocks of texts so that one block's new pieces fit in the cache."""
@@ -155,7 +158,8 @@ class PieceCache:
         for t in texts:
             if not self.glue:
                 heads.append("")
-                parts.append(t.replace("\n", " ").split(" "))
+                # Case doesn't matter to these tokenizers; they lower a capital sigma in their own way.
+                parts.append((t if "Σ" in t else t.lower()).replace("\n", " ").split(" "))
             elif ragged(t):
                 heads.append(t)
                 parts.append([])
@@ -164,10 +168,14 @@ class PieceCache:
                 heads.append(p[0])
                 parts.append(p[1:])
         used = set().union(*parts)
-        if len(self.known) + len(used) > self.most:
+        if len(self.known) + 2 * len(used) > self.most:
             self.known.clear()
-        todo = [x for x in used if x not in self.known]
-        self.known.update(zip(todo, self.encode([f" {x}" for x in todo] if self.glue else todo), strict=True))
+        known, tails = self.known, self.tails
+        new = used.difference(known)
+        tailed = [x for x in new if x[-1:] in tails and x[:-1].isalpha()]
+        todo = list(new.difference(tailed).union(x[:-1] for x in tailed).difference(known))
+        known.update(zip(todo, self.encode([f" {x}" for x in todo] if self.glue else todo), strict=True))
+        known.update((x, known[x[:-1]] + tails[x[-1]]) for x in tailed)
         first = self.encode(heads) if self.glue else [b""] * len(heads)
         get = self.known.__getitem__
         return [h + b"".join(map(get, p)) for h, p in zip(first, parts, strict=True)]
