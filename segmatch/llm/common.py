@@ -172,7 +172,7 @@ class PieceCache:
             self.known.clear()
         known, tails = self.known, self.tails
         new = used.difference(known)
-        tailed = [x for x in new if x[-1:] in tails and x[:-1].isalpha()]
+        tailed = [x for x in new if x[-1:] in tails and x[:-1].lower().isalpha()]
         todo = list(new.difference(tailed).union(x[:-1] for x in tailed).difference(known))
         known.update(zip(todo, self.encode([f" {x}" for x in todo] if self.glue else todo), strict=True))
         known.update((x, known[x[:-1]] + tails[x[-1]]) for x in tailed)
