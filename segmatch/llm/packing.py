@@ -8,7 +8,6 @@ Executors then give each piece its rank among those of its length and look the r
 
 from __future__ import annotations
 
-import json
 import zlib
 from struct import pack as pack_ids
 
@@ -19,6 +18,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from segmatch.llm.common import PieceCache, map_arrow, stored, texts_of
+from segmatch.llm.vocab import encoder_of
 
 SALTS = 256
 
@@ -96,47 +96,12 @@ def plan(counts: dict[int, int], capacity: int) -> list[tuple[int, int, int, int
 
 
 class _Ids:
-    """Token ids of whole texts by a tokenizers file; one for each Python worker.
-
-    A file of plain byte-level BPE whose ids are the order of its merges gives the ranks of the same encoding in tiktoken,
-    which takes a third of the time for a word; any other file is read by tokenizers itself.
-    """
+    """Token ids of whole texts by a tokenizers file; one for each Python worker."""
 
     def __init__(self, path: str):
-        import os
-
-        os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        with open(path, encoding="utf-8") as f:
-            spec = json.load(f)
-        self.encode = self._by_ranks(spec) or self._by_file(path)
+        self.encode = encoder_of(path)
         self.cache = PieceCache(self._pieces, glue=True)
 
-    @staticmethod
-    def _by_ranks(spec: dict):
-        from segmatch import _tokenizer_assets
-        import tiktoken
-
-        model = spec["model"]
-        plain = model["type"] == "BPE" and spec["normalizer"] is None and spec["pre_tokenizer"] == {"type": "ByteLevel", "add_prefix_space": False, "trim_offsets": True, "use_regex": True}
-        extra = {t["content"] for t in spec["added_tokens"]}
-        vocab = {t: i for t, i in model["vocab"].items() if t not in extra}
-        merged = [vocab.get("".join(m if isinstance(m, list) else m.split(" "))) for m in model["merges"]]
-        if not plain or model.get("end_of_word_suffix") or None in merged or merged != sorted(merged):
-            return None
-        # Byte-level files write printable bytes as themselves and the others as characters from 256 on, in order.
-        printable = [*range(33, 127), *range(161, 173), *range(174, 256)]
-        byte = {chr(b): b for b in printable} | {chr(256 + i): b for i, b in enumerate(sorted(set(range(256)).difference(printable)))}
-        ranks = {bytes(byte[c] for c in t): i for t, i in vocab.items()}
-        return tiktoken.Encoding("file", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={}).encode_ordinary
-
-    @staticmethod
-    def _by_file(path: str):
-        from tokenizers import Tokenizer
-
-        tok = Tokenizer.from_file(path)
-        tok.encode_special_tokens = True  # their strings in a text are ordinary text
-        return lambda t: tok.encode(t, add_special_tokens=False).ids
-
     def _pieces(self, texts: list[str]) -> list[bytes]:
         return [pack_ids(f"<{len(ids)}I", *ids) for ids in map(self.encode, texts)]
 

@@ -11,6 +11,7 @@ from __future__ import annotations
 import uuid
 import zlib
 from collections.abc import Iterator
+from struct import pack
 
 import numpy as np
 import pyarrow as pa
@@ -18,6 +19,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from segmatch.llm.common import PieceCache, drop_stored, map_arrow, ordered_start, shared_dir, stored, texts_of
+from segmatch.llm.vocab import encoder_of
 
 LONGEST = 18
 EVERY = 256
@@ -117,20 +119,14 @@ class Decoder:
 
 
 class _Words:
-    """Ids of whole texts by a tokenizers file that drops white space, with ``end_id`` after each text."""
+    """Ids of whole texts by a tokenizers file that drops white space; one for each Python worker."""
 
     def __init__(self, path: str):
-        import os
-
-        os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        from tokenizers import Tokenizer
-
-        self.tok = Tokenizer.from_file(path)
-        self.tok.encode_special_tokens = True
+        self.encode = encoder_of(path)
         self.cache = PieceCache(self._pieces, glue=False)
 
     def _pieces(self, texts: list[str]) -> list[bytes]:
-        return [np.array(e.ids, dtype="<u4").tobytes() for e in self.tok.encode_batch_fast(texts, add_special_tokens=False)]
+        return [pack(f"<{len(ids)}I", *ids) for ids in map(self.encode, texts)]
 
 
 _WORDS: dict[str, _Words] = {}
