@@ -5,8 +5,17 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from segmatch.plans import dictionary, index, workloads
+from segmatch.sources.tables import stored
+
+_BUILT: dict = {}
+
+def once(spark: SparkSession, sf_dir: str, name: str, make) -> DataFrame:
+    """A table that several queries share, written once in a session."""
+    key = (spark.sparkContext.applicationId, sf_dir, name, "table")
+    if key not in _BUILT:
+        _BUILT[key] = stored(make(), name)
+    return _BUILT[key]
 
-_BUILT: dict[tuple, index.DictIndex] = {}
 
 WORDS = r"[\p{L}\p{N}]+"
 UNITS = r"[\p{L}\p{N}]+|[^\s\p{L}\p{N}]"

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from segmatch.catalog.common import ARTICLES, CITATIONS, EPS, K, LONGEST, SPLIT, TOKENS, WORDS, index_of, records, sql_batch, sql_index, sql_records, sql_spans, sql_vectors
+from segmatch.catalog.common import ARTICLES, CITATIONS, EPS, K, LONGEST, SPLIT, TOKENS, WORDS, index_of, once, records, sql_batch, sql_index, sql_records, sql_spans, sql_vectors
 from segmatch.functions.text import unit_rows, word_rows, words
 from segmatch.operators import batch, bounds, cost, features, lowerbound, similarity, topk
 from segmatch.plans import workloads
@@ -28,7 +28,7 @@ def union(frames: list[DataFrame]) -> DataFrame:
 
 
 def article_tokens(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return stored(workloads.article_words(spark, sf_dir), "tokens")
+    return once(spark, sf_dir, "article_words", lambda: workloads.article_words(spark, sf_dir))
 
 
 @query
