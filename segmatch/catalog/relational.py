@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
@@ -59,10 +60,10 @@ def scan_partition_pruned(spark, sf_dir):
     return kept.where("dict_id = 'nation'").select("rid", "rec")
 
 
-@query("SELECT l_orderkey, l_linenumber, round(l_extendedprice * (1 - l_discount), 2) AS revenue FROM lineitem WHERE l_shipdate >= TIMESTAMP '1998-01-01'")
+@query("SELECT l_orderkey, l_linenumber, round(l_extendedprice * (1 - l_discount), 4) AS revenue FROM lineitem WHERE l_shipdate >= TIMESTAMP '1998-01-01'")
 def proj_line_revenue(spark, sf_dir):
     lines = table(spark, sf_dir, "lineitem").where("l_shipdate >= timestamp_ntz '1998-01-01'")
-    return lines.select("l_orderkey", "l_linenumber", F.round(F.col("l_extendedprice") * (1 - F.col("l_discount")), 2).alias("revenue"))
+    return lines.select("l_orderkey", "l_linenumber", F.round(F.col("l_extendedprice") * (1 - F.col("l_discount")), 4).alias("revenue"))
 
 
 @query("SELECT doc_id, lang, n_chars FROM documents WHERE lang IN ('en', 'de') AND n_chars BETWEEN 500 AND 3000 AND regexp_matches(text, '[0-9]') AND source IS NOT DISTINCT FROM 'src1'")
@@ -156,13 +157,13 @@ def join_cross_brute(spark, sf_dir):
     return vec("nation", "rid", "a").crossJoin(F.broadcast(vec("part", "other", "b"))).select("rid", "other", F.round(dot, 6).alias("score"))
 
 
-@query("""SELECT event_id, (SELECT v.event_id FROM events v WHERE v.user_id = p.user_id AND v.event_type = 'view' AND v.ts < p.ts ORDER BY v.ts DESC, v.event_id DESC LIMIT 1) AS view_id FROM events p WHERE event_type = 'purchase'""")
+@query("""SELECT event_id, coalesce((SELECT v.event_id FROM events v WHERE v.user_id = p.user_id AND v.event_type = 'view' AND v.ts < p.ts ORDER BY v.ts DESC, v.event_id DESC LIMIT 1), -1) AS view_id FROM events p WHERE event_type = 'purchase'""")
 def join_asof_events(spark, sf_dir):
     """For each purchase the user's last earlier view, by one window over the user's events."""
     e = table(spark, sf_dir, "events").where(F.col("event_type").isin("view", "purchase"))
-    before = W.partitionBy("user_id").orderBy(F.col("ts").cast("timestamp").cast("double")).rangeBetween(W.unboundedPreceding, -0.0000005)
+    before = W.partitionBy("user_id").orderBy(F.unix_micros(F.col("ts").cast("timestamp"))).rangeBetween(W.unboundedPreceding, -1)
     last = F.max(F.when(F.col("event_type") == "view", F.struct("ts", "event_id"))).over(before)
-    return e.withColumn("last", last).where("event_type = 'purchase'").select("event_id", F.col("last.event_id").alias("view_id"))
+    return e.withColumn("last", last).where("event_type = 'purchase'").select("event_id", F.coalesce("last.event_id", F.lit(-1)).alias("view_id"))
 
 
 @query("SELECT p_partkey::BIGINT AS p_partkey, unnest(string_split(p_name, ' ')) AS word FROM part")
@@ -177,7 +178,7 @@ def join_salted(spark, sf_dir):
     ix, toks = index_of(spark, sf_dir, "title"), article_tokens(spark, sf_dir)
     heavy = F.broadcast(ix.stats.where("df > 500").select("tok", F.lit(8).alias("salts")))
     post = ix.postings.join(heavy, "tok", "left").withColumn("salt", F.pmod("rid", F.coalesce("salts", F.lit(1)))).drop("salts")
-    left = toks.join(heavy, "tok", "left").withColumn("salt", F.explode(F.sequence(F.lit(0), F.coalesce("salts", F.lit(1)) - 1)).cast("long"))
+    left = toks.join(heavy, "tok", "left").withColumn("salt", F.explode(F.sequence(F.lit(0).cast("long"), (F.coalesce("salts", F.lit(1)) - 1).cast("long"))))
     return left.join(post, ["tok", "salt"]).groupBy("text_id").agg(F.count("*").alias("hits"))
 
 
@@ -264,12 +265,12 @@ def win_rank_family(spark, sf_dir):
     return p.select("rid", "tok", F.row_number().over(W.orderBy(F.desc("s"), "rid", "tok")).cast("long").alias("rn"), F.rank().over(by).cast("long").alias("rk"), F.dense_rank().over(by).cast("long").alias("dr"))
 
 
-@query("SELECT user_id, event_id, lag(event_id) OVER w AS before, sum(value) OVER (PARTITION BY user_id ORDER BY ts RANGE BETWEEN INTERVAL 1 DAY PRECEDING AND CURRENT ROW) > 100 AS busy FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")
+@query("SELECT user_id, event_id, coalesce(lag(event_id) OVER w, -1) AS before, sum(value) OVER (PARTITION BY user_id ORDER BY ts RANGE BETWEEN INTERVAL 1 DAY PRECEDING AND CURRENT ROW) > 100 AS busy FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")
 def win_lag_ntile_range(spark, sf_dir):
     e = table(spark, sf_dir, "events").withColumn("at", F.unix_micros(F.col("ts").cast("timestamp")))
     w = W.partitionBy("user_id").orderBy("ts", "event_id")
     day = W.partitionBy("user_id").orderBy("at").rangeBetween(-86_400_000_000, 0)
-    return e.select("user_id", "event_id", F.lag("event_id").over(w).alias("before"), (F.sum("value").over(day) > 100).alias("busy"))
+    return e.select("user_id", "event_id", F.coalesce(F.lag("event_id").over(w), F.lit(-1)).alias("before"), (F.sum("value").over(day) > 100).alias("busy"))
 
 
 @query()
@@ -286,9 +287,9 @@ def win_running_merge(spark, sf_dir):
     return batch.merged_runs(ready, index_of(spark, sf_dir, "author"), LONGEST).groupBy("text_id", "t", "u").agg(F.count("*").alias("records"), F.round(F.max("num"), 6).alias("best"))
 
 
-@query(f"WITH {ARTICLES}, {TOKENS} SELECT text_id, pos::INTEGER AS pos, (lead(pos) OVER (PARTITION BY text_id, tok ORDER BY pos))::INTEGER AS following FROM tk")
+@query(f"WITH {ARTICLES}, {TOKENS} SELECT text_id, pos::INTEGER AS pos, coalesce(lead(pos) OVER (PARTITION BY text_id, tok ORDER BY pos), 0)::INTEGER AS following FROM tk")
 def win_next_hit(spark, sf_dir):
-    return article_tokens(spark, sf_dir).select("text_id", "pos", F.lead("pos").over(W.partitionBy("text_id", "tok").orderBy("pos")).alias("following"))
+    return article_tokens(spark, sf_dir).select("text_id", "pos", F.coalesce(F.lead("pos").over(W.partitionBy("text_id", "tok").orderBy("pos")), F.lit(0)).alias("following"))
 
 
 @query(f"WITH {sql_index('title')} SELECT tok, df FROM df ORDER BY df DESC, tok LIMIT 50")
@@ -399,8 +400,6 @@ def udtf_spans(spark, sf_dir):
 @query(f"WITH {ARTICLES}, {TOKENS} SELECT text_id, pos::INTEGER AS pos, regexp_replace(regexp_replace(tok, '[0-9]+', '9', 'g'), '[a-z]+', 'x', 'g') AS shape FROM tk")
 def udf_shape(spark, sf_dir):
     """Shapes by a pandas function, one Arrow batch at a time."""
-    import pandas as pd
-
     @F.pandas_udf("string")
     def token_shape(s: pd.Series) -> pd.Series:
         return s.str.replace(r"[0-9]+", "9", regex=True).str.replace(r"[a-z]+", "x", regex=True)
@@ -411,8 +410,6 @@ def udf_shape(spark, sf_dir):
 @query(f"WITH {sql_index('part')} SELECT tok, round(max(v), 6) AS top FROM rv WHERE v IS NOT NULL GROUP BY tok")
 def udaf_topk(spark, sf_dir):
     """A grouped aggregate in pandas: the greatest weight of each token."""
-    import pandas as pd
-
     @F.pandas_udf("double")
     def greatest(v: pd.Series) -> float:
         return float(v.max())
