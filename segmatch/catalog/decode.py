@@ -315,7 +315,7 @@ def citation_model(dicts: list[str]) -> Model:
 @query
 def accuracy_by_eps(spark, sf_dir):
     """Token accuracy on held-out records when trained anew at each threshold, with the author dictionary; 1 is without it."""
-    data = stored(workloads.labelled_citations(spark, sf_dir, 80), "citations")
+    data = stored(workloads.labelled_citations(spark, sf_dir, 64), "citations")
     texts = data.select("text_id", "text")
     ix = index_of(spark, sf_dir, "author")
     out = []
@@ -324,7 +324,7 @@ def accuracy_by_eps(spark, sf_dir):
         found = {"author": extract.batch.segmented(unit_rows(texts), ix, 1, eps, 6)}
         spans = stored(features.with_matches(features.span_rows(features.unit_texts(texts), model.top), found), "spans")
         half = F.pmod("text_id", F.lit(8)) < 4
-        fitted = train.fit(spans.where(half), data.where(half), model, 6)
+        fitted = train.fit(spans.where(half), data.where(half), model, 5)
         got = viterbi.decode(spans.where(~half), fitted)
         acc = metrics.token_accuracy(metrics.spans_of(got, "segs"), metrics.spans_of(data.where(~half), "segs"))
         out.append(acc.select(F.lit(eps).alias("eps"), "accuracy"))

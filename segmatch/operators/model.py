@@ -40,10 +40,10 @@ class Model:
         out = cls.zero(labels, dicts, {**dict.fromkeys(entities, longest), "other": 1})
         for y, (label, d) in enumerate(entities.items()):
             del label
-            out.state[y, : len(CHEAP)] = [-1.0, 0.3, 0.2, 0.0, -0.1]
+            out.state[y, : len(CHEAP)] = [-1.0, 0.5, 0.2, 0.0, -0.1]
             out.state[y, len(CHEAP) + dicts.index(d)] = 2.0
             out.step[y, y] = -1.0
-        out.state[-1, CHEAP.index("single")] = 0.4
+        out.state[-1, CHEAP.index("single")] = 0.05
         return out
 
     def without_dicts(self) -> Model:
