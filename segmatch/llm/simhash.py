@@ -107,24 +107,36 @@ def list_links(prints: np.ndarray, shared: int, differing: int) -> list[tuple[in
     return _roots(n, *map(np.concatenate, zip(*found, strict=True)))
 
 
+NEAREST = 4
+
+
 def closest_links(prints: np.ndarray, shared: int, differing: int) -> list[tuple[int, int]]:
-    """The spanning links of fewest differing bits, grown from one print at a time; linear memory."""
+    """The spanning links of fewest differing bits, and each print's ``NEAREST`` links: linear in the list, as is memory.
+
+    Links are still to be verified, so a print has more than one to the others: in small lists all pairs.
+    """
     n = len(prints)
     words = np.ascontiguousarray(prints).view(np.uint64)
     far = np.full(n, 1 << 20, np.int64)
     link = np.zeros(n, np.int64)
-    out, at = [], 0
+    out: set[tuple[int, int]] = set()
+    at = 0
     far[0] = -1
-    for _ in range(n - 1):
+    for step in range(n):
         bits = np.bitwise_count(words ^ words[at]).sum(axis=1, dtype=np.int64)
         bits[(prints == prints[at]).sum(axis=1) < shared] = 1 << 19
+        bits[at] = 1 << 19
+        near = np.argpartition(bits, NEAREST)[:NEAREST] if n > NEAREST else np.arange(n)
+        out.update((min(at, j), max(at, j)) for j in near[bits[near] <= differing].tolist())
+        if step == n - 1:
+            break
         nearer = bits < far
         far[nearer], link[nearer] = bits[nearer], at
         at = int(np.where(far < 0, 1 << 21, far).argmin())
         if far[at] <= differing:
-            out.append((int(link[at]), at))
+            out.add((min(int(link[at]), at), max(int(link[at]), at)))
         far[at] = -1
-    return out
+    return sorted(out)
 
 
 def index_links(prints: DataFrame, n_bytes: int, shared: int, differing: int, sets: list[tuple[int, ...]], forest=list_links) -> DataFrame:
@@ -184,7 +196,8 @@ def index_links(prints: DataFrame, n_bytes: int, shared: int, differing: int, se
                 yield out
 
     posted = map_arrow(prints.select("node", "print"), keys, "key long, node long, print binary")
-    return posted.repartition("key").sortWithinPartitions("key").mapInArrow(lists, "a long, b long").distinct()
+    links = posted.repartition("key").sortWithinPartitions("key").mapInArrow(lists, "a long, b long")
+    return links.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
 
 def fingerprints(docs: DataFrame, size: int = 3) -> DataFrame:
