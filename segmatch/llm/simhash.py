@@ -229,7 +229,10 @@ def near_components(docs: DataFrame, size: int = 3, differing: int = 3, pick: in
 
 
 # Near copies of whole texts: word shingles at a similarity.
-INDEX_BYTES, WIDE_BYTES = 16, 64
+INDEX_BYTES, WIDE_BYTES = 32, 64
+# Any 13 shared bytes of 32 hold one of 80 sets of three; a pair at a similarity of 0.8 shares about 17, and misses all 80 sets
+# once in 250 times, a closer pair far more rarely. Its prints differ in about 20 of 256 bits.
+INDEX_SETS, INDEX_BITS = covers(INDEX_BYTES, 13, 3), 60
 LETTERS = re.compile(r"\w+")
 
 
@@ -252,7 +255,7 @@ def bit_share(similarity: float) -> float:
 def near_groups(docs: DataFrame, size: int = 5, similarity: float = 0.8) -> DataFrame:
     """(node, root): rows in groups of two or more, where links are Jaccard similarities of word shingles of ``similarity`` or more.
 
-    ``node`` is xxhash64(doc_id, text). A 128-bit SimHash of a text's distinct words finds candidates: one word changed
+    ``node`` is xxhash64(doc_id, text). A 256-bit SimHash of a text's distinct words finds candidates: one word changed
     changes one of them but ``size`` shingles, so near copies are close. A 512-bit SimHash of its shingles then decides
     the links that are clear by four standard deviations; for the others the shingle sets themselves are compared.
     """
@@ -268,8 +271,7 @@ def near_groups(docs: DataFrame, size: int = 5, similarity: float = 0.8) -> Data
         return pa.RecordBatch.from_arrays([b.column(0), pa.array(index, pa.binary()), pa.array(wide, pa.binary())], names=["node", "print", "wide"])
 
     rows = stored(map_arrow(given, prints, "node long, print binary, wide binary").dropDuplicates(["node"]), "wide")
-    sets = covers(INDEX_BYTES, 7, 3)
-    edges = index_links(rows.select("node", "print"), INDEX_BYTES, 3, 30, sets, closest_links)
+    edges = index_links(rows.select("node", "print"), INDEX_BYTES, 3, INDEX_BITS, INDEX_SETS, closest_links)
     side = lambda c: rows.select(F.col("node").alias(c), F.col("wide").alias(f"wide_{c}"))
     both = edges.join(side("a"), "a").join(side("b"), "b")
 
