@@ -68,6 +68,18 @@ def keep_rows(df: DataFrame, text_col: str, chooser: Callable[[], Callable[[list
     return df.mapInArrow(run, df.schema)
 
 
+def join_groups(rows: DataFrame, groups: DataFrame, key: str, size: str, n: int) -> DataFrame:
+    """Join rows to their group's row on ``key``, where some groups may be very large.
+
+    Groups over a thousandth of the ``n`` rows are at most a thousand and go by broadcast, so their rows stay where they
+    are; only the rows of other groups are shuffled. A null key is no group.
+    """
+    large = max(1000, n // 1000)
+    top, rest = groups.where(F.col(size) > large), groups.where(F.col(size) <= large)
+    others = rows.join(F.broadcast(top.select(key)), key, "left_anti")
+    return rows.join(F.broadcast(top), key).unionByName(others.join(rest, key))
+
+
 def ordered_start(df: DataFrame, order: str, amount: str, tie: str, out: str, span: int = 4096) -> DataFrame:
     """Add ``out``: the sum of ``amount`` over all rows before this one by (order, tie); null orders come first.
 

@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from segmatch.llm.common import map_arrow, stored
+from segmatch.llm.common import join_groups, map_arrow, stored
 
 SPACE = " \t\n\x0b\x0c\r"
 PROBES = 4
@@ -127,15 +127,10 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     alone, maybe = tested.where("not maybe"), tested.where("maybe")
     best = F.min(F.struct((-F.col("len")).alias("l"), F.col("doc_id").alias("id"), F.col("row").alias("r")))
     groups = maybe.groupBy("h").agg(best.alias("b"), F.count("*").alias("n"))
-    # Combined before the shuffle, a group is one row; its members find it by a join whose hot keys are those of large groups only:
-    # groups over a thousandth of the rows are at most a thousand, and go by broadcast; the rest are shuffled.
+    # Combined before the shuffle, a group is one row.
     groups = stored(groups.select("h", F.col("b.id").alias("keep_id"), F.col("b.r").alias("keep_row"), "n"), "groups")
-    large = max(1000, maybe.count() // 1000)
-    top, rest = groups.where(F.col("n") > large), groups.where(F.col("n") <= large)
-    in_top = maybe.join(F.broadcast(top), "h")
-    in_rest = maybe.join(F.broadcast(top.select("h")), "h", "left_anti").join(rest, "h")
+    joined = join_groups(maybe, groups, "h", "n", maybe.count())
     shape = lambda d, keep, n, kept: d.select("doc_id", keep.alias("keep_id"), n.cast("long").alias("group_size"), kept.alias("kept"), F.lower(F.hex("h")).alias("text_sha256"))
-    joined = in_top.unionByName(in_rest)
     out = shape(alone, F.col("doc_id"), F.lit(1), F.lit(True)).unionByName(shape(joined, F.col("keep_id"), F.col("n"), F.col("row") == F.col("keep_row")))
     return out.withColumnRenamed("doc_id", id_col) if id_col != "doc_id" else out
 

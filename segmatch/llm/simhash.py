@@ -19,7 +19,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from segmatch.llm.common import components, map_arrow, stored, texts_of
+from segmatch.llm.common import components, join_groups, map_arrow, stored, texts_of
 
 SEED = 42
 BLOCK = 1024
@@ -218,14 +218,14 @@ def near_components(docs: DataFrame, size: int = 3, differing: int = 3, pick: in
     unless alone; repeated rows get a row each; an empty table gives none.
     """
     rows = stored(fingerprints(docs, size), "prints")
-    nodes = stored(rows.groupBy("print").agg(F.min("doc_id").alias("least")), "nodes")
+    nodes = stored(rows.groupBy("print").agg(F.min("doc_id").alias("least"), F.count("*").alias("n")), "nodes")
     given = nodes.select(F.col("print").alias("node"), F.unhex(F.lpad(F.hex("print"), 16, "0")).alias("print"))
     joined = components(index_links(given, 8, 8 - differing, differing, covers(8, 8 - differing, pick)))
     linked = nodes.join(joined.withColumnRenamed("node", "print"), "print")
     least = linked.groupBy("root").agg(F.min("least").alias("component_id"))
     linked = linked.join(least, "root").select("print", "component_id")
-    every = nodes.join(linked, "print", "left").select("print", F.coalesce("component_id", "least").alias("component_id"))
-    return rows.join(every, "print").select("doc_id", F.lower(F.lpad(F.hex("print"), 16, "0")).alias("fingerprint"), "component_id")
+    every = stored(nodes.join(linked, "print", "left").select("print", F.coalesce("component_id", "least").alias("component_id"), "n"), "components")
+    return join_groups(rows, every, "print", "n", rows.count()).select("doc_id", F.lower(F.lpad(F.hex("print"), 16, "0")).alias("fingerprint"), "component_id")
 
 
 # Near copies of whole texts: word shingles at a similarity.
