@@ -88,9 +88,12 @@ def fit(docs: DataFrame, per_language: int = 400, length: int = LENGTH) -> Profi
     Only rows that aren't held out and have a language count; languages are at most the 200 most frequent.
     """
     rows = docs.where(~held_out(docs["doc_id"]) & docs["lang"].isNotNull() & docs["doc_id"].isNotNull()).select("doc_id", "lang")
-    common = rows.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(200).select("lang")
-    turn = F.row_number().over(W.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id"))
-    some = rows.withColumn("turn", turn).where(F.col("turn") <= per_language).join(F.broadcast(common), "lang").select("doc_id", "lang").distinct()
+    common = rows.groupBy("lang").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "lang").limit(200)
+    # A hash first thins each language to little more than its share, so that the exact cut has few rows to order.
+    place = F.pmod(F.xxhash64("doc_id", F.lit(17)), F.lit(1 << 31))
+    thin = rows.join(F.broadcast(common), "lang").where(place.cast("double") * F.col("n") <= F.lit(1.5 * per_language * (1 << 31)))
+    turn = F.row_number().over(W.partitionBy("lang").orderBy(place, "doc_id"))
+    some = thin.withColumn("turn", turn).where(F.col("turn") <= per_language).select("doc_id", "lang").distinct()
 
     def count(b: pa.RecordBatch) -> pa.RecordBatch | None:
         by: dict[str, list] = {}
