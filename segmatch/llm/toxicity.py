@@ -55,47 +55,49 @@ def features_of(text: str) -> Counter:
     return out
 
 
-def fit(rows: list[tuple[dict[int, int], int]], n_features: int = 1500, severe: int = 3, steps: int = 400) -> Severity:
-    """Fit on (feature counts, toxic) rows in memory. Without toxic or without clean rows, nothing is toxic."""
-    toxic = np.array([y for _, y in rows], bool)
-    if not toxic.any() or toxic.all():
-        return Severity({}, np.zeros(0), np.array([20.0, 21.0]))
-    seen = {True: Counter(), False: Counter()}
-    for x, y in rows:
-        seen[bool(y)].update(x.keys())
-    nt, nc = int(toxic.sum()), int((~toxic).sum())
-    # Signed chi-square-like strength of the presence of a feature; rare features prove nothing.
-    strength = {f: (a / nt - seen[False][f] / nc) / np.sqrt((a + seen[False][f] + 1) / (nt + nc)) for f, a in seen[True].items() if a >= 3}
+NOTHING_TOXIC = Severity({}, np.zeros(0), np.array([20.0, 21.0]))
+
+
+def choose(seen: list[tuple[int, int, int]], nt: int, nc: int, n_features: int) -> tuple[list[int], set[int]]:
+    """The features to weigh, and the marked words, from (feature, toxic documents, other documents) counts.
+
+    Signed strength of a feature's presence, as in a chi-square test; features of fewer than three toxic documents prove nothing.
+    """
+    strength = {f: (a / nt - c / nc) / np.sqrt((a + c + 1) / (nt + nc)) for f, a, c in seen if a >= 3}
     chosen = sorted(strength, key=lambda f: (-strength[f], f))[:n_features]
-    column = {f: i for i, f in enumerate(chosen)}
-    marked = {f for f in chosen if seen[True][f] * nc > 8 * (seen[False][f] + 0.5) * nt}
-    at, col, val, grade = [], [], [], []
-    for i, (x, y) in enumerate(rows):
-        hits = 0
-        for f, n in x.items():
-            if f in column:
-                at.append(i)
-                col.append(column[f])
-                val.append(np.log1p(n))
-                hits += n * (f in marked and f < BUCKETS)
-        grade.append(0 if not y else 2 if hits >= severe else 1)
-    at, col, val, grade = np.array(at, np.int64), np.array(col, np.int64), np.array(val), np.array(grade)
+    kept = set(chosen)
+    return chosen, {f for f, a, c in seen if f in kept and f < BUCKETS and a * nc > 8 * (c + 0.5) * nt}
+
+
+def fit_counts(chosen: list[int], marked: set[int], row: np.ndarray, feature: np.ndarray, times: np.ndarray, toxic: np.ndarray, severe: int = 3, steps: int = 400) -> Severity:
+    """Fit on sparse counts: ``feature[i]`` stands ``times[i]`` times in document ``row[i]``; only chosen features are used."""
+    codes = np.array(sorted(chosen), np.int64)
+    at = np.minimum(np.searchsorted(codes, feature), len(codes) - 1)
+    good = codes[at] == feature
+    row, col, times = row[good], at[good], times[good]
+    val = np.log1p(times)
+    hits = np.bincount(row, times * np.isin(codes[col], list(marked)), minlength=len(toxic))
+    grade = np.where(toxic, np.where(hits >= severe, 2, 1), 0)
     above = np.stack([grade > 0, grade > 1], axis=1).astype(float)
-    w, cuts = np.zeros(len(chosen)), np.array([2.0, 4.0])
+    w, cuts, n = np.zeros(len(codes)), np.array([2.0, 4.0]), len(toxic)
     m1, m2 = np.zeros(len(w) + 2), np.zeros(len(w) + 2)
     for step in range(1, steps + 1):
-        margin = np.bincount(at, w[col] * val, minlength=len(rows))
+        margin = np.bincount(row, w[col] * val, minlength=n)
         p = 1 / (1 + np.exp(-(margin[:, None] - cuts[None, :])))
-        slope = (p - above) / len(rows)
-        g = np.concatenate([np.bincount(col, slope.sum(axis=1)[at] * val, minlength=len(w)) + 2e-5 * w, -slope.sum(axis=0)])
+        slope = (p - above) / n
+        g = np.concatenate([np.bincount(col, slope.sum(axis=1)[row] * val, minlength=len(w)) + 2e-5 * w, -slope.sum(axis=0)])
         m1, m2 = 0.9 * m1 + 0.1 * g, 0.99 * m2 + 0.01 * g * g
         move = 0.1 * (m1 / (1 - 0.9**step)) / (np.sqrt(m2 / (1 - 0.99**step)) + 1e-9)
         w, cuts = w - move[:-2], np.sort(cuts - move[-2:])
-    return Severity(column, w, cuts)
+    return Severity({int(f): i for i, f in enumerate(codes)}, w, cuts)
+
 
+def fit_labels(docs: DataFrame, labels: DataFrame, most: int = 16_000, n_features: int = 1500) -> Severity:
+    """Fit on at most ``most`` labelled documents, chosen by a hash of doc_id; null labels don't count.
 
-def fit_labels(docs: DataFrame, labels: DataFrame, most: int = 16_000) -> Severity:
-    """Fit on at most ``most`` labelled documents, chosen by a hash of doc_id; null labels don't count."""
+    Features are counted and chosen on the executors; the driver gets the counts of features of three toxic documents or
+    more, then the chosen features of each document. Without toxic or without other labels, nothing is toxic.
+    """
     given = labels.where(labels["toxic"].isNotNull() & labels["doc_id"].isNotNull()).select("doc_id", F.col("toxic").cast("int").alias("toxic"))
     sample = F.broadcast(bounded_sample(given, F.col("doc_id"), most, given.count()))  # at most ``most`` rows
 
@@ -104,17 +106,24 @@ def fit_labels(docs: DataFrame, labels: DataFrame, most: int = 16_000) -> Severi
         return pa.RecordBatch.from_arrays([pa.array([list(c.keys()) for c in x], pa.list_(pa.int32())), pa.array([list(c.values()) for c in x], pa.list_(pa.int32())), b.column(1)], names=["f", "n", "toxic"])
 
     known = stored(map_arrow(docs.select("doc_id", "text").join(sample, "doc_id").select("text", "toxic"), run, "f array<int>, n array<int>, toxic int"), "features")
-    # The driver holds only features of at least three toxic documents of the sample.
-    share = known.where("toxic = 1").select(F.explode("f").alias("f")).groupBy("f").count().where("count >= 3")
-    good = {r["f"] for r in share.collect()}
+    size = {r["toxic"]: r["count"] for r in known.groupBy("toxic").count().collect()}
+    nt, nc = size.get(1, 0), size.get(0, 0)
+    if not nt or not nc:
+        return NOTHING_TOXIC
+    per = known.select("toxic", F.explode("f").alias("f")).groupBy("f").agg(F.sum("toxic").alias("a"), F.count("*").alias("n")).where("a >= 3")
+    chosen, marked = choose([(r["f"], r["a"], r["n"] - r["a"]) for r in per.collect()], nt, nc, n_features)
+    if not chosen:
+        return NOTHING_TOXIC
+    good = set(chosen)
 
     def slim(b: pa.RecordBatch) -> pa.RecordBatch:
         x = [[(f, n) for f, n in zip(*r, strict=True) if f in good] for r in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True)]
         return pa.RecordBatch.from_arrays([pa.array([[f for f, _ in r] for r in x], pa.list_(pa.int32())), pa.array([[n for _, n in r] for r in x], pa.list_(pa.int32())), b.column(2)], names=["f", "n", "toxic"])
 
     rows = map_arrow(known, slim, "f array<int>, n array<int>, toxic int").toPandas()
-    rows = sorted((tuple(zip(map(int, f), map(int, n), strict=True)), int(y)) for f, n, y in zip(rows["f"], rows["n"], rows["toxic"], strict=True))
-    return fit([(dict(x), y) for x, y in rows])
+    width = rows["f"].map(len).to_numpy()
+    flat = lambda c: np.fromiter((x for r in rows[c] for x in r), np.int64, int(width.sum()))
+    return fit_counts(chosen, marked, np.repeat(np.arange(len(rows)), width), flat("f"), flat("n"), rows["toxic"].to_numpy() > 0)
 
 
 class Scorer:
