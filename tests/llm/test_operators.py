@@ -336,8 +336,9 @@ def test_toxicity(spark, docs, none):
     got = toxicity.severity(df, model).where("doc_id >= 60").collect()
     assert all(r["toxic"] == (r["doc_id"] % 4 == 0) and 0 <= r["severity"] <= 2 for r in got)
     assert model.cuts[0] <= model.cuts[1]
+    assert toxicity.fit_labels(df, labels.where('doc_id < 0')) is toxicity.NOTHING_TOXIC
     assert toxicity.drop_toxic(df, model).count() == 60 and toxicity.severity(none, model).count() == 0
-    assert not any(r["toxic"] for r in toxicity.severity(docs, toxicity.fit([])).collect())
+    assert not any(r["toxic"] for r in toxicity.severity(docs, toxicity.NOTHING_TOXIC).collect())
 
 
 def test_ordered_start(spark):
