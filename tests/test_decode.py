@@ -75,3 +75,37 @@ def test_rounds_equal_exact_decoding(spark, sf):
     exact = extract.run(texts, model, ixs, "segmented")
     got, used = extract.bounded(texts, model, ixs, width=64)
     assert metrics.differing(exact, got).first()["differing"] == 0 and used["rounds"] >= 1
+
+
+def toy_case(part_bias):
+    """The toy dictionary's matches for five tokens: exact values and bounds by token statistics."""
+    model = Model.zero(["Part", "other"], ["d"], {"Part": 3, "other": 1})
+    model.state[0, [0, -1]] = part_bias, 2.0
+    model.state[1, CHEAP.index("single")] = 0.4
+    model.step[0, 0] = -1.0
+    exact = {(2, 2): 0.577350, (2, 3): 0.816497, (2, 4): 1.0, (3, 3): 0.707107, (3, 4): 1.0, (4, 4): 0.707107}
+    loose = {(2, 3): (0.5, 0.908248), (2, 4): (0.0, 1.0), (3, 4): (0.5, 1.0)}
+    spans = [(t, u) for t in range(1, 6) for u in range(t, min(5, t + 2) + 1)]
+    f = np.zeros((len(spans), len(CHEAP) + 1))
+    f[:, 0] = 1
+    f[:, CHEAP.index("single")] = [float(t == u) for t, u in spans]
+    f[:, -1] = [exact.get(s, 0.0) for s in spans]
+    lo, hi = f.copy(), f.copy()
+    for i, s in enumerate(spans):
+        lo[i, -1], hi[i, -1] = loose.get(s, (f[i, -1], f[i, -1]))
+    return model, spans, f, lo, hi
+
+
+@pytest.mark.parametrize(("bias", "best", "init", "inexact", "refined"), [(-1.0, 2.2, "trivial", 12, 10), (-1.0, 2.2, "stats", 3, 1), (-0.5, 2.768914, "stats", 3, 0)])
+def test_worked_decoding(bias, best, init, inexact, refined):
+    model, spans, f, lo, hi = toy_case(bias)
+    if init == "trivial":
+        lo[:, -1], hi[:, -1] = 0.0, 1.0
+    t, u = (np.array(x) for x in zip(*spans, strict=True))
+    open_ = bviterbi.inexact_spans(model, 5, t, u, lo, hi)
+    assert int(open_.any(axis=2).sum()) == inexact
+    at = {s: i for i, s in enumerate(spans)}
+    got = bviterbi.search(model, 5, bviterbi.chart(model, 5, t, u, lo, hi), open_, lambda a, b: f[at[a, b]] @ model.state.T)
+    assert abs(got.score - best) < 1e-6 and got.refined == refined
+    if bias == -1.0:
+        assert got.path == [(1, 1, 1), (2, 2, 1), (3, 4, 0), (5, 5, 1)]
