@@ -126,11 +126,6 @@ def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
     return nodes
 
 
-def seen_once_more(n: int, most: int) -> float:
-    """The fraction to sample so that about ``most`` of ``n`` rows stay."""
-    return 1.0 if n <= most else most / n
-
-
 def bounded_sample(df: DataFrame, key: Column, most: int, n: int) -> DataFrame:
     """At most ``most`` of ``n`` rows, chosen by a hash of ``key``, so the choice doesn't depend on the partitioning."""
     if n <= most:

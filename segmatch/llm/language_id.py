@@ -9,7 +9,6 @@ at either end, so those of a space between words too; they are counted as intege
 from __future__ import annotations
 
 import re
-from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -18,7 +17,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from segmatch.llm.common import keep_rows, map_arrow, texts_of
+from segmatch.llm.common import keep_rows, map_arrow
 
 NOT_LETTERS = re.compile(r"[\W\d_]+")
 LENGTH = 300
