@@ -100,7 +100,7 @@ class _Ids:
 
     def __init__(self, path: str):
         self.encode = encoder_of(path)
-        self.cache = PieceCache(self._pieces, glue=True)
+        self.cache = PieceCache(self._pieces, glue=True, most=700_000)
 
     def _pieces(self, texts: list[str]) -> list[bytes]:
         return [pack_ids(f"<{len(ids)}I", *ids) for ids in map(self.encode, texts)]

@@ -129,7 +129,7 @@ def fit_labels(docs: DataFrame, labels: DataFrame, most: int = 16_000, n_feature
 class Scorer:
     """Margins of texts; looks up only words that this worker hasn't seen."""
 
-    def __init__(self, model: Severity, most: int = 1_000_000):
+    def __init__(self, model: Severity, most: int = 300_000):
         self.model, self.most, self.known = model, most, {}
 
     def _columns(self, word: str) -> tuple[int, ...] | None:
