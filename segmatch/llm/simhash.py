@@ -9,9 +9,9 @@ forest of the links leaves the task: no list emits all its pairs.
 
 from __future__ import annotations
 
-import re
 from collections.abc import Iterator
 from itertools import combinations
+from math import comb
 
 import numpy as np
 import pyarrow as pa
@@ -107,42 +107,10 @@ def list_links(prints: np.ndarray, shared: int, differing: int) -> list[tuple[in
     return _roots(n, *map(np.concatenate, zip(*found, strict=True)))
 
 
-NEAREST = 4
-
-
-def closest_links(prints: np.ndarray, shared: int, differing: int) -> list[tuple[int, int]]:
-    """The spanning links of fewest differing bits, and each print's ``NEAREST`` links: linear in the list, as is memory.
-
-    Links are still to be verified, so a print has more than one to the others: in small lists all pairs.
-    """
-    n = len(prints)
-    words = np.ascontiguousarray(prints).view(np.uint64)
-    far = np.full(n, 1 << 20, np.int64)
-    link = np.zeros(n, np.int64)
-    out: set[tuple[int, int]] = set()
-    at = 0
-    far[0] = -1
-    for step in range(n):
-        bits = np.bitwise_count(words ^ words[at]).sum(axis=1, dtype=np.int64)
-        bits[(prints == prints[at]).sum(axis=1) < shared] = 1 << 19
-        bits[at] = 1 << 19
-        near = np.argpartition(bits, NEAREST)[:NEAREST] if n > NEAREST else np.arange(n)
-        out.update((min(at, j), max(at, j)) for j in near[bits[near] <= differing].tolist())
-        if step == n - 1:
-            break
-        nearer = bits < far
-        far[nearer], link[nearer] = bits[nearer], at
-        at = int(np.where(far < 0, 1 << 21, far).argmin())
-        if far[at] <= differing:
-            out.add((min(int(link[at]), at), max(int(link[at]), at)))
-        far[at] = -1
-    return sorted(out)
-
-
-def index_links(prints: DataFrame, n_bytes: int, shared: int, differing: int, sets: list[tuple[int, ...]], forest=list_links) -> DataFrame:
+def index_links(prints: DataFrame, n_bytes: int, shared: int, differing: int, sets: list[tuple[int, ...]]) -> DataFrame:
     """Links (a, b) that connect all of ``prints(node long, print binary)`` within ``differing`` bits, sharing ``shared`` bytes.
 
-    ``sets`` are the position sets of the index; ``forest`` picks the links of one list.
+    ``sets`` are the position sets of the index.
     """
 
     def keys(b: pa.RecordBatch) -> pa.RecordBatch:
@@ -168,7 +136,7 @@ def index_links(prints: DataFrame, n_bytes: int, shared: int, differing: int, se
             two = two[(bits <= differing) & (same >= shared)]
             a, b = [node[two]], [node[two + 1]]
             for x, y in zip(lo[hi - lo > 2].tolist(), hi[hi - lo > 2].tolist(), strict=True):
-                if got := forest(p[x:y], shared, differing):
+                if got := list_links(p[x:y], shared, differing):
                     at = np.array(got)
                     a.append(node[x:y][at[:, 0]])
                     b.append(node[x:y][at[:, 1]])
@@ -229,73 +197,183 @@ def near_components(docs: DataFrame, size: int = 3, differing: int = 3, pick: in
 
 
 # Near copies of whole texts: word shingles at a similarity.
-INDEX_BYTES, WIDE_BYTES = 32, 64
-# Any 13 shared bytes of 32 hold one of 80 sets of three; a pair at a similarity of 0.8 shares about 17, and misses all 80 sets
-# once in 250 times, a closer pair far more rarely. Its prints differ in about 20 of 256 bits.
-INDEX_SETS, INDEX_BITS = covers(INDEX_BYTES, 13, 3), 60
-LETTERS = re.compile(r"\w+")
+# A pair at the similarity is no candidate with a probability of at most MISS for each of its two tests: a common key, and
+# enough equal bytes. Both hold whatever the sizes of the two sets, as minima of random orders are equal with J's probability.
+MISS = 5e-7
+BAND, SKETCH = 4, 64
 
 
-def _spread(h: np.ndarray, n_bytes: int) -> np.ndarray:
-    """``n_bytes`` bytes of independent bits for each 64-bit hash."""
-    out = np.empty((len(h), n_bytes // 8), np.uint64)
-    for k in range(out.shape[1]):
-        x = h + np.uint64((0x9E3779B97F4A7C15 * (k + 1)) & 0xFFFFFFFFFFFFFFFF)
-        x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
-        x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
-        out[:, k] = x ^ (x >> np.uint64(31))
-    return out.view(np.uint8).reshape(len(h), n_bytes)
+def bands(similarity: float) -> int:
+    """Keys of BAND minima each, so that a pair at ``similarity`` has none in common with a probability of MISS at most."""
+    return max(SKETCH // BAND, int(np.ceil(np.log(MISS) / np.log1p(-(similarity**BAND)))) if similarity < 1 else 1)
 
 
-def bit_share(similarity: float) -> float:
-    """Share of differing SimHash bits expected at a Jaccard similarity of two sets of equal size."""
-    return float(np.arccos(min(1.0, 2 * similarity / (1 + similarity))) / np.pi)
+def least_equal(similarity: float) -> int:
+    """The most equal bytes of SKETCH that a pair at ``similarity`` falls short of with a probability of MISS at most."""
+    below, k = 0.0, 0
+    while k < SKETCH:
+        below += comb(SKETCH, k) * similarity**k * (1 - similarity) ** (SKETCH - k)
+        if below > MISS:
+            break
+        k += 1
+    return k
+
+
+def minima(hashes: np.ndarray, n: int) -> np.ndarray:
+    """The least of ``hashes`` in each of ``n`` orders."""
+    seeds = np.arange(1, n + 1, dtype=np.uint64)[:, None] * np.uint64(0x9E3779B97F4A7C15)
+    seeds = (seeds ^ (seeds >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+    out = np.full(n, np.iinfo(np.uint64).max, np.uint64)
+    for lo in range(0, len(hashes), 1024):
+        x = hashes[None, lo : lo + 1024] ^ seeds
+        x *= np.uint64(0xBF58476D1CE4E5B9)
+        x ^= x >> np.uint64(32)
+        x *= np.uint64(0x94D049BB133111EB)
+        np.minimum(out, x.min(axis=1), out=out)
+    return out ^ (out >> np.uint64(29))
+
+
+def whole_lists(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Table]:
+    """Tables of whole lists of an equal first column, from batches in its order."""
+    held: list[pa.RecordBatch] = []
+    for b in batches:
+        if not b.num_rows:
+            continue
+        key = b.column(0).to_numpy()
+        if held and held[0].column(0)[0].as_py() == key[-1]:
+            held.append(b)
+            continue
+        # The last list may go on in the next batch.
+        cut = int(np.searchsorted(key, key[-1], "left"))
+        if held or cut:
+            yield pa.Table.from_batches([*held, b.slice(0, cut)])
+        held = [b.slice(cut)]
+    if held:
+        yield pa.Table.from_batches(held)
+
+
+def shared_keys(rows: DataFrame) -> DataFrame:
+    """(key, node) of ``rows(node, keys)``, where another node has the key too."""
+
+    def split(b: pa.RecordBatch) -> pa.RecordBatch:
+        got = [np.frombuffer(x, np.int64) for x in b.column(1).to_pylist()]
+        at = np.repeat(np.arange(len(got)), [len(x) for x in got])
+        return pa.RecordBatch.from_arrays([pa.array(np.concatenate(got)), b.column(0).take(pa.array(at))], names=["key", "node"])
+
+    def common(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for t in whole_lists(batches):
+            key = t.column(0).to_numpy()
+            same = key[1:] == key[:-1]
+            yield from t.filter(pa.array(np.append(same, False) | np.append(False, same))).to_batches()
+
+    posted = map_arrow(rows.select("node", "keys"), split, "key long, node long")
+    return posted.repartition("key").sortWithinPartitions("key").mapInArrow(common, "key long, node long")
+
+
+def _plausible(x: np.ndarray, n: np.ndarray, y: np.ndarray, m: np.ndarray, least: int, similarity: float) -> tuple[np.ndarray, np.ndarray]:
+    """Equal bytes of sketches ``x`` and ``y`` of sets of ``n`` and ``m``, and whether the pair may be similar enough."""
+    equal = (x == y).sum(axis=-1, dtype=np.int16)
+    return equal, (equal >= least) & (np.minimum(n, m) >= similarity * np.maximum(n, m) - 1e-9)
+
+
+def list_pairs(lists: DataFrame, sketches: DataFrame, similarity: float, choose) -> DataFrame:
+    """Distinct candidate pairs (a, b) of ``lists(key, node)``; ``choose`` yields those of a list of three or more."""
+    least = least_equal(similarity)
+
+    def pairs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for t in whole_lists(batches):
+            key, node, n, root = (t.column(i).to_numpy() for i in (0, 1, 2, 4))
+            sketch = np.frombuffer(b"".join(t.column(3).to_pylist()), np.uint8).reshape(-1, SKETCH)
+            edge = np.flatnonzero(np.diff(key)) + 1
+            lo, hi = np.concatenate([[0], edge]), np.concatenate([edge, [len(key)]])
+            two = lo[hi - lo == 2]
+            _, good = _plausible(sketch[two], n[two], sketch[two + 1], n[two + 1], least, similarity)
+            two = two[good & (root[two] != root[two + 1])]
+            if len(two):
+                yield pa.RecordBatch.from_arrays([pa.array(node[two]), pa.array(node[two + 1])], names=["a", "b"])
+            for x, y in zip(lo[hi - lo > 2].tolist(), hi[hi - lo > 2].tolist(), strict=True):
+                if (root[x:y] != root[x]).any():
+                    for i, j in choose(sketch[x:y], n[x:y], root[x:y], least, similarity):
+                        yield pa.RecordBatch.from_arrays([pa.array(node[x:y][i]), pa.array(node[x:y][j])], names=["a", "b"])
 
+    posted = lists.join(sketches, "node").select("key", "node", "n", "sketch", "root")
+    links = posted.repartition("key").sortWithinPartitions("key").mapInArrow(pairs, "a long, b long")
+    return links.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
-def near_groups(docs: DataFrame, size: int = 5, similarity: float = 0.8) -> DataFrame:
-    """(node, root): rows in groups of two or more, where links are Jaccard similarities of word shingles of ``similarity`` or more.
 
-    ``node`` is xxhash64(doc_id, text). A 256-bit SimHash of a text's distinct words finds candidates: one word changed
-    changes one of them but ``size`` shingles, so near copies are close. A 512-bit SimHash of its shingles then decides
-    the links that are clear by four standard deviations; for the others the shingle sets themselves are compared.
-    """
-    given = docs.select(F.xxhash64("doc_id", "text").alias("node"), F.coalesce("text", F.lit("")).alias("text"))
+NEAREST = 4
 
-    def prints(b: pa.RecordBatch) -> pa.RecordBatch:
-        index, wide = [], []
-        for t in texts_of(b.column(1)):
-            words = set(LETTERS.findall(t.lower()))
-            h = np.fromiter((xxhash.xxh64_intdigest(w.encode("utf-8", "surrogatepass"), SEED) for w in words), np.uint64, len(words))
-            index.append(majority(_spread(h, INDEX_BYTES)).tobytes())
-            wide.append(majority(_spread(np.unique(shingle_hashes(t, size)), WIDE_BYTES)).tobytes())
-        return pa.RecordBatch.from_arrays([b.column(0), pa.array(index, pa.binary()), pa.array(wide, pa.binary())], names=["node", "print", "wide"])
-
-    rows = stored(map_arrow(given, prints, "node long, print binary, wide binary").dropDuplicates(["node"]), "wide")
-    edges = index_links(rows.select("node", "print"), INDEX_BYTES, 3, INDEX_BITS, INDEX_SETS, closest_links)
-    side = lambda c: rows.select(F.col("node").alias(c), F.col("wide").alias(f"wide_{c}"))
-    both = edges.join(side("a"), "a").join(side("b"), "b")
-
-    def differing(b: pa.RecordBatch) -> pa.RecordBatch:
-        x, y = (np.frombuffer(b"".join(b.column(i).to_pylist()), np.uint64).reshape(-1, WIDE_BYTES // 8) for i in (2, 3))
-        share = np.bitwise_count(x ^ y).sum(axis=1) / (8.0 * WIDE_BYTES)
-        return pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(share)], names=["a", "b", "share"])
-
-    p = bit_share(similarity)
-    slack = 4 * float(np.sqrt(p * (1 - p) / (8 * WIDE_BYTES)))
-    measured = stored(map_arrow(both.select("a", "b", "wide_a", "wide_b"), differing, "a long, b long, share double").where(F.col("share") <= p + slack), "measured")
-    sure = measured.where(F.col("share") < p - slack).select("a", "b")
-    unsure = measured.where(F.col("share") >= p - slack).select("a", "b")
-    asked = unsure.select(F.col("a").alias("node")).union(unsure.select("b")).distinct()
+
+def closest_links(sketch: np.ndarray, n: np.ndarray, root: np.ndarray, least: int, similarity: float) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """The links of a spanning forest of most equal bytes, and each print's ``NEAREST`` links."""
+    rows = len(n)
+    best, link = np.full(rows, -1, np.int64), np.zeros(rows, np.int64)
+    done = np.zeros(rows, bool)
+    out: set[tuple[int, int]] = set()
+    at = 0
+    for _ in range(rows):
+        done[at] = True
+        equal, good = _plausible(sketch, n, sketch[at], n[at], least, similarity)
+        equal = np.where(good, equal, -1).astype(np.int64)
+        equal[at] = -1
+        near = np.argpartition(-equal, NEAREST)[:NEAREST] if rows > NEAREST else np.arange(rows)
+        out.update((min(at, j), max(at, j)) for j in near[equal[near] >= 0].tolist())
+        nearer = equal > best
+        best[nearer], link[nearer] = equal[nearer], at
+        at = int(np.where(done, -2, best).argmax())
+        if not done[at] and best[at] >= 0:
+            out.add((min(int(link[at]), at), max(int(link[at]), at)))
+    if out:
+        got = np.array(sorted(out))
+        yield got[:, 0], got[:, 1]
+
+
+def verified(given: DataFrame, pairs: DataFrame, size: int, similarity: float) -> DataFrame:
+    """The ``pairs(a, b)`` whose sets of shingles are similar enough; texts are those of ``given(node, text)``."""
+    asked = pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct()
 
     def sets_of(b: pa.RecordBatch) -> pa.RecordBatch:
         got = [np.unique(shingle_hashes(t, size)).view(np.int64) for t in texts_of(b.column(1))]
         return pa.RecordBatch.from_arrays([b.column(0), pa.array(got, pa.list_(pa.int64()))], names=["node", "shingles"])
 
     held = stored(map_arrow(given.join(asked, "node", "left_semi"), sets_of, "node long, shingles array<long>").dropDuplicates(["node"]), "sets")
-    left = unsure.join(held.withColumnsRenamed({"node": "a", "shingles": "sa"}), "a").join(held.withColumnsRenamed({"node": "b", "shingles": "sb"}), "b")
+    left = pairs.join(held.withColumnsRenamed({"node": "a", "shingles": "sa"}), "a").join(held.withColumnsRenamed({"node": "b", "shingles": "sb"}), "b")
     common = F.size(F.array_intersect("sa", "sb"))
     alike = common >= F.lit(similarity) * (F.size("sa") + F.size("sb") - common)
-    return components(stored(sure.union(left.where(alike).select("a", "b")), "links"))
+    return stored(left.where(alike).select("a", "b"), "links")
+
+
+def near_groups(docs: DataFrame, size: int = 5, similarity: float = 0.8) -> DataFrame:
+    """(node, root): rows in groups of two or more, where links are Jaccard similarities of word shingles of ``similarity`` or more.
+
+    ``node`` is xxhash64(doc_id, text). Rows of equal sets are linked at once and go on as one. Keys of minima of the sets
+    in random orders find candidates, a sketch of minima and the sets' sizes thin them, and the sets themselves decide.
+    """
+    given = docs.select(F.xxhash64("doc_id", "text").alias("node"), F.coalesce("text", F.lit("")).alias("text"))
+    n_bands = bands(similarity)
+
+    def sketched(b: pa.RecordBatch) -> pa.RecordBatch:
+        digest, n, keys, sketch = [], [], [], []
+        for t in texts_of(b.column(1)):
+            h = np.unique(shingle_hashes(t, size))
+            low = minima(h, n_bands * BAND)
+            digest.append(xxhash.xxh3_128_digest(h.tobytes()))
+            n.append(len(h))
+            # A set this small is only similar enough to its equals.
+            small = len(h) + 1e-9 < similarity * (len(h) + 1)
+            keys.append(b"" if small else b"".join(xxhash.xxh64_digest(x.tobytes(), k) for k, x in enumerate(low.reshape(n_bands, BAND))))
+            sketch.append(low[:SKETCH].astype(np.uint8).tobytes())
+        return pa.RecordBatch.from_arrays([b.column(0), pa.array(digest, pa.binary()), pa.array(n, pa.int32()), pa.array(keys, pa.binary()), pa.array(sketch, pa.binary())], names=["node", "digest", "n", "keys", "sketch"])
+
+    rows = stored(map_arrow(given, sketched, "node long, digest binary, n int, keys binary, sketch binary").dropDuplicates(["node"]), "sketches")
+    sets = stored(rows.groupBy("digest").agg(F.min("node").alias("first"), F.count("*").alias("copies")), "distinct")
+    equal = join_groups(rows.select("node", "digest"), sets.where("copies > 1"), "digest", "copies", rows.count())
+    equal = equal.where("node <> first").select(F.col("first").alias("a"), F.col("node").alias("b"))
+    single = rows.join(sets.select(F.col("first").alias("node")), "node", "left_semi")
+    lists = stored(shared_keys(single.where("length(keys) > 0")), "lists")
+    sketches = single.select("node", "n", "sketch")
+    pairs = stored(list_pairs(lists, sketches.withColumn("root", F.col("node")), similarity, closest_links), "pairs")
+    return components(stored(equal.union(verified(given, pairs, size, similarity)), "near"))
 
 
 def drop_near_copies(docs: DataFrame, size: int = 5, similarity: float = 0.8) -> DataFrame:

@@ -250,6 +250,53 @@ def test_near_copies_against_brute_force(spark, docs):
     assert simhash.drop_near_copies(docs).count() <= len(TEXTS)
 
 
+def near_roots(texts):
+    """The first row of each group of near copies, by brute force."""
+    sets = [{tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} for w in (t.split() for t in texts)]
+    up = list(range(len(texts)))
+    for i, j in itertools.combinations(range(len(texts)), 2):
+        if len(sets[i] & sets[j]) / len(sets[i] | sets[j]) >= 0.8:
+            a, b = up[i], up[j]
+            up = [min(a, b) if x in (a, b) else x for x in up]
+    return set(up)
+
+
+def wrongly_kept(spark, texts):
+    """Numbers of near copies kept and of other texts lost."""
+    kept = {r["doc_id"] for r in simhash.drop_near_copies(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()}
+    want = near_roots(texts)
+    return len(kept - want), len(want - kept)
+
+
+def test_near_copies_of_other_lengths(spark):
+    rng = random.Random(11)
+    texts = []
+    for g in range(40):
+        base = [f"g{g}w{rng.randrange(5000)}" for _ in range(204)]
+        for more in (0, 20, 48, 55):
+            texts.append(" ".join(base + [f"n{rng.randrange(1 << 30)}" for _ in range(more)]))
+        other = [f"h{g}w{rng.randrange(5000)}" for _ in range(204)]
+        at = rng.randrange(160)
+        texts += [" ".join(other), " ".join(other[:at] + other[at + 34 :])]
+        short = [f"s{g}w{i}" for i in range(9)]
+        texts += [" ".join(short[:8]), " ".join(short), f"t{g} a", f"t{g} b", f"T{g} a"]
+    lower = [t.lower() for t in texts]
+    assert near_roots(lower) != set(range(len(texts)))
+    kept = {r["doc_id"] for r in simhash.drop_near_copies(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()}
+    assert (len(kept - near_roots(lower)), len(near_roots(lower) - kept)) == (0, 0)
+
+
+def test_candidate_bound():
+    for s in (0.7, 0.8, 0.9):
+        assert (1 - s**simhash.BAND) ** simhash.bands(s) <= simhash.MISS
+    rng = np.random.default_rng(5)
+    same = []
+    for _ in range(60):
+        h = rng.integers(0, 1 << 64, 250, np.uint64, endpoint=False)
+        same.append((simhash.minima(h[:200], 112) == simhash.minima(h, 112)).mean())
+    assert abs(np.mean(same) - 0.8) < 0.02
+
+
 def test_components_of_long_chains(spark):
     edges = [(i, i + 1) for i in range(60)] + [(100, i) for i in range(101, 160)] + [(200, 200)]
     got = common.components(spark.createDataFrame(edges, "a long, b long")).collect()
