@@ -301,31 +301,49 @@ def list_pairs(lists: DataFrame, sketches: DataFrame, similarity: float, choose)
     return links.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
 
-NEAREST = 4
-
-
-def closest_links(sketch: np.ndarray, n: np.ndarray, root: np.ndarray, least: int, similarity: float) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """The links of a spanning forest of most equal bytes, and each print's ``NEAREST`` links."""
-    rows = len(n)
-    best, link = np.full(rows, -1, np.int64), np.zeros(rows, np.int64)
-    done = np.zeros(rows, bool)
-    out: set[tuple[int, int]] = set()
-    at = 0
-    for _ in range(rows):
-        done[at] = True
-        equal, good = _plausible(sketch, n, sketch[at], n[at], least, similarity)
-        equal = np.where(good, equal, -1).astype(np.int64)
-        equal[at] = -1
-        near = np.argpartition(-equal, NEAREST)[:NEAREST] if rows > NEAREST else np.arange(rows)
-        out.update((min(at, j), max(at, j)) for j in near[equal[near] >= 0].tolist())
-        nearer = equal > best
-        best[nearer], link[nearer] = equal[nearer], at
-        at = int(np.where(done, -2, best).argmax())
-        if not done[at] and best[at] >= 0:
-            out.add((min(int(link[at]), at), max(int(link[at]), at)))
-    if out:
-        got = np.array(sorted(out))
-        yield got[:, 0], got[:, 1]
+BLOCK_PIVOTS = 32
+
+
+def forest_links(sketch: np.ndarray, n: np.ndarray, root: np.ndarray, least: int, similarity: float) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Links of a spanning forest of most equal bytes. A long list goes in blocks, each with the list's first rows."""
+    for lo in range(0, len(n), BLOCK):
+        own = np.arange(lo, min(lo + BLOCK, len(n)))
+        own = own if not lo else np.concatenate([np.arange(BLOCK_PIVOTS), own])
+        best, link = np.full(len(own), -1, np.int64), np.zeros(len(own), np.int64)
+        done = np.zeros(len(own), bool)
+        found, at = [], 0
+        while True:
+            done[at] = True
+            equal, good = _plausible(sketch[own], n[own], sketch[own[at]], n[own[at]], least, similarity)
+            nearer = good & ~done & (equal > best)
+            best[nearer], link[nearer] = equal[nearer], at
+            if done.all():
+                break
+            at = int(np.where(done, -2, best).argmax())
+            if best[at] >= 0:
+                found.append((own[link[at]], own[at]))
+        if found:
+            got = np.array(found)
+            yield got[:, 0], got[:, 1]
+
+
+def open_links(sketch: np.ndarray, n: np.ndarray, root: np.ndarray, least: int, similarity: float) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """All candidate pairs whose rows have different roots, block by block: memory is bounded by a block's pairs."""
+    order = np.argsort(root, kind="stable")
+    for lo in range(0, len(n), BLOCK):
+        for to in range(lo, len(n), BLOCK):
+            x, y = order[lo : lo + BLOCK], order[to : to + BLOCK]
+            if root[x[0]] == root[y[-1]]:
+                continue
+            i, j = np.nonzero((root[x][:, None] != root[y][None]) & (np.minimum(n[x][:, None], n[y][None]) >= similarity * np.maximum(n[x][:, None], n[y][None]) - 1e-9))
+            i, j = x[i], y[j]
+            if lo == to:
+                i, j = i[i < j], j[i < j]
+            for k in range(0, len(i), 1 << 16):
+                a, b = i[k : k + (1 << 16)], j[k : k + (1 << 16)]
+                _, good = _plausible(sketch[a], n[a], sketch[b], n[b], least, similarity)
+                if good.any():
+                    yield a[good], b[good]
 
 
 def verified(given: DataFrame, pairs: DataFrame, size: int, similarity: float) -> DataFrame:
@@ -348,6 +366,7 @@ def near_groups(docs: DataFrame, size: int = 5, similarity: float = 0.8) -> Data
 
     ``node`` is xxhash64(doc_id, text). Rows of equal sets are linked at once and go on as one. Keys of minima of the sets
     in random orders find candidates, a sketch of minima and the sets' sizes thin them, and the sets themselves decide.
+    In a first round only a spanning forest of each list is compared; then all pairs of a list that its links left apart.
     """
     given = docs.select(F.xxhash64("doc_id", "text").alias("node"), F.coalesce("text", F.lit("")).alias("text"))
     n_bands = bands(similarity)
@@ -372,8 +391,11 @@ def near_groups(docs: DataFrame, size: int = 5, similarity: float = 0.8) -> Data
     single = rows.join(sets.select(F.col("first").alias("node")), "node", "left_semi")
     lists = stored(shared_keys(single.where("length(keys) > 0")), "lists")
     sketches = single.select("node", "n", "sketch")
-    pairs = stored(list_pairs(lists, sketches.withColumn("root", F.col("node")), similarity, closest_links), "pairs")
-    return components(stored(equal.union(verified(given, pairs, size, similarity)), "near"))
+    pairs = stored(list_pairs(lists, sketches.withColumn("root", F.col("node")), similarity, forest_links), "pairs")
+    first = verified(given, pairs, size, similarity)
+    known = sketches.join(components(first), "node", "left").withColumn("root", F.coalesce("root", "node"))
+    others = stored(list_pairs(lists, known, similarity, open_links).join(pairs, ["a", "b"], "left_anti"), "pairs")
+    return components(stored(equal.union(first).union(verified(given, others, size, similarity)), "near"))
 
 
 def drop_near_copies(docs: DataFrame, size: int = 5, similarity: float = 0.8) -> DataFrame:

@@ -297,6 +297,30 @@ def test_candidate_bound():
     assert abs(np.mean(same) - 0.8) < 0.02
 
 
+def test_near_copies_of_equal_vocabulary(spark):
+    rng = random.Random(12)
+    lines = [" ".join(f"l{k}w{i}" for i in range(10)) for k in range(30)]
+    texts = []
+    for _ in range(40):
+        rng.shuffle(lines)
+        texts += [" ".join(lines), " ".join([*lines[:-2], lines[-1], lines[-2]])]
+    assert len(near_roots(texts)) == 40
+    assert wrongly_kept(spark, texts) == (0, 0)
+
+
+def test_lists_lose_no_pair():
+    rng = np.random.default_rng(6)
+    n = np.full(2500, 100)
+    sketch = rng.integers(0, 256, (2500, simhash.SKETCH)).astype(np.uint8)
+    sketch[1250:] = sketch[:1250]
+    least = simhash.least_equal(0.8)
+    pairs = lambda f, root: {(min(a, b), max(a, b)) for i, j in f(sketch, n, root, least, 0.8) for a, b in zip(i.tolist(), j.tolist(), strict=True)}
+    want = {(i, i + 1250) for i in range(1250)}
+    assert pairs(simhash.open_links, np.arange(2500)) == want
+    assert pairs(simhash.open_links, np.r_[np.arange(1250), np.arange(1250)]) == set()
+    assert pairs(simhash.forest_links, np.arange(2500)) <= want
+
+
 def test_components_of_long_chains(spark):
     edges = [(i, i + 1) for i in range(60)] + [(100, i) for i in range(101, 160)] + [(200, 200)]
     got = common.components(spark.createDataFrame(edges, "a long, b long")).collect()
