@@ -103,6 +103,15 @@ def two_filters(hashes: DataFrame, bits: int) -> np.ndarray:
     return out.ravel()
 
 
+def normal_hash(text: Column) -> Column:
+    return F.unhex(F.sha2(normalised(text), 256))
+
+
+def text_length(text: Column) -> Column:
+    """Code points of the text as it is; null counts as empty."""
+    return F.length(F.coalesce(text, F.lit(""))).cast("long")
+
+
 def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """For every row: id, keep_id, group_size, kept, text_sha256.
 
@@ -110,8 +119,13 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     points stays, then the least id (a null id before others); of rows with the same id and length, one. Repeated rows
     count each. Other columns of ``docs`` aren't read, so their names can't clash. An empty table gives no rows.
     """
-    text = F.coalesce(docs[text_col], F.lit(""))
-    narrow = docs.select(docs[id_col].alias("doc_id"), F.unhex(F.sha2(normalised(docs[text_col]), 256)).alias("h"), F.length(text).cast("long").alias("len"), F.monotonically_increasing_id().alias("row"))
+    out = _decided(docs, id_col, text_col)
+    return out.select(F.col("doc_id").alias(id_col), "keep_id", "group_size", "kept", F.lower(F.hex("h")).alias("text_sha256"))
+
+
+def _decided(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """The rows of ``exact_groups`` with the hash ``h``, the length ``len`` and that of the row that stays, ``keep_len``."""
+    narrow = docs.select(docs[id_col].alias("doc_id"), normal_hash(docs[text_col]).alias("h"), text_length(docs[text_col]).alias("len"), F.monotonically_increasing_id().alias("row"))
     narrow = stored(narrow, "hashes")
     bits = filter_bits(narrow.count())
     twice = two_filters(narrow.select("h"), bits)
@@ -128,26 +142,26 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     best = F.min(F.struct((-F.col("len")).alias("l"), F.col("doc_id").alias("id"), F.col("row").alias("r")))
     groups = maybe.groupBy("h").agg(best.alias("b"), F.count("*").alias("n"))
     # Combined before the shuffle, a group is one row.
-    groups = stored(groups.select("h", F.col("b.id").alias("keep_id"), F.col("b.r").alias("keep_row"), "n"), "groups")
+    groups = stored(groups.select("h", F.col("b.id").alias("keep_id"), F.col("b.r").alias("keep_row"), (-F.col("b.l")).alias("keep_len"), "n"), "groups")
     joined = join_groups(maybe, groups, "h", "n", maybe.count())
-    shape = lambda d, keep, n, kept: d.select("doc_id", keep.alias("keep_id"), n.cast("long").alias("group_size"), kept.alias("kept"), F.lower(F.hex("h")).alias("text_sha256"))
-    out = shape(alone, F.col("doc_id"), F.lit(1), F.lit(True)).unionByName(shape(joined, F.col("keep_id"), F.col("n"), F.col("row") == F.col("keep_row")))
-    return out.withColumnRenamed("doc_id", id_col) if id_col != "doc_id" else out
+    shape = lambda d, keep, n, kept, keep_len: d.select("doc_id", keep.alias("keep_id"), n.cast("long").alias("group_size"), kept.alias("kept"), "h", "len", keep_len.alias("keep_len"))
+    return shape(alone, F.col("doc_id"), F.lit(1), F.lit(True), F.col("len")).unionByName(shape(joined, F.col("keep_id"), F.col("n"), F.col("row") == F.col("keep_row"), F.col("keep_len")))
 
 
 def exact_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The rows of ``docs`` that stay, with all their columns: one for each different text.
 
-    The dropped ids go by an anti-join; with repeated ids, one row of an id whose rows are equal in text and length stays.
+    The dropped rows go by an anti-join on id, hash and length; of rows equal in all three to the one that stays, one stays.
     """
-    key = [F.xxhash64(F.coalesce(docs[text_col], F.lit(""))), docs[id_col]]
-    groups = exact_groups(docs, id_col, text_col)
-    lost = groups.where("not kept").select(F.col(id_col).alias("__id"), F.col("keep_id").alias("__keep"))
-    gone = lost.where(~F.col("__id").eqNullSafe(F.col("__keep"))).select("__id").distinct()
-    left = docs.join(gone, docs[id_col].eqNullSafe(gone["__id"]), "left_anti")
-    same = lost.where(F.col("__id").eqNullSafe(F.col("__keep"))).select("__id").distinct()
-    if same.isEmpty():
-        return left
-    single = left.join(same, left[id_col].eqNullSafe(same["__id"]), "left_anti")
-    double = left.join(same, left[id_col].eqNullSafe(same["__id"]), "left_semi").withColumn("__k", F.struct(*key))
-    return single.unionByName(double.dropDuplicates(["__k"]).drop("__k"))
+    decided = _decided(docs, id_col, text_col).where("not kept")
+    same = F.col("doc_id").eqNullSafe(F.col("keep_id")) & (F.col("len") == F.col("keep_len"))
+    lost = stored(decided.select(F.col("doc_id").alias("__id"), F.col("h").alias("__hash"), F.col("len").alias("__size"), same.alias("__same")).distinct(), "lost")
+    gone, again = (lost.where(x).drop("__same") for x in ("not __same", "__same"))
+    marked = docs.withColumns({"__h": normal_hash(docs[text_col]), "__len": text_length(docs[text_col])})
+    on = lambda d, x: d[id_col].eqNullSafe(x["__id"]) & (d["__h"] == x["__hash"]) & (d["__len"] == x["__size"])
+    left = marked.join(gone, on(marked, gone), "left_anti")
+    if again.isEmpty():
+        return left.drop("__h", "__len")
+    single = left.join(again, on(left, again), "left_anti")
+    double = left.join(again, on(left, again), "left_semi").dropDuplicates([id_col, "__h", "__len"])
+    return single.unionByName(double).drop("__h", "__len")

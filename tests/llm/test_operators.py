@@ -60,6 +60,16 @@ def test_exact_groups(docs, none):
     assert exact_dedup.exact_groups(none).count() == 0
 
 
+def test_exact_dedup_drops_only_copies(spark):
+    rows = [(None, "same text"), (None, "sametext"), (None, "unique one"), (None, "unique two"), (1, "same  text"), (2, "a b c"), (2, "a  bc"), (2, "abc"), (2, "other"), (3, "a b c "), (3, "kept too"), (4, None), (4, ""), (4, "x")]
+    df = spark.createDataFrame([(i, t, k) for k, (i, t) in enumerate(rows)], "doc_id long, text string, h int")
+    key = lambda i, t: (i, (t or "").replace(" ", ""), len(t or ""))
+    want = Counter((r["doc_id"], r["text_sha256"]) for r in exact_dedup.exact_groups(df).collect() if r["kept"])
+    kept = exact_dedup.exact_dedup(df)
+    got = Counter((r["doc_id"], hashlib.sha256(key(r["doc_id"], r["text"])[1].encode()).hexdigest()) for r in kept.collect())
+    assert got == want and kept.columns == df.columns and sum(got.values()) == len({(t or "").replace(" ", "") for _, t in rows})
+
+
 def test_bloom_filter_misses_no_repeat(spark):
     hashes = [hashlib.sha256(str(i % 700).encode()).digest() for i in range(1000)]
     df = spark.createDataFrame([(bytearray(h),) for h in hashes], "h binary").repartition(5)
