@@ -26,24 +26,26 @@ V = r"(?: version| ver| v)? v?"
 LATER = r"(?: or| and)?(?: at your option)?(?: any)? (?:later|newer)(?: versions?)?"
 LIC = r"licen[cs]e"
 
+# A keyword is a whole word of every match; "*" stands for the rest of the word where that varies.
 # Each licence: label, keyword, and regexes of its name over normalised words. "{V} " is an optional word for version.
 NAMES: list[tuple[str, str, list[str]]] = [
-    ("agpl-1.0", "affero", ["affero general public {L}{V} 1(?: 0)?", "agpl{V} 1(?: 0)?"]),
+    ("agpl-1.0", "affero", ["affero general public {L}{V} 1(?: 0)?"]),
+    ("agpl-1.0", "agpl", ["agpl{V} 1(?: 0)?"]),
     ("agpl-3.0", "affero", ["(?:gnu )?affero general public {L}(?: as published by the free software foundation(?: either)?)?{V} 3(?: 0)?", "(?:gnu )?affero gpl{V} 3"]),
-    ("agpl-3.0", "agpl", ["agpl ?v?3(?: 0)?"]),
+    ("agpl-3.0", "agpl*", ["agpl ?v?3(?: 0)?"]),
     ("lgpl-2.0", "library", ["(?:gnu )?library general public {L}(?: as published by the free software foundation(?: either)?)?{V} 2(?: 0)?"]),
     ("lgpl-2.1", "lesser", ["(?:gnu )?lesser general public {L}(?: as published by the free software foundation(?: either)?)?{V} 2 1"]),
     ("lgpl-3.0", "lesser", ["(?:gnu )?lesser general public {L}(?: as published by the free software foundation(?: either)?)?{V} 3(?: 0)?"]),
     ("lgpl", "lesser", ["(?:gnu )?lesser general public {L}"]),
-    ("lgpl-2.1", "lgpl", ["lgpl ?v?2 1"]),
-    ("lgpl-3.0", "lgpl", ["lgpl ?v?3(?: 0)?"]),
+    ("lgpl-2.1", "lgpl*", ["lgpl ?v?2 1"]),
+    ("lgpl-3.0", "lgpl*", ["lgpl ?v?3(?: 0)?"]),
     ("lgpl", "lgpl", ["lgpl"]),
     ("gpl-1.0", "general", ["(?:gnu )?general public {L}(?: as published by the free software foundation(?: either)?)?{V} 1(?: 0)?"]),
     ("gpl-2.0", "general", ["(?:gnu )?general public {L}(?: as published by the free software foundation(?: either)?)?{V} 2(?: 0)?"]),
     ("gpl-3.0", "general", ["(?:gnu )?general public {L}(?: as published by the free software foundation(?: either)?)?{V} 3(?: 0)?"]),
     ("gpl", "general", ["gnu general public {L}"]),
-    ("gpl-2.0", "gpl", ["gpl ?v?2(?: 0)?", "gplv2"]),
-    ("gpl-3.0", "gpl", ["gpl ?v?3(?: 0)?"]),
+    ("gpl-2.0", "gpl*", ["gpl ?v?2(?: 0)?", "gplv2"]),
+    ("gpl-3.0", "gpl*", ["gpl ?v?3(?: 0)?"]),
     ("gpl-3.0", "gplv3", ["gplv3"]),
     ("gpl", "gnu", ["gnu gpl"]),
     ("gfdl-1.1", "documentation", ["(?:gnu )?free documentation {L}{V} 1 1"]),
@@ -74,7 +76,7 @@ NAMES: list[tuple[str, str, list[str]]] = [
     ("mpl-1.1", "mozilla", ["mozilla public {L}{V} 1 1"]),
     ("mpl-2.0", "mozilla", ["mozilla public {L}{V} 2(?: 0)?"]),
     ("mpl", "mozilla", ["mozilla public {L}"]),
-    ("mpl-2.0", "mpl", ["mpl ?v?2(?: 0)?"]),
+    ("mpl-2.0", "mpl*", ["mpl ?v?2(?: 0)?"]),
     ("epl-1.0", "eclipse", ["eclipse public {L}{V} 1(?: 0)?"]),
     ("epl-2.0", "eclipse", ["eclipse public {L}{V} 2(?: 0)?"]),
     ("epl", "eclipse", ["eclipse public {L}"]),
@@ -120,7 +122,7 @@ NAMES: list[tuple[str, str, list[str]]] = [
     ("openssl", "openssl", ["openssl {L}"]),
     ("curl", "curl", ["curl {L}"]),
     ("json", "evil", ["shall be used for good not evil"]),
-    ("beerware", "beer", ["beer ware {L}", "beerware {L}?"]),
+    ("beerware", "beer*", ["beer ware {L}", "beerware {L}?"]),
     ("wtfpl", "wtfpl", ["wtfpl"]),
     ("unlicense", "unlicense", ["(?:the )?unlicense"]),
     ("zpl-2.1", "zope", ["zope public {L}(?:{V} 2 1)?"]),
@@ -142,14 +144,14 @@ PHRASES: list[tuple[str, str, str]] = [
     ("mit", "hereby", "permission is hereby granted free of charge to any person obtaining a copy of this software"),
     ("mit", "substantial", "the above copyright notice and this permission notice shall be included in all copies or substantial portions"),
     ("isc", "fee", "permission to use copy modify and or distribute this software for any purpose with or without fee is hereby granted"),
-    ("bsd", "redistributions", "redistributions? of source code must retain the above copyright notice"),
+    ("bsd", "redistribution*", "redistributions? of source code must retain the above copyright notice"),
     ("bsd-3-clause", "endorse", "neither the name of .{1,80}? may be used to endorse or promote products"),
     ("bsd-4-clause", "advertising", "all advertising materials mentioning features or use of this software"),
     ("gpl", "redistribute", "you can redistribute it and or modify it under the terms of the gnu general public {L}"),
     ("gpl", "merchantability", "without even the implied warranty of merchantability or fitness for a particular purpose see the gnu general public {L}"),
     ("apache-2.0", "compliance", "you may not use this file except in compliance with the {L}"),
     ("mpl-2.0", "mozilla", "this source code form is subject to the terms of the mozilla public {L}"),
-    ("unlicense", "encumbered", "this is free and unencumbered software released into the public domain"),
+    ("unlicense", "unencumbered", "this is free and unencumbered software released into the public domain"),
     ("unlicense", "unencumbered", "free and unencumbered software"),
     ("zlib", "misrepresented", "altered source versions must be plainly marked as such and must not be misrepresented"),
     ("bsl-1.0", "boost", "distributed under the boost software {L}"),
@@ -157,17 +159,17 @@ PHRASES: list[tuple[str, str, str]] = [
     ("public-domain", "domain", "(?:released|dedicated|placed|put) (?:in|in ?to|to) the public domain"),
     ("public-domain", "domain", "this (?:work|file|text|software|page) is (?:in|part of) the public domain"),
     ("proprietary", "proprietary", "(?:confidential and proprietary|proprietary and confidential)(?: information)?"),
-    ("proprietary", "unauthorized", "unauthori[sz]ed (?:copying|reproduction|use|distribution)(?: or \\w+)? (?:of this \\w+|is|prohibited)"),
-    ("proprietary", "permission", "no part of this (?:publication|document|work|book|text) may be (?:reproduced|copied|distributed)"),
+    ("proprietary", "unauthori*", "unauthori[sz]ed (?:copying|reproduction|use|distribution)(?: or \\w+)? (?:of this \\w+|is|prohibited)"),
+    ("proprietary", "part", "no part of this (?:publication|document|work|book|text) may be (?:reproduced|copied|distributed)"),
     ("proprietary", "written", "without (?:the )?(?:prior |express )*written (?:permission|consent) of"),
     ("proprietary", "trade", "contains trade secrets"),
     ("copyright", "copyright", "copyright(?: c| ©)?(?: by)? (?:19|20)\\d\\d(?: (?:19|20)\\d\\d)?"),
     ("copyright", "copyrighted", "this (?:work|material|document) is copyrighted"),
     ("terms-of-use", "terms", "subject to (?:the|our) terms (?:of (?:use|service)|and conditions)"),
-    ("non-commercial", "commercial", "for non ?commercial (?:use|purposes)(?: only)?"),
+    ("non-commercial", "*commercial", "for non ?commercial (?:use|purposes)(?: only)?"),
     ("non-commercial", "personal", "for personal use only"),
     ("evaluation", "evaluation", "for evaluation purposes only"),
-    ("eula", "eula", "end user licen[cs]e agreement"),
+    ("eula", "agreement", "end user licen[cs]e agreement"),
     ("fair-use", "fair", "fair (?:use|dealing) (?:doctrine|provisions?|act)"),
 ]
 
@@ -196,7 +198,8 @@ def _filled(x: str) -> str:
 
 
 def _rule(label: str, keyword: str, priority: int, confidence: float, body: str) -> Rule:
-    return Rule(label, f" {keyword} ".encode(), priority, confidence, re.compile(f"(?<= ){_filled(body)}(?= )".encode()))
+    gate = f" {keyword} ".replace(" *", "").replace("* ", "")
+    return Rule(label, gate.encode(), priority, confidence, re.compile(f"(?<= ){_filled(body)}(?= )".encode()))
 
 
 def build_rules() -> list[Rule]:

@@ -380,6 +380,44 @@ def test_licenses(spark, docs, none):
     assert licenses.scan_licenses(docs).count() == len(TEXTS) and licenses.scan_licenses(none).count() == 0
 
 
+def samples(pattern, rng):
+    """A random text that the parsed regex matches."""
+    out = []
+    for op, arg in pattern:
+        op = str(op)
+        if op == "LITERAL":
+            out.append(chr(arg))
+        elif op in ("ANY", "CATEGORY"):
+            out.append("x")
+        elif op == "IN":
+            kind, x = rng.choice(arg)
+            out.append(chr(x) if str(kind) == "LITERAL" else {"CATEGORY_DIGIT": "7", "CATEGORY_WORD": "x"}[str(x)])
+        elif op == "BRANCH":
+            out.append(samples(rng.choice(arg[1]), rng))
+        elif op == "SUBPATTERN":
+            out.append(samples(arg[3], rng))
+        elif op in ("MAX_REPEAT", "MIN_REPEAT"):
+            out += [samples(arg[2], rng) for _ in range(rng.randint(arg[0], min(arg[1], arg[0] + 1)))]
+        else:
+            assert op == "ASSERT", op
+    return "".join(out)
+
+
+def test_every_licence_rule_fires():
+    rng = random.Random(3)
+    dead = set()
+    for r in licenses.build_rules():
+        one, parsed = licenses.Scanner([r]), re._parser.parse(r.regex.pattern)
+        for _ in range(20):
+            text = samples(parsed, rng).encode("latin-1")
+            if r.regex.search(b" %s " % text) and not one.detections(b" %s " % text):
+                dead.add(r)
+    assert len(dead) == 0
+    scan = licenses.Scanner().scan
+    assert scan("Released under GPLv2.")[5] == "gpl-2.0" and scan("LGPLv3")[5] == "lgpl-3.0" and scan("AGPLv3 or later")[5] == "agpl-3.0+"
+    assert scan("for noncommercial use")[5] == "non-commercial" and scan("the AGPL v1")[5] == "agpl-1.0" and scan("MPLv2")[5] == "mpl-2.0"
+
+
 def test_quality_counts(docs, none):
     assert quality.base_counts("a b c a b c\n\na b c a b c\nx |") == (14, 14, 1, 1, 12)
     assert quality.repeat_words("a a a a".split()) == 4 and quality.repeat_words("a a a".split()) == 0
