@@ -178,7 +178,8 @@ def fit(docs: DataFrame, labels: DataFrame, most: int = 4000, repeated: int = 20
     """Fit on at most ``most`` labelled documents of either quality, chosen by a hash of doc_id.
 
     Lines have no labels of their own. In a document of low quality all lines count as boilerplate, in others all as
-    content, but for lines that stand in at least ``repeated`` documents of the sample.
+    content, but for lines that stand in at least ``repeated`` documents of the sample. A document of more than MOST_LINES
+    lines counts as several sequences, which together have all its lines.
     """
     given = labels.where(labels["quality"].isNotNull() & labels["doc_id"].isNotNull()).select("doc_id", F.col("quality").cast("int").alias("quality"))
     counts = {r["quality"]: r["count"] for r in given.groupBy("quality").count().collect()}
@@ -191,9 +192,10 @@ def fit(docs: DataFrame, labels: DataFrame, most: int = 4000, repeated: int = 20
     def featured(b: pa.RecordBatch) -> pa.RecordBatch:
         x, y = [], []
         for lines, q in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
-            lines = lines[:MOST_LINES]
-            x.append(line_features(lines).ravel())
-            y.append([int(q == 0 or s in common) for s in lines])
+            features = line_features(lines)
+            for lo in range(0, len(lines), MOST_LINES):
+                x.append(features[lo : lo + MOST_LINES].ravel())
+                y.append([int(q == 0 or s in common) for s in lines[lo : lo + MOST_LINES]])
         return pa.RecordBatch.from_arrays([pa.array(x, pa.list_(pa.float32())), pa.array(y, pa.list_(pa.int8()))], names=["x", "y"])
 
     got = map_arrow(rows.select("lines", "quality"), featured, "x array<float>, y array<byte>").toPandas()

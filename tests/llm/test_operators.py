@@ -426,6 +426,16 @@ def test_quality_counts(docs, none):
     assert len(rows) == len(TEXTS) and quality.rules(none, model).count() == 0
 
 
+def test_training_reads_whole_texts(spark, monkeypatch):
+    seen = []
+    monkeypatch.setattr(quality, "fit_crf", lambda seqs: seen.extend(seqs))
+    n = 2 * quality.MOST_LINES + 5
+    df = spark.createDataFrame([(1, "\n".join(f"line {i} of a text" for i in range(n))), (2, "a\nb")], "doc_id long, text string")
+    quality.fit(df, spark.createDataFrame([(1, 1), (2, 0)], "doc_id long, quality int"))
+    assert sorted(len(x) for x, _ in seen) == [2, 5, quality.MOST_LINES, quality.MOST_LINES] and all(len(x) == len(y) for x, y in seen)
+    assert sum(x[:, 17].sum() for x, _ in seen) == 4  # first and last lines
+
+
 def test_viterbi_of_lines():
     rng = np.random.default_rng(3)
     model = quality.Crf(rng.normal(size=(2, quality.N_FEATURES)), rng.normal(size=(2, 2)))
