@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import re
 import uuid
 from collections.abc import Callable, Iterator
@@ -9,7 +10,6 @@ from collections.abc import Callable, Iterator
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 
@@ -22,15 +22,22 @@ def shared_dir(spark: SparkSession) -> str:
     """The folder that driver and executors share: ``spark.checkpoint.dir``; set here only where the session has none."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not found:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         found = f"file:///tmp/checkpoints/{spark.sparkContext.applicationId}"
         spark.sparkContext.setCheckpointDir(found)
     return found.rstrip("/")
 
 
+def shared_path(spark: SparkSession, label: str) -> str:
+    """A new place in the shared folder."""
+    return f"{shared_dir(spark)}/segmatch-{label}-{uuid.uuid4().hex[:12]}"
+
+
 def stored(df: DataFrame, label: str) -> DataFrame:
     """Write a frame to the shared folder and read it back: cuts lineage, survives lost executors, is computed once."""
     spark = df.sparkSession
-    path = f"{shared_dir(spark)}/segmatch-{label}-{uuid.uuid4().hex[:12]}"
+    path = shared_path(spark, label)
     df.write.option("compression", "zstd").parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out._scratch_path = path
@@ -44,13 +51,25 @@ def drop_stored(df: DataFrame) -> None:
     p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
 
 
-def map_arrow(df: DataFrame, fn: Callable[[pa.RecordBatch], pa.RecordBatch | None], schema: str) -> DataFrame:
-    """``mapInArrow`` for a function of one record batch."""
+def give_back() -> None:
+    """At the end of a task: memory that Arrow and the allocator keep goes back to the system, as the worker process lives on."""
+    pa.default_memory_pool().release_unused()
+    if (trim := getattr(ctypes.CDLL(None), "malloc_trim", None)) is not None:
+        trim(0)
+
+
+def map_arrow(df: DataFrame, fn: Callable[[pa.RecordBatch], pa.RecordBatch | None], schema: str, done: Callable[[], None] | None = None) -> DataFrame:
+    """``mapInArrow`` for a function of one record batch; ``done`` is called at the end of each task."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            if b.num_rows and (out := fn(b)) is not None and out.num_rows:
-                yield out
+        try:
+            for b in batches:
+                if b.num_rows and (out := fn(b)) is not None and out.num_rows:
+                    yield out
+        finally:
+            if done is not None:
+                done()
+            give_back()
 
     return df.mapInArrow(run, schema)
 
@@ -61,9 +80,12 @@ def keep_rows(df: DataFrame, text_col: str, chooser: Callable[[], Callable[[list
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         choose = chooser()
-        for b in batches:
-            if b.num_rows:
-                yield b.filter(pa.array(np.asarray(choose(texts_of(b.column(at))), bool)))
+        try:
+            for b in batches:
+                if b.num_rows:
+                    yield b.filter(pa.array(np.asarray(choose(texts_of(b.column(at))), bool)))
+        finally:
+            give_back()
 
     return df.mapInArrow(run, df.schema)
 
@@ -80,39 +102,47 @@ def join_groups(rows: DataFrame, groups: DataFrame, key: str, size: str, n: int)
     return rows.join(F.broadcast(top), key).unionByName(others.join(rest, key))
 
 
-def ordered_start(df: DataFrame, order: str, amount: str, tie: str, out: str, span: int = 4096) -> DataFrame:
-    """Add ``out``: the sum of ``amount`` over all rows before this one by (order, tie); null orders come first.
+def ordered_start(df: DataFrame, order: str, amount: str, tie: str, out: str) -> DataFrame:
+    """``df`` (order, tie, amount: longs) with ``out``: the sum of ``amount`` over all rows before this one by (order, tie); null orders come first.
 
-    Ids are cut into runs of ``span`` consecutive values; sums over runs, then over runs of runs, bound every window:
-    no task sees more than one run (rows with equal ids aside), and the last level has one row for span**2 ids.
+    Rows are dealt by ranges of (order, tie), whatever the spread of their values, and summed along each range; one number
+    for each range goes through the driver. Rows of one order are dealt by tie, so that none makes a large range.
     """
-    null = F.col(order).isNull()
-    wide = F.lit(1 << 33)  # the rows of one partition, where ``tie`` is Spark's row number
-    run = F.when(null, F.floor(F.col(tie) / wide)).otherwise(F.floor(F.col(order) / F.lit(span))).cast("long")
-    rows = df.withColumn("__n", F.when(null, 0).otherwise(1)).withColumn("__r", run).withColumn("__s", F.floor(run / F.lit(span)).cast("long"))
-    per_run = rows.groupBy("__n", "__s", "__r").agg(F.sum(amount).alias("__sum"))
-    before = lambda w: w.rowsBetween(W.unboundedPreceding, -1)
-    top = per_run.groupBy("__n", "__s").agg(F.sum("__sum").alias("__t"))
-    top = top.select("__n", "__s", F.coalesce(F.sum("__t").over(before(W.orderBy("__n", "__s"))), F.lit(0)).alias("__b2"))
-    runs = per_run.withColumn("__b1", F.coalesce(F.sum("__sum").over(before(W.partitionBy("__n", "__s").orderBy("__r"))), F.lit(0)))
-    runs = runs.join(top, ["__n", "__s"]).select("__n", "__s", "__r", (F.col("__b1") + F.col("__b2")).alias("__b"))
-    own = F.coalesce(F.sum(amount).over(before(W.partitionBy("__n", "__s", "__r").orderBy(order, tie))), F.lit(0))
-    rows = rows.withColumn("__own", own).join(runs, ["__n", "__s", "__r"])
-    return rows.withColumn(out, (F.col("__own") + F.col("__b")).cast("long")).drop("__n", "__s", "__r", "__own", "__b")
-
-
-def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
+    kinds = {c: pa.int64() for c in (order, tie, amount, out)} | {"__part": pa.int32()}
+    ranged = df.select(order, tie, amount, F.lit(0).cast("long").alias(out)).repartitionByRange(order, tie).sortWithinPartitions(order, tie).withColumn("__part", F.spark_partition_id())
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = 0
+        for b in batches:
+            ends = np.cumsum(b.column(2).to_numpy(zero_copy_only=False)) + total
+            if len(ends):
+                before = np.concatenate([[total], ends[:-1]])
+                total = int(ends[-1])
+                yield pa.RecordBatch.from_arrays([*b.columns[:3], pa.array(before), b.column(4)], names=list(kinds))
+
+    summed = stored(ranged.mapInArrow(run, f"{order} long, {tie} long, {amount} long, {out} long, __part int"), "starts")
+    parts = {r["__part"]: r["n"] for r in summed.groupBy("__part").agg(F.sum(amount).alias("n")).collect()}  # one row for each range
+    before, total = [], 0
+    for part in sorted(parts):
+        before.append((part, total))
+        total += parts[part]
+    starts = df.sparkSession.createDataFrame(before, "__part int, __before long")
+    return summed.join(F.broadcast(starts), "__part").select(order, tie, amount, (F.col(out) + F.col("__before")).alias(out))
+
+
+def components(edges: DataFrame) -> DataFrame:
     """Connected components of undirected ``edges(a, b)`` of longs: (node, root) for every node that has an edge.
 
     Each round, every node joins the neighbour (or itself) of the least priority, a hash that changes by round, and
-    edges are contracted to the roots. Hubs cost no more than others in the aggregation, which combines before it
-    shuffles; the joins are sort-merge joins whose large keys adaptive execution splits.
+    edges are contracted to the roots, until none is left: the least node of all stays and its neighbours join it, so every
+    round contracts an edge at least, and about a constant share of them. Hubs cost no more than others in the aggregation,
+    which combines before it shuffles; the joins are sort-merge joins whose large keys adaptive execution splits.
     """
     live = stored(edges.where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "edges")
     nodes = stored(live.select(F.col("a").alias("node")).union(live.select("b")).distinct().withColumn("root", F.col("node")), "nodes")
-    for i in range(rounds):
-        if live.isEmpty():
-            break
+    i = 0
+    while not live.isEmpty():
+        i += 1
         rank = lambda c: F.struct(F.xxhash64(F.lit(i), c).alias("p"), F.col(c).alias("x"))  # noqa: E731, B023
         both = live.select("a", "b").union(live.select("b", "a"))
         near = both.groupBy("a").agg(F.min(rank("b")).alias("m"))
@@ -127,11 +157,12 @@ def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
 
 
 def bounded_sample(df: DataFrame, key: Column, most: int, n: int) -> DataFrame:
-    """At most ``most`` of ``n`` rows, chosen by a hash of ``key``, so the choice doesn't depend on the partitioning."""
+    """At most ``most`` of ``n`` rows, those of the least hashes of ``key``, so the choice doesn't depend on the partitioning."""
     if n <= most:
         return df
+    place = F.pmod(F.xxhash64(key, F.lit(17)), F.lit(1 << 31))
     cut = int((1 << 31) * 0.95 * most / n)
-    return df.where(F.pmod(F.xxhash64(key, F.lit(17)), F.lit(1 << 31)) < cut).limit(most)
+    return df.where(place < cut).orderBy(place, key).limit(most)
 
 
 class PieceCache:
@@ -140,11 +171,15 @@ class PieceCache:
     ``encode(pieces)`` returns the packed ids of each; ``glue`` says that a space belongs to the piece after it;
     without it, the tokenizer drops white space and case.
     Letters and a full stop or comma after them are encoded apart, as the tokenizers' patterns part them too.
-    The cache is emptied when it would pass ``most`` entries, so that memory is bounded.
+    The cache is emptied when it would pass ``most`` entries, so that memory is bounded. Texts are cut at ``special`` strings,
+    which have ids of their own; without them such strings are ordinary text.
     """
 
-    def __init__(self, encode: Callable[[list[str]], list[bytes]], glue: bool, most: int = 1_200_000):
+    def __init__(self, encode: Callable[[list[str]], list[bytes]], glue: bool, most: int = 1_200_000, special: dict[str, int] | None = None):
         self.encode, self.glue, self.most, self.known = encode, glue, most, {}
+        self.special = {t: np.array([i], "<u4").tobytes() for t, i in (special or {}).items()}
+        # The leftmost special string counts, of those that start together the longest.
+        self.cut = re.compile("|".join(sorted(map(re.escape, self.special), key=len, reverse=True))) if special else None
         self.tails = dict(zip(".,", encode([".", ","]), strict=True))
 
     def packed(self, texts: list[str]) -> list[bytes]:
@@ -153,6 +188,11 @@ class PieceCache:
         block: list[str] = []
         size = 0
         for t in texts:
+            if self.cut is not None and self.cut.search(t):
+                out += self._block(block)
+                block, size = [], 0
+                out.append(self._with_special(t))
+                continue
             block.append(t)
             size += len(t)
             if size > 1_000_000:
@@ -160,6 +200,13 @@ class PieceCache:
                 block, size = [], 0
         return out + self._block(block)
 
+    def _with_special(self, text: str) -> bytes:
+        parts, at = [], 0
+        for m in self.cut.finditer(text):
+            parts += [*(self._block([text[at : m.start()]]) if m.start() > at else []), self.special[m[0]]]
+            at = m.end()
+        return b"".join(parts + (self._block([text[at:]]) if at < len(text) else []))
+
     def _block(self, texts: list[str]) -> list[bytes]:
         heads, parts = [], []
         for t in texts:

@@ -1,27 +1,23 @@
 """Exact deduplication with two Bloom passes.
 
-Pass one puts every row's text hash into a filter, and into a second filter if the first already had it. Pass two keeps
-the rows whose hash the second filter may hold. Only these rows, as (hash, id, length), are grouped by the full hash;
-the others pass straight through. A filter has 16 bits a row and at most ``MOST_BITS``, so what is collected and
-broadcast is bounded; beyond that a fuller filter only sends more of the narrow rows through the grouping, and the
-result stays exact.
+Pass one puts every row's text hash into a filter of hashes, and into one of repeated hashes if the first already had it.
+Pass two keeps the rows whose hash the second filter may hold. Only these rows are shuffled and grouped by the full hash;
+the others pass straight through. What is collected and broadcast is bounded by the filter's greatest size; where the rows
+need a larger one, narrow rows of hashes go through filters of hash ranges, one range at a time.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from functools import reduce
 
-import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from segmatch.llm.common import join_groups, map_arrow, stored
+from segmatch.llm import bloom
+from segmatch.llm.common import join_groups, map_arrow, shared_path, stored
 
 SPACE = " \t\n\x0b\x0c\r"
-PROBES = 4
-PAGE = 1 << 16  # bits
-MOST_BITS = 1 << 30
 
 
 def normalised(text: Column) -> Column:
@@ -29,80 +25,6 @@ def normalised(text: Column) -> Column:
     return F.translate(F.coalesce(text, F.lit("")), SPACE, "")
 
 
-def places(hashes: list[bytes], bits: int) -> np.ndarray:
-    """The probed bits of each hash: independent 32-bit parts of the SHA-256, one row for each hash."""
-    parts = np.frombuffer(b"".join(hashes), dtype="<u4").reshape(len(hashes), -1)[:, :PROBES]
-    return parts.astype(np.int64) & (bits - 1)
-
-
-def filter_bits(rows: int) -> int:
-    return min(MOST_BITS, max(1 << 20, 1 << (16 * rows).bit_length()))
-
-
-def _pages(bits: np.ndarray) -> tuple[list[int], list[bytes]]:
-    """Numbers and contents of the pages that the sorted, distinct ``bits`` touch: 16-bit places, or a bitmap where that is shorter."""
-    page = bits // PAGE
-    first = np.flatnonzero(np.diff(page, prepend=-1))
-    out = []
-    for x in np.split((bits % PAGE).astype("<u2"), first[1:]):
-        if len(x) < PAGE // 16:
-            out.append(x.tobytes())
-        else:
-            full = np.zeros(PAGE, np.uint8)
-            full[x] = 1
-            out.append(np.packbits(full, bitorder="little").tobytes())
-    return page[first].tolist(), out if len(bits) else []
-
-
-def _bitmap(content: bytes | None) -> np.ndarray:
-    """A page's bits as bytes 0 and 1."""
-    out = np.zeros(PAGE, np.uint8)
-    if content and len(content) == PAGE // 8:
-        return np.unpackbits(np.frombuffer(content, np.uint8), bitorder="little")
-    if content:
-        out[np.frombuffer(content, "<u2")] = 1
-    return out
-
-
-def two_filters(hashes: DataFrame, bits: int) -> np.ndarray:
-    """The filter of hashes seen at least twice, as packed bits.
-
-    Each task fills a pair of filters (seen, seen again) and emits the pages they touch, in size about 8 bytes a row;
-    pages of the same number are joined: again = again1 | again2 | (seen1 & seen2). ``bits / 8`` bytes reach the driver.
-    """
-
-    def fill(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        seen, again = np.zeros(bits, bool), np.zeros(0, np.int64)
-        for b in batches:
-            rows = b.column(0).to_pylist()
-            if not rows:
-                continue
-            first, n = np.unique(np.array(rows, dtype=object), return_counts=True)
-            at = places(list(first), bits)
-            # A hash may have been here if all its bits are set.
-            old = seen[at].all(axis=1) | (n > 1)
-            again = np.union1d(again, at[old].ravel())
-            seen[at.ravel()] = True
-        for kind, found in ((0, np.flatnonzero(seen)), (1, again)):
-            page, content = _pages(found)
-            if page:
-                yield pa.RecordBatch.from_arrays([pa.array(page, pa.int32()), pa.array([kind] * len(page), pa.int32()), pa.array(content, pa.binary())], names=["page", "kind", "content"])
-
-    def merge(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        times = np.zeros(PAGE, np.uint8)
-        for b in batches:
-            for kind, content in zip(b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True):
-                times = np.minimum(times + _bitmap(content) * (1 + kind), 2)
-        again = np.flatnonzero(times == 2)
-        yield pa.RecordBatch.from_arrays([pa.array([key[0].as_py()], pa.int32()), pa.array([_pages(again)[1][0] if len(again) else b""], pa.binary())], names=["page", "again"])
-
-    out = np.zeros((bits // PAGE, PAGE // 8), np.uint8)
-    pages = hashes.mapInArrow(fill, "page int, kind int, content binary").groupBy("page").applyInArrow(merge, "page int, again binary")
-    for row in pages.collect():
-        out[row["page"]] = np.packbits(_bitmap(row["again"]), bitorder="little")
-    return out.ravel()
-
-
 def normal_hash(text: Column) -> Column:
     return F.unhex(F.sha2(normalised(text), 256))
 
@@ -123,18 +45,34 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     return out.select(F.col("doc_id").alias(id_col), "keep_id", "group_size", "kept", F.lower(F.hex("h")).alias("text_sha256"))
 
 
-def _decided(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+def _ranges(docs: DataFrame, id_col: str, text_col: str, most: int) -> list[tuple[DataFrame, int]]:
+    """Narrow rows (doc_id, h, len, row, k) with their number, cut by hash into ranges whose filters have at most ``most`` bits."""
+    h = normal_hash(docs[text_col])
+    narrow = docs.select(docs[id_col].alias("doc_id"), h.alias("h"), text_length(docs[text_col]).alias("len"), F.monotonically_increasing_id().alias("row"))
+    narrow = narrow.withColumn("k", F.xxhash64("h"))
+    held = stored(narrow, "hashes")
+    n = held.count()
+    parts = -(-bloom.PER_KEY * n // most) or 1
+    if parts == 1:
+        return [(held, n)]
+    path = shared_path(docs.sparkSession, "ranges")
+    held.withColumn("part", F.pmod(F.shiftright("k", 40), F.lit(parts))).repartition("part", F.pmod("row", F.lit(64))).write.partitionBy("part").parquet(path)
+    cut = docs.sparkSession.read.schema(f"doc_id {dict(held.dtypes)['doc_id']}, h binary, len long, row long, k long, part int").parquet(path)
+    each = [cut.where(F.col("part") == i).drop("part") for i in range(parts)]  # reads the range's files only
+    return [(x, x.count()) for x in each]
+
+
+def _decided(docs: DataFrame, id_col: str, text_col: str, most: int = bloom.MOST_BITS) -> DataFrame:
     """The rows of ``exact_groups`` with the hash ``h``, the length ``len`` and that of the row that stays, ``keep_len``."""
-    narrow = docs.select(docs[id_col].alias("doc_id"), normal_hash(docs[text_col]).alias("h"), text_length(docs[text_col]).alias("len"), F.monotonically_increasing_id().alias("row"))
-    narrow = stored(narrow, "hashes")
-    bits = filter_bits(narrow.count())
-    twice = two_filters(narrow.select("h"), bits)
-    held = narrow.sparkSession.sparkContext.broadcast(twice)
+    return reduce(DataFrame.unionByName, [_decided_range(x, n, most) for x, n in _ranges(docs, id_col, text_col, most)])
+
+
+def _decided_range(narrow: DataFrame, n: int, most: int) -> DataFrame:
+    held = bloom.build(narrow.select("k"), n, repeated=True, most=most)
 
     def probe(b: pa.RecordBatch) -> pa.RecordBatch:
-        at = places(b.column(1).to_pylist(), bits)
-        maybe = ((held.value[at >> 3] >> (at & 7)) & 1).all(axis=1)
-        return pa.RecordBatch.from_arrays([*b.columns, pa.array(maybe)], names=[*b.schema.names, "maybe"])
+        maybe = held.value.has(b.column(4).to_numpy())
+        return pa.RecordBatch.from_arrays([*b.columns[:4], pa.array(maybe)], names=[*b.schema.names[:4], "maybe"])
 
     kind = dict(narrow.dtypes)["doc_id"]
     tested = stored(map_arrow(narrow, probe, f"doc_id {kind}, h binary, len long, row long, maybe boolean"), "tested")
@@ -148,12 +86,29 @@ def _decided(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return shape(alone, F.col("doc_id"), F.lit(1), F.lit(True), F.col("len")).unionByName(shape(joined, F.col("keep_id"), F.col("n"), F.col("row") == F.col("keep_row"), F.col("keep_len")))
 
 
-def exact_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows of ``docs`` that stay, with all their columns: one for each different text.
+def exact_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", most: int = bloom.MOST_BITS) -> DataFrame:
+    """The rows of ``docs`` that stay, with all their columns: one for each different text, as ``exact_groups`` chooses it.
 
-    The dropped rows go by an anti-join on id, hash and length; of rows equal in all three to the one that stays, one stays.
+    Rows whose hash isn't repeated pass straight through, whole; the others are combined by group before they are shuffled, so
+    a large group costs a row a task. Of rows with the same id and length, the one with the least text stays. A null id
+    comes before others, a null text counts as empty, an empty table gives no rows. Beyond a filter of ``most`` bits the
+    rows to drop are found on narrow rows and leave by an anti-join.
     """
-    decided = _decided(docs, id_col, text_col).where("not kept")
+    n = docs.count()
+    if bloom.PER_KEY * n > most:
+        return _dedup_by_join(docs, id_col, text_col, most)
+    key = F.xxhash64(normalised(docs[text_col]))
+    held = bloom.build(docs.select(key.alias("k")), n, repeated=True, most=most)
+    marked = docs.withColumn("__maybe", bloom.may_have(held, key))
+    some = marked.where("__maybe").drop("__maybe")
+    order = F.struct((-text_length(some[text_col])).alias("l"), some[id_col].alias("id"), some[text_col].alias("t"))
+    best = some.groupBy(normal_hash(some[text_col]).alias("__hash")).agg(F.min_by(F.struct(*[some[c] for c in docs.columns]), order).alias("__row"))
+    return marked.where("not __maybe").drop("__maybe").unionByName(best.select("__row.*"))
+
+
+def _dedup_by_join(docs: DataFrame, id_col: str, text_col: str, most: int) -> DataFrame:
+    """As ``exact_dedup``: dropped rows go by an anti-join on id, hash and length; of rows equal in all three, one stays."""
+    decided = _decided(docs, id_col, text_col, most).where("not kept")
     same = F.col("doc_id").eqNullSafe(F.col("keep_id")) & (F.col("len") == F.col("keep_len"))
     lost = stored(decided.select(F.col("doc_id").alias("__id"), F.col("h").alias("__hash"), F.col("len").alias("__size"), same.alias("__same")).distinct(), "lost")
     gone, again = (lost.where(x).drop("__same") for x in ("not __same", "__same"))
