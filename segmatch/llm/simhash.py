@@ -10,19 +10,23 @@ forest of the links leaves the task: no list emits all its pairs.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from dataclasses import dataclass
 from itertools import combinations
 from math import comb
 
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from segmatch.llm import bloom
 from segmatch.llm.common import components, join_groups, map_arrow, stored, texts_of
 
 SEED = 42
 BLOCK = 1024
+#: Nodes of a list, above which it is cut into blocks.
+SPLIT = 16_384
 
 
 def covers(n_bytes: int, shared: int, pick: int) -> list[tuple[int, ...]]:
@@ -107,6 +111,19 @@ def list_links(prints: np.ndarray, shared: int, differing: int) -> list[tuple[in
     return _roots(n, *map(np.concatenate, zip(*found, strict=True)))
 
 
+def dealt(rows: DataFrame, size: Column) -> DataFrame:
+    """``rows(key, node, ...)`` with lists of more than SPLIT nodes cut into blocks: each pair of blocks is a list of its own.
+
+    All pairs of a list still meet, and no task gets more than two blocks, however large the list.
+    """
+    blocks = F.greatest(F.lit(1), F.ceil(size / SPLIT)).cast("int")
+    other = F.explode(F.sequence(F.lit(0), blocks - 1))
+    own = F.pmod(F.xxhash64("node"), blocks)
+    cut = rows.withColumns({"__blocks": blocks, "__own": own}).withColumn("__other", other)
+    key = F.when(F.col("__blocks") == 1, F.col("key")).otherwise(F.xxhash64("key", F.least("__own", "__other"), F.greatest("__own", "__other")))
+    return cut.withColumn("key", key).drop("__blocks", "__own", "__other")
+
+
 def index_links(prints: DataFrame, n_bytes: int, shared: int, differing: int, sets: list[tuple[int, ...]]) -> DataFrame:
     """Links (a, b) that connect all of ``prints(node long, print binary)`` within ``differing`` bits, sharing ``shared`` bytes.
 
@@ -164,6 +181,9 @@ def index_links(prints: DataFrame, n_bytes: int, shared: int, differing: int, se
                 yield out
 
     posted = map_arrow(prints.select("node", "print"), keys, "key long, node long, print binary")
+    large = stored(posted.groupBy("key").agg(F.count("*").alias("size")).where(F.col("size") > SPLIT), "large")  # few: each has more than SPLIT rows
+    if not large.isEmpty():
+        posted = dealt(posted.join(F.broadcast(large), "key", "left"), F.coalesce("size", F.lit(1))).select("key", "node", "print")
     links = posted.repartition("key").sortWithinPartitions("key").mapInArrow(lists, "a long, b long")
     return links.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
@@ -201,6 +221,8 @@ def near_components(docs: DataFrame, size: int = 3, differing: int = 3, pick: in
 # enough equal bytes. Both hold whatever the sizes of the two sets, as minima of random orders are equal with J's probability.
 MISS = 5e-7
 BAND, SKETCH = 4, 64
+#: Bits of the parities of a set by hash. Two sets differ in at least as many elements as their parities differ in bits.
+PARITIES = 1024
 
 
 def bands(similarity: float) -> int:
@@ -252,8 +274,12 @@ def whole_lists(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Table]:
         yield pa.Table.from_batches(held)
 
 
+def parities(hashes: np.ndarray) -> bytes:
+    return np.packbits((np.bincount((hashes % np.uint64(PARITIES)).astype(np.int64), minlength=PARITIES) & 1).astype(np.uint8)).tobytes()
+
+
 def shared_keys(rows: DataFrame) -> DataFrame:
-    """(key, node) of ``rows(node, keys)``, where another node has the key too."""
+    """(key, node, size) of ``rows(node, keys)``, where ``size`` nodes, two or more, have the key."""
 
     def split(b: pa.RecordBatch) -> pa.RecordBatch:
         got = [np.frombuffer(x, np.int64) for x in b.column(1).to_pylist()]
@@ -263,63 +289,90 @@ def shared_keys(rows: DataFrame) -> DataFrame:
     def common(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for t in whole_lists(batches):
             key = t.column(0).to_numpy()
-            same = key[1:] == key[:-1]
-            yield from t.filter(pa.array(np.append(same, False) | np.append(False, same))).to_batches()
+            edge = np.flatnonzero(np.diff(key, prepend=key[0] - 1))
+            size = np.diff(np.append(edge, len(key)))
+            size = np.repeat(size, size)
+            yield from t.append_column("size", pa.array(size)).filter(pa.array(size > 1)).to_batches()
 
     posted = map_arrow(rows.select("node", "keys"), split, "key long, node long")
-    return posted.repartition("key").sortWithinPartitions("key").mapInArrow(common, "key long, node long")
+    return posted.repartition("key").sortWithinPartitions("key").mapInArrow(common, "key long, node long, size long")
+
 
+@dataclass
+class Sketches:
+    """Sets of one list: sizes, parities in 64-bit words, least hashes in bytes."""
 
-def _plausible(x: np.ndarray, n: np.ndarray, y: np.ndarray, m: np.ndarray, least: int, similarity: float) -> tuple[np.ndarray, np.ndarray]:
-    """Equal bytes of sketches ``x`` and ``y`` of sets of ``n`` and ``m``, and whether the pair may be similar enough."""
-    equal = (x == y).sum(axis=-1, dtype=np.int16)
-    return equal, (equal >= least) & (np.minimum(n, m) >= similarity * np.maximum(n, m) - 1e-9)
+    n: np.ndarray
+    words: np.ndarray
+    least: np.ndarray
+
+    @classmethod
+    def of(cls, n: np.ndarray, packed: list[bytes]) -> Sketches:
+        both = np.frombuffer(b"".join(packed), np.uint8).reshape(len(n), SKETCH + PARITIES // 8)
+        return cls(n.astype(np.float64), np.ascontiguousarray(both[:, SKETCH:]).view(np.uint64), np.ascontiguousarray(both[:, :SKETCH]))
+
+    def part(self, lo: int, hi: int) -> Sketches:
+        return Sketches(self.n[lo:hi], self.words[lo:hi], self.least[lo:hi])
+
+    def alike(self, i: np.ndarray, j: np.ndarray | int, equal: int, similarity: float) -> tuple[np.ndarray, np.ndarray]:
+        """A bound that the similarity of sets ``i`` and ``j`` doesn't pass, and whether the pair may be similar enough.
+
+        Sizes and parities never reject a similar pair; ``equal`` least hashes do so with a probability of MISS at most.
+        """
+        n, m = self.n[i], self.n[j]
+        differ = np.bitwise_count(self.words[i] ^ self.words[j]).sum(axis=-1, dtype=np.int64)
+        bound = np.minimum((n + m - differ) / np.maximum(n + m + differ, 1), np.minimum(n, m) / np.maximum(np.maximum(n, m), 1))
+        good = bound >= similarity - 1e-9
+        at = np.flatnonzero(good)
+        if len(at):
+            other = self.least[j] if np.ndim(j) == 0 else self.least[j[at]]
+            good[at] = (self.least[i[at]] == other).sum(axis=1) >= equal
+        return bound, good
 
 
 def list_pairs(lists: DataFrame, sketches: DataFrame, similarity: float, choose) -> DataFrame:
-    """Distinct candidate pairs (a, b) of ``lists(key, node)``; ``choose`` yields those of a list of three or more."""
-    least = least_equal(similarity)
+    """Distinct candidate pairs (a, b) of ``lists(key, node, size)``; ``choose`` yields those of a list of three or more."""
+    equal = least_equal(similarity)
 
     def pairs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for t in whole_lists(batches):
-            key, node, n, root = (t.column(i).to_numpy() for i in (0, 1, 2, 4))
-            sketch = np.frombuffer(b"".join(t.column(3).to_pylist()), np.uint8).reshape(-1, SKETCH)
+            key, node, root = (t.column(i).to_numpy() for i in (0, 1, 4))
+            sets = Sketches.of(t.column(2).to_numpy(), t.column(3).to_pylist())
             edge = np.flatnonzero(np.diff(key)) + 1
             lo, hi = np.concatenate([[0], edge]), np.concatenate([edge, [len(key)]])
             two = lo[hi - lo == 2]
-            _, good = _plausible(sketch[two], n[two], sketch[two + 1], n[two + 1], least, similarity)
-            two = two[good & (root[two] != root[two + 1])]
+            two = two[(root[two] != root[two + 1]) & sets.alike(two, two + 1, equal, similarity)[1]]
             if len(two):
                 yield pa.RecordBatch.from_arrays([pa.array(node[two]), pa.array(node[two + 1])], names=["a", "b"])
             for x, y in zip(lo[hi - lo > 2].tolist(), hi[hi - lo > 2].tolist(), strict=True):
                 if (root[x:y] != root[x]).any():
-                    for i, j in choose(sketch[x:y], n[x:y], root[x:y], least, similarity):
+                    for i, j in choose(sets.part(x, y), root[x:y], equal, similarity):
                         yield pa.RecordBatch.from_arrays([pa.array(node[x:y][i]), pa.array(node[x:y][j])], names=["a", "b"])
 
-    posted = lists.join(sketches, "node").select("key", "node", "n", "sketch", "root")
+    posted = dealt(lists.join(sketches, "node"), F.col("size")).select("key", "node", "n", "sketch", "root")
     links = posted.repartition("key").sortWithinPartitions("key").mapInArrow(pairs, "a long, b long")
-    return links.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+    return links.where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
 
 BLOCK_PIVOTS = 32
 
 
-def forest_links(sketch: np.ndarray, n: np.ndarray, root: np.ndarray, least: int, similarity: float) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """Links of a spanning forest of most equal bytes. A long list goes in blocks, each with the list's first rows."""
-    for lo in range(0, len(n), BLOCK):
-        own = np.arange(lo, min(lo + BLOCK, len(n)))
+def forest_links(sets: Sketches, root: np.ndarray, equal: int, similarity: float) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Links of a spanning forest of the greatest bounds. A long list goes in blocks, each with the list's first rows."""
+    for lo in range(0, len(root), BLOCK):
+        own = np.arange(lo, min(lo + BLOCK, len(root)))
         own = own if not lo else np.concatenate([np.arange(BLOCK_PIVOTS), own])
-        best, link = np.full(len(own), -1, np.int64), np.zeros(len(own), np.int64)
+        best, link = np.full(len(own), -1.0), np.zeros(len(own), np.int64)
         done = np.zeros(len(own), bool)
         found, at = [], 0
         while True:
             done[at] = True
-            equal, good = _plausible(sketch[own], n[own], sketch[own[at]], n[own[at]], least, similarity)
-            nearer = good & ~done & (equal > best)
-            best[nearer], link[nearer] = equal[nearer], at
+            bound, good = sets.alike(own, int(own[at]), equal, similarity)
+            nearer = good & ~done & (bound > best)
+            best[nearer], link[nearer] = bound[nearer], at
             if done.all():
                 break
-            at = int(np.where(done, -2, best).argmax())
+            at = int(np.where(done, -2.0, best).argmax())
             if best[at] >= 0:
                 found.append((own[link[at]], own[at]))
         if found:
@@ -327,11 +380,12 @@ def forest_links(sketch: np.ndarray, n: np.ndarray, root: np.ndarray, least: int
             yield got[:, 0], got[:, 1]
 
 
-def open_links(sketch: np.ndarray, n: np.ndarray, root: np.ndarray, least: int, similarity: float) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+def open_links(sets: Sketches, root: np.ndarray, equal: int, similarity: float) -> Iterator[tuple[np.ndarray, np.ndarray]]:
     """All candidate pairs whose rows have different roots, block by block: memory is bounded by a block's pairs."""
     order = np.argsort(root, kind="stable")
-    for lo in range(0, len(n), BLOCK):
-        for to in range(lo, len(n), BLOCK):
+    n = sets.n
+    for lo in range(0, len(root), BLOCK):
+        for to in range(lo, len(root), BLOCK):
             x, y = order[lo : lo + BLOCK], order[to : to + BLOCK]
             if root[x[0]] == root[y[-1]]:
                 continue
@@ -341,20 +395,26 @@ def open_links(sketch: np.ndarray, n: np.ndarray, root: np.ndarray, least: int,
                 i, j = i[i < j], j[i < j]
             for k in range(0, len(i), 1 << 16):
                 a, b = i[k : k + (1 << 16)], j[k : k + (1 << 16)]
-                _, good = _plausible(sketch[a], n[a], sketch[b], n[b], least, similarity)
+                _, good = sets.alike(a, b, equal, similarity)
                 if good.any():
                     yield a[good], b[good]
 
 
 def verified(given: DataFrame, pairs: DataFrame, size: int, similarity: float) -> DataFrame:
-    """The ``pairs(a, b)`` whose sets of shingles are similar enough; texts are those of ``given(node, text)``."""
+    """The ``pairs(a, b)`` whose sets of shingles are similar enough; texts are those of ``given(node, text)``.
+
+    Texts stay where they are: a filter of the nodes asked for lets pass about as many, and only their sets are shuffled.
+    The filter is asked where the sets are made, so that a task has one Python worker.
+    """
     asked = pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct()
+    wanted = bloom.build(asked, asked.count())
 
     def sets_of(b: pa.RecordBatch) -> pa.RecordBatch:
+        b = b.filter(pa.array(wanted.value.has(b.column(0).to_numpy())))
         got = [np.unique(shingle_hashes(t, size)).view(np.int64) for t in texts_of(b.column(1))]
         return pa.RecordBatch.from_arrays([b.column(0), pa.array(got, pa.list_(pa.int64()))], names=["node", "shingles"])
 
-    held = stored(map_arrow(given.join(asked, "node", "left_semi"), sets_of, "node long, shingles array<long>").dropDuplicates(["node"]), "sets")
+    held = stored(map_arrow(given, sets_of, "node long, shingles array<long>").dropDuplicates(["node"]), "sets")
     left = pairs.join(held.withColumnsRenamed({"node": "a", "shingles": "sa"}), "a").join(held.withColumnsRenamed({"node": "b", "shingles": "sb"}), "b")
     common = F.size(F.array_intersect("sa", "sb"))
     alike = common >= F.lit(similarity) * (F.size("sa") + F.size("sb") - common)
@@ -365,8 +425,10 @@ def near_groups(docs: DataFrame, size: int = 5, similarity: float = 0.8) -> Data
     """(node, root): rows in groups of two or more, where links are Jaccard similarities of word shingles of ``similarity`` or more.
 
     ``node`` is xxhash64(doc_id, text). Rows of equal sets are linked at once and go on as one. Keys of minima of the sets
-    in random orders find candidates, a sketch of minima and the sets' sizes thin them, and the sets themselves decide.
-    In a first round only a spanning forest of each list is compared; then all pairs of a list that its links left apart.
+    in random orders find candidates; the sets' sizes, parities and a sketch of minima thin them, and the sets themselves
+    decide. In a first round only a spanning forest of each list is compared; then all pairs of a list that its links left
+    apart, but for lists of two, which the first round has settled. A null text counts as empty; texts without words are
+    alike; an empty table gives no rows.
     """
     given = docs.select(F.xxhash64("doc_id", "text").alias("node"), F.coalesce("text", F.lit("")).alias("text"))
     n_bands = bands(similarity)
@@ -381,32 +443,44 @@ def near_groups(docs: DataFrame, size: int = 5, similarity: float = 0.8) -> Data
             # A set this small is only similar enough to its equals.
             small = len(h) + 1e-9 < similarity * (len(h) + 1)
             keys.append(b"" if small else b"".join(xxhash.xxh64_digest(x.tobytes(), k) for k, x in enumerate(low.reshape(n_bands, BAND))))
-            sketch.append(low[:SKETCH].astype(np.uint8).tobytes())
+            sketch.append(low[:SKETCH].astype(np.uint8).tobytes() + parities(h))
         return pa.RecordBatch.from_arrays([b.column(0), pa.array(digest, pa.binary()), pa.array(n, pa.int32()), pa.array(keys, pa.binary()), pa.array(sketch, pa.binary())], names=["node", "digest", "n", "keys", "sketch"])
 
-    rows = stored(map_arrow(given, sketched, "node long, digest binary, n int, keys binary, sketch binary").dropDuplicates(["node"]), "sketches")
-    sets = stored(rows.groupBy("digest").agg(F.min("node").alias("first"), F.count("*").alias("copies")), "distinct")
-    equal = join_groups(rows.select("node", "digest"), sets.where("copies > 1"), "digest", "copies", rows.count())
+    rows = stored(map_arrow(given, sketched, "node long, digest binary, n int, keys binary, sketch binary"), "sketches")
+    sets = stored(rows.groupBy("digest").agg(F.min("node").alias("first"), F.countDistinct("node").alias("copies")), "distinct")
+    total = rows.count()
+    equal = join_groups(rows.select("node", "digest").distinct(), sets.where("copies > 1"), "digest", "copies", total)
     equal = equal.where("node <> first").select(F.col("first").alias("a"), F.col("node").alias("b"))
-    single = rows.join(sets.select(F.col("first").alias("node")), "node", "left_semi")
+    copied = stored(equal, "equal")
+    # One row for each different set: all rows but the copies, which a filter finds.
+    single = bloom.keep_outside(rows, F.col("node"), copied.select("b").distinct(), copied.count())
     lists = stored(shared_keys(single.where("length(keys) > 0")), "lists")
-    sketches = single.select("node", "n", "sketch")
+    listed = lists.select("node").distinct()
+    sketches = stored(single.select("node", "n", "sketch").join(listed, "node", "left_semi").dropDuplicates(["node"]), "listed")
     pairs = stored(list_pairs(lists, sketches.withColumn("root", F.col("node")), similarity, forest_links), "pairs")
     first = verified(given, pairs, size, similarity)
     known = sketches.join(components(first), "node", "left").withColumn("root", F.coalesce("root", "node"))
-    others = stored(list_pairs(lists, known, similarity, open_links).join(pairs, ["a", "b"], "left_anti"), "pairs")
-    return components(stored(equal.union(first).union(verified(given, others, size, similarity)), "near"))
+    others = stored(list_pairs(lists.where("size > 2"), known, similarity, open_links).join(pairs, ["a", "b"], "left_anti"), "pairs")
+    return components(stored(copied.union(first).union(verified(given, others, size, similarity)), "near"))
 
 
 def drop_near_copies(docs: DataFrame, size: int = 5, similarity: float = 0.8) -> DataFrame:
     """The rows of ``docs`` but near copies: of each group the row with the least doc_id stays; all their columns.
 
-    Rows equal in doc_id and text are one row. A null text counts as empty; texts without words have no near copies
-    but are alike among themselves.
+    Of rows equal in doc_id and text, one stays. A null doc_id comes before others. A null text counts as empty; texts
+    without words have no near copies but are alike among themselves. Rows that stay aren't shuffled.
     """
+    node = F.xxhash64(docs["doc_id"], docs["text"])
     groups = near_groups(docs, size, similarity)
-    ids = docs.select(F.xxhash64("doc_id", "text").alias("node"), "doc_id")
-    known = groups.join(ids, "node").groupBy("node", "root").agg(F.min("doc_id").alias("doc_id"))
+    ids = docs.select(node.alias("node"), "doc_id")
+    n = docs.count()
+    if ids.select("node").distinct().count() < n:  # rows equal in id and text
+        again = bloom.build(ids.select("node"), n, repeated=True)
+        marked = docs.withColumns({"__node": node, "__again": bloom.may_have(again, node)})
+        one = marked.where("__again").dropDuplicates(["__node"])
+        docs = marked.where("not __again").unionByName(one).drop("__node", "__again")
+        node = F.xxhash64(docs["doc_id"], docs["text"])
+    known = groups.join(ids.distinct(), "node")
     best = known.groupBy("root").agg(F.min(F.struct("doc_id", "node")).alias("best"))
-    lost = known.join(best, "root").where("node <> best.node").select(F.col("node").alias("__node"))
-    return docs.join(lost, F.xxhash64(docs["doc_id"], docs["text"]) == lost["__node"], "left_anti")
+    lost = stored(known.join(best, "root").where("node <> best.node").select("node").distinct(), "lost")
+    return bloom.keep_outside(docs, node, lost, lost.count())
