@@ -18,9 +18,10 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from segmatch.llm.common import PieceCache, map_arrow, stored, texts_of
-from segmatch.llm.vocab import encoder_of
+from segmatch.llm.vocab import encoder_of, special_ids
 
-SALTS = 256
+#: Rows of one length that are ranked in one task, on average.
+RANKED = 50_000
 
 
 class OpenBins:
@@ -98,34 +99,42 @@ def plan(counts: dict[int, int], capacity: int) -> list[tuple[int, int, int, int
 class _Ids:
     """Token ids of whole texts by a tokenizers file; one for each Python worker."""
 
-    def __init__(self, path: str):
+    def __init__(self, path: str, special: bool):
         self.encode = encoder_of(path)
-        self.cache = PieceCache(self._pieces, glue=True, most=700_000)
+        self.cache = PieceCache(self._pieces, glue=True, special=special_ids(path) if special else None)
 
     def _pieces(self, texts: list[str]) -> list[bytes]:
         return [pack_ids(f"<{len(ids)}I", *ids) for ids in map(self.encode, texts)]
 
 
-_IDS: dict[str, _Ids] = {}
+_IDS: dict[tuple[str, bool], _Ids] = {}
 
 
-def _packed(path: str, texts: list[str]) -> list[bytes]:
-    if path not in _IDS:
-        _IDS[path] = _Ids(path)
-    return _IDS[path].cache.packed(texts)
+def _packed(path: str, special: bool, known: int, texts: list[str]) -> list[bytes]:
+    if (path, special) not in _IDS:
+        _IDS[path, special] = _Ids(path, special)
+    _IDS[path, special].cache.most = known
+    return _IDS[path, special].cache.packed(texts)
 
 
-def pieces(docs: DataFrame, path: str, capacity: int = 2048, end_id: int = 0, with_ids: bool = False) -> DataFrame:
+def _forget() -> None:
+    for ids in _IDS.values():
+        ids.cache.known.clear()
+
+
+def pieces(docs: DataFrame, path: str, capacity: int = 2048, end_id: int = 0, with_ids: bool = False, special: bool = False, known: int = 700_000) -> DataFrame:
     """doc_id, piece, start, length, ids_crc32 and, on request, ids of each document's pieces.
 
     A document is its ids and one ``end_id``; a null text has the end id alone. Longer ones are cut into pieces of
-    ``capacity``, of which the first takes what is over.
+    ``capacity``, of which the first takes what is over. The strings of special tokens in a text are ordinary text, unless
+    ``special``; then they get their ids, as by the tokenizers library without ``encode_special_tokens``. A task remembers the
+    ids of at most ``known`` words, about 200 bytes each.
     """
 
     def run(b: pa.RecordBatch) -> pa.RecordBatch:
         docs_, which, starts, lengths, crcs, ids = [], [], [], [], [], []
         tail = np.array([end_id], dtype="<u4").tobytes()
-        for i, packed in enumerate(_packed(path, texts_of(b.column(1)))):
+        for i, packed in enumerate(_packed(path, special, known, texts_of(b.column(1)))):
             packed += tail
             n = len(packed) // 4
             at, k = 0, 0
@@ -148,17 +157,22 @@ def pieces(docs: DataFrame, path: str, capacity: int = 2048, end_id: int = 0, wi
         return pa.RecordBatch.from_arrays(cols, names=names)
 
     schema = "doc_id long, piece int, start long, length long, ids_crc32 long" + ", ids array<int>" * with_ids
-    return map_arrow(docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["text"].alias("text")), run, schema)
+    # A worker lives on after its task; its known pieces would be held through later stages.
+    return map_arrow(docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["text"].alias("text")), run, schema, _forget)
 
 
-def pack(docs: DataFrame, path: str, capacity: int = 2048, end_id: int = 0, with_ids: bool = False) -> DataFrame:
+def pack(docs: DataFrame, path: str, capacity: int = 2048, end_id: int = 0, with_ids: bool = False, special: bool = False, known: int = 700_000) -> DataFrame:
     """The pieces of ``docs`` with sequence_id and offset: sequences hold at most ``capacity`` ids, gapless from 0.
 
     Repeated rows are packed each; a null id is a document like others; an empty table gives no rows. Other columns of
     ``docs`` aren't read. Tokenising is done once, as a stored table.
     """
-    cut = stored(pieces(docs, path, capacity, end_id, with_ids), "pieces")
-    cut = cut.withColumn("salt", F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.lit(SALTS)).cast("int"))
+    cut = stored(pieces(docs, path, capacity, end_id, with_ids, special, known), "pieces")
+    # A full piece is a sequence by itself; its number is negative, by its place in the table.
+    full = cut.where(F.col("length") == capacity).withColumns({"sequence_id": -1 - F.monotonically_increasing_id(), "offset": F.lit(0).cast("long")})
+    cut = cut.where(F.col("length") < capacity)
+    salts = max(8, cut.count() // RANKED)
+    cut = cut.withColumn("salt", F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.lit(salts)).cast("int"))
     counts = stored(cut.groupBy("length", "salt").agg(F.count("*").alias("n")), "lengths")
     total = {r["length"]: r["n"] for r in counts.groupBy("length").agg(F.sum("n").alias("n")).collect()}
     rows = sorted(plan(total, capacity))
@@ -179,7 +193,7 @@ def pack(docs: DataFrame, path: str, capacity: int = 2048, end_id: int = 0, with
         return pa.RecordBatch.from_arrays([*(b.column(n) for n in names), pa.array(seq), pa.array(t[at, 4])], names=[*names, "sequence_id", "offset"])
 
     schema = "doc_id long, piece int, start long, length long, ids_crc32 long" + ", ids array<int>" * with_ids + ", sequence_id long, offset long"
-    return map_arrow(ranked.select(*names, "rank"), place, schema)
+    return map_arrow(ranked.select(*names, "rank"), place, schema).unionByName(full)
 
 
 def sequences(packed: DataFrame) -> DataFrame:
