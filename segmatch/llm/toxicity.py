@@ -1,9 +1,10 @@
 """Toxicity as an ordinal grade: cumulative-link regression over sparse text features.
 
-P(grade > k) = sigmoid(w.x - cut_k), with one weight vector for all thresholds and ordered cuts; the expected severity is
-the sum over k. Features are words and word beginnings, damped by a logarithm of their number; a document's score needs
-only the words that have weights. Labels are 0 or 1; grade 2 is given in training to toxic documents whose marked words
-(those whose share among toxic labels exceeds that among others by far) stand at least ``severe`` times.
+P(grade <= k) = sigmoid(cut_k - w.x), with one weight vector for all thresholds and ordered cuts, fitted by maximum likelihood
+of the grades; the expected severity is the sum of P(grade > k) over k. Features are words and word beginnings, damped by a
+logarithm of their number; a document's score needs only the words that have weights. Labels are grades from 0 up. Where they
+say no more than 0 and 1, toxic documents whose marked words (whose share among toxic labels exceeds that among others by
+far) stand at least ``severe`` times get the grade 2 in training, so that the severity tells them apart.
 """
 
 from __future__ import annotations
@@ -69,36 +70,59 @@ def choose(seen: list[tuple[int, int, int]], nt: int, nc: int, n_features: int)
     return chosen, {f for f, a, c in seen if f in kept and f < BUCKETS and a * nc > 8 * (c + 0.5) * nt}
 
 
-def fit_counts(chosen: list[int], marked: set[int], row: np.ndarray, feature: np.ndarray, times: np.ndarray, toxic: np.ndarray, severe: int = 3, steps: int = 400) -> Severity:
+def likelihood(weights: np.ndarray, cuts: np.ndarray, row: np.ndarray, col: np.ndarray, val: np.ndarray, grade: np.ndarray, l2: float) -> tuple[float, np.ndarray]:
+    """Mean negative log likelihood of the grades with a penalty on the weights, and its gradient by (weights, cuts).
+
+    ``val[i]`` is the value of feature ``col[i]`` in document ``row[i]``.
+    """
+    n = len(grade)
+    margin = np.bincount(row, weights[col] * val, minlength=n)
+    below = 1 / (1 + np.exp(np.clip(margin[:, None] - cuts[None, :], -500, 500)))
+    below = np.concatenate([np.zeros((n, 1)), below, np.ones((n, 1))], axis=1)
+    at = np.arange(n)
+    low, high = below[at, grade], below[at, grade + 1]
+    p = np.maximum(high - low, 1e-12)
+    by_margin = (1 - high - low) / n
+    by_cut = np.zeros(len(cuts) + 2)
+    np.add.at(by_cut, grade + 1, -high * (1 - high) / p)
+    np.add.at(by_cut, grade, low * (1 - low) / p)
+    gradient = np.concatenate([np.bincount(col, by_margin[row] * val, minlength=len(weights)) + l2 * weights, by_cut[1:-1] / n])
+    return float(-np.log(p).mean() + l2 / 2 * (weights**2).sum()), gradient
+
+
+def fit_ordinal(row: np.ndarray, col: np.ndarray, val: np.ndarray, grade: np.ndarray, n_features: int, steps: int = 400, l2: float = 2e-5) -> tuple[np.ndarray, np.ndarray]:
+    """Weights and rising cuts for grades 0..max, by Adam from zero weights; cuts keep a small distance."""
+    w, cuts = np.zeros(n_features), 2.0 * np.arange(1, grade.max() + 1)
+    m1, m2 = np.zeros(len(w) + len(cuts)), np.zeros(len(w) + len(cuts))
+    for step in range(1, steps + 1):
+        _, g = likelihood(w, cuts, row, col, val, grade, l2)
+        m1, m2 = 0.9 * m1 + 0.1 * g, 0.99 * m2 + 0.01 * g * g
+        move = 0.1 * (m1 / (1 - 0.9**step)) / (np.sqrt(m2 / (1 - 0.99**step)) + 1e-9)
+        w, cuts = w - move[: len(w)], cuts - move[len(w) :]
+        cuts = np.maximum.accumulate(cuts - 0.05 * np.arange(len(cuts))) + 0.05 * np.arange(len(cuts))
+    return w, cuts
+
+
+def fit_counts(chosen: list[int], marked: set[int], row: np.ndarray, feature: np.ndarray, times: np.ndarray, grade: np.ndarray, severe: int = 3) -> Severity:
     """Fit on sparse counts: ``feature[i]`` stands ``times[i]`` times in document ``row[i]``; only chosen features are used."""
     codes = np.array(sorted(chosen), np.int64)
     at = np.minimum(np.searchsorted(codes, feature), len(codes) - 1)
     good = codes[at] == feature
     row, col, times = row[good], at[good], times[good]
-    val = np.log1p(times)
-    hits = np.bincount(row, times * np.isin(codes[col], list(marked)), minlength=len(toxic))
-    grade = np.where(toxic, np.where(hits >= severe, 2, 1), 0)
-    above = np.stack([grade > 0, grade > 1], axis=1).astype(float)
-    w, cuts, n = np.zeros(len(codes)), np.array([2.0, 4.0]), len(toxic)
-    m1, m2 = np.zeros(len(w) + 2), np.zeros(len(w) + 2)
-    for step in range(1, steps + 1):
-        margin = np.bincount(row, w[col] * val, minlength=n)
-        p = 1 / (1 + np.exp(-(margin[:, None] - cuts[None, :])))
-        slope = (p - above) / n
-        g = np.concatenate([np.bincount(col, slope.sum(axis=1)[row] * val, minlength=len(w)) + 2e-5 * w, -slope.sum(axis=0)])
-        m1, m2 = 0.9 * m1 + 0.1 * g, 0.99 * m2 + 0.01 * g * g
-        move = 0.1 * (m1 / (1 - 0.9**step)) / (np.sqrt(m2 / (1 - 0.99**step)) + 1e-9)
-        w, cuts = w - move[:-2], np.sort(cuts - move[-2:])
+    if grade.max() == 1:
+        hits = np.bincount(row, times * np.isin(codes[col], list(marked)), minlength=len(grade))
+        grade = grade + ((grade > 0) & (hits >= severe))
+    w, cuts = fit_ordinal(row, col, np.log1p(times), grade, len(codes))
     return Severity({int(f): i for i, f in enumerate(codes)}, w, cuts)
 
 
 def fit_labels(docs: DataFrame, labels: DataFrame, most: int = 16_000, n_features: int = 1500) -> Severity:
-    """Fit on at most ``most`` labelled documents, chosen by a hash of doc_id; null labels don't count.
+    """Fit on at most ``most`` labelled documents, chosen by a hash of doc_id; null and negative labels don't count.
 
     Features are counted and chosen on the executors; the driver gets the counts of features of three toxic documents or
     more, then the chosen features of each document. Without toxic or without other labels, nothing is toxic.
     """
-    given = labels.where(labels["toxic"].isNotNull() & labels["doc_id"].isNotNull()).select("doc_id", F.col("toxic").cast("int").alias("toxic"))
+    given = labels.where((labels["toxic"] >= 0) & labels["doc_id"].isNotNull()).select("doc_id", F.col("toxic").cast("int").alias("toxic"))
     sample = F.broadcast(bounded_sample(given, F.col("doc_id"), most, given.count()))  # at most ``most`` rows
 
     def run(b: pa.RecordBatch) -> pa.RecordBatch:
@@ -107,10 +131,11 @@ def fit_labels(docs: DataFrame, labels: DataFrame, most: int = 16_000, n_feature
 
     known = stored(map_arrow(docs.select("doc_id", "text").join(sample, "doc_id").select("text", "toxic"), run, "f array<int>, n array<int>, toxic int"), "features")
     size = {r["toxic"]: r["count"] for r in known.groupBy("toxic").count().collect()}
-    nt, nc = size.get(1, 0), size.get(0, 0)
+    nc = size.get(0, 0)
+    nt = sum(size.values()) - nc
     if not nt or not nc:
         return NOTHING_TOXIC
-    per = known.select("toxic", F.explode("f").alias("f")).groupBy("f").agg(F.sum("toxic").alias("a"), F.count("*").alias("n")).where("a >= 3")
+    per = known.select("toxic", F.explode("f").alias("f")).groupBy("f").agg(F.sum(F.least("toxic", F.lit(1))).alias("a"), F.count("*").alias("n")).where("a >= 3")
     chosen, marked = choose([(r["f"], r["a"], r["n"] - r["a"]) for r in per.collect()], nt, nc, n_features)
     if not chosen:
         return NOTHING_TOXIC
@@ -123,7 +148,7 @@ def fit_labels(docs: DataFrame, labels: DataFrame, most: int = 16_000, n_feature
     rows = map_arrow(known, slim, "f array<int>, n array<int>, toxic int").toPandas()
     width = rows["f"].map(len).to_numpy()
     flat = lambda c: np.fromiter((x for r in rows[c] for x in r), np.int64, int(width.sum()))
-    return fit_counts(chosen, marked, np.repeat(np.arange(len(rows)), width), flat("f"), flat("n"), rows["toxic"].to_numpy() > 0)
+    return fit_counts(chosen, marked, np.repeat(np.arange(len(rows)), width), flat("f"), flat("n"), rows["toxic"].to_numpy().astype(np.int64))
 
 
 class Scorer:
@@ -150,7 +175,7 @@ class Scorer:
 
 
 def severity(docs: DataFrame, model: Severity, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(id, severity, p_toxic, grade, toxic) of each row: severity is in 0..2, toxic means P(grade > 0) of a half or more.
+    """(id, severity, p_toxic, grade, toxic) of each row: severity is in 0..the greatest grade, toxic means P(grade > 0) of a half or more.
 
     A null or empty text has no features, so the severity of the cuts alone. Whole texts are read; repeated rows stay.
     """
@@ -168,7 +193,10 @@ def severity(docs: DataFrame, model: Severity, id_col: str = "doc_id", text_col:
 
 
 def drop_toxic(docs: DataFrame, model: Severity, text_col: str = "text") -> DataFrame:
-    """The rows of ``docs`` that aren't toxic, with all their columns, in one pass."""
+    """The rows of ``docs`` that aren't toxic (P(grade > 0) under a half), with all their columns, in one pass.
+
+    A null or empty text is as toxic as the cuts alone say, which is not where most labels are 0; repeated rows each stay.
+    """
     held = docs.sparkSession.sparkContext.broadcast(model)
 
     def scorer():
