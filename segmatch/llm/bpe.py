@@ -137,9 +137,12 @@ class TextEncoder:
     def __init__(self, path: str, pattern: str):
         import regex
 
+        from segmatch import _tokenizer_assets
+
         self.bpe = BacktrackingBpe(load_ranks(path))
         self.find = regex.compile(pattern).findall
-        self.cache = PieceCache(self._pieces, glue=True)
+        # Cutting texts at spaces agrees with this pattern; under another one, whole texts are matched.
+        self.cache = PieceCache(self._pieces, glue=True) if pattern == _tokenizer_assets.PATTERN else None
 
     def _pieces(self, texts: list[str]) -> list[bytes]:
         one, find = self.bpe.encode_piece, self.find
@@ -152,7 +155,10 @@ class TextEncoder:
         return out
 
     def packed(self, texts: list[str]) -> list[bytes]:
-        return self.cache.packed(texts)
+        if self.cache is not None:
+            return self.cache.packed(texts)
+        ids = ([i for m in self.find(t) for i in self.bpe.encode_piece(m.encode())] for t in texts)
+        return [pack(f"<{len(x)}I", *x) for x in ids]
 
 
 _ENCODERS: dict[tuple[str, str], TextEncoder] = {}

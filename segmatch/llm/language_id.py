@@ -21,6 +21,7 @@ from segmatch.llm.common import keep_rows, map_arrow
 
 NOT_LETTERS = re.compile(r"[\W\d_]+")
 LENGTH = 300
+MOST_LANGUAGES = 1000
 UNKNOWN = "und"
 SPACE = np.int64(32)
 
@@ -84,13 +85,15 @@ def held_out(doc_id) -> F.Column:
 def fit(docs: DataFrame, per_language: int = 400, length: int = LENGTH) -> Profiles:
     """Profiles from at most ``per_language`` documents of each language, chosen by a hash of doc_id.
 
-    Only rows that aren't held out and have a language count; languages are at most the 200 most frequent.
+    Only rows that aren't held out and have a language count. All languages are learnt; up to MOST_LANGUAGES of them, the
+    sample of ids goes by broadcast, beyond it by a join. The profiles, ``length`` n-grams of each language, go to all workers.
     """
     rows = docs.where(~held_out(docs["doc_id"]) & docs["lang"].isNotNull() & docs["doc_id"].isNotNull()).select("doc_id", "lang")
-    common = rows.groupBy("lang").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "lang").limit(200)
+    common = rows.groupBy("lang").agg(F.count("*").alias("n"))
+    held = F.broadcast if common.count() <= MOST_LANGUAGES else lambda d: d
     # A hash first thins each language to little more than its share, so that the exact cut has few rows to order.
     place = F.pmod(F.xxhash64("doc_id", F.lit(17)), F.lit(1 << 31))
-    thin = rows.join(F.broadcast(common), "lang").where(place.cast("double") * F.col("n") <= F.lit(1.5 * per_language * (1 << 31)))
+    thin = rows.join(held(common), "lang").where(place.cast("double") * F.col("n") <= F.lit(1.5 * per_language * (1 << 31)))
     turn = F.row_number().over(W.partitionBy("lang").orderBy(place, "doc_id"))
     some = thin.withColumn("turn", turn).where(F.col("turn") <= per_language).select("doc_id", "lang").distinct()
 
@@ -107,8 +110,7 @@ def fit(docs: DataFrame, per_language: int = 400, length: int = LENGTH) -> Profi
             out.append((lang, codes, np.bincount(back, np.concatenate([n for _, n in grams])).astype(np.int64)))
         return pa.RecordBatch.from_arrays([pa.array([x for x, c, _ in out for _ in c]), pa.array(np.concatenate([c for _, c, _ in out])), pa.array(np.concatenate([n for _, _, n in out]))], names=["lang", "code", "n"])
 
-    # The sample has at most ``per_language`` ids for each of 200 languages, so it can be broadcast.
-    texts = docs.select("doc_id", "lang", "text").join(F.broadcast(some), ["doc_id", "lang"]).select("lang", "text")
+    texts = docs.select("doc_id", "lang", "text").join(held(some), ["doc_id", "lang"]).select("lang", "text")
     totals = map_arrow(texts, count, "lang string, code long, n long").groupBy("lang", "code").agg(F.sum("n").alias("n"))
     place = F.row_number().over(W.partitionBy("lang").orderBy(F.desc("n"), "code"))
     lists: dict[str, list[tuple[int, int]]] = {}

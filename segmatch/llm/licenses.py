@@ -9,6 +9,7 @@ inside "lesser general public license version 3" says nothing of its own. Base p
 from __future__ import annotations
 
 import re
+from bisect import bisect_left, bisect_right
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -233,9 +234,17 @@ class Scanner:
         found = [(m.start(), m.end(), r) for word, rules in self.by_word.items() if word in padded for r in rules for m in r.regex.finditer(padded)]
         found.sort(key=lambda d: (d[2].priority, d[0] - d[1], d[0], d[2].label))
         kept: list[tuple[int, int, Rule]] = []
+        # Kept spans that no other kept span contains have rising starts and rising ends.
+        starts: list[int] = []
+        ends: list[int] = []
         for d in found:
-            if not any(a <= d[0] and d[1] <= b for a, b, _ in kept):
-                kept.append(d)
+            at = bisect_right(starts, d[0])
+            if at and ends[at - 1] >= d[1]:
+                continue
+            kept.append(d)
+            at = bisect_left(starts, d[0])
+            to = bisect_right(ends, d[1], at)
+            starts[at:to], ends[at:to] = [d[0]], [d[1]]
         return sorted(kept, key=lambda d: d[:2])
 
     def scan(self, text: str) -> tuple:

@@ -24,7 +24,9 @@ WORD = re.compile(r"[^\x20\x09-\x0D]+")
 SYMBOLS = "#*$%&|<>"
 CONTENT, BOILERPLATE = 0, 1
 N_FEATURES = 20
+#: Lines of one training sequence, and of the whole sample but for its last document: 80 bytes a line reach the driver.
 MOST_LINES = 4096
+SAMPLE_LINES = 600_000
 
 
 def repeat_words(words: list[str]) -> int:
@@ -174,8 +176,8 @@ def fit_crf(docs: list[tuple[np.ndarray, np.ndarray]], steps: int = 150, l2: flo
     return model
 
 
-def fit(docs: DataFrame, labels: DataFrame, most: int = 4000, repeated: int = 20) -> Crf:
-    """Fit on at most ``most`` labelled documents of either quality, chosen by a hash of doc_id.
+def fit(docs: DataFrame, labels: DataFrame, most: int = 4000, repeated: int = 20, most_lines: int = SAMPLE_LINES) -> Crf:
+    """Fit on at most ``most`` labelled documents of either quality, chosen by a hash of doc_id, and of about ``most_lines`` lines.
 
     Lines have no labels of their own. In a document of low quality all lines count as boilerplate, in others all as
     content, but for lines that stand in at least ``repeated`` documents of the sample. A document of more than MOST_LINES
@@ -186,6 +188,10 @@ def fit(docs: DataFrame, labels: DataFrame, most: int = 4000, repeated: int = 20
     parts = [bounded_sample(given.where(F.col("quality") == q), F.col("doc_id"), most, counts.get(q, 0)) for q in (0, 1)]
     sample = F.broadcast(parts[0].union(parts[1]))  # at most 2 * most rows
     rows = stored(docs.select("doc_id", "text").join(sample, "doc_id").select("doc_id", F.split(F.coalesce("text", F.lit("")), "\n").alias("lines"), "quality"), "lines")
+    lines = rows.agg(F.sum(F.size("lines"))).first()[0] or 0
+    if lines > most_lines:
+        cut = int((1 << 31) * most_lines / lines)
+        rows = rows.where(F.pmod(F.xxhash64("doc_id", F.lit(19)), F.lit(1 << 31)) < cut)
     often = rows.select("doc_id", F.explode(F.array_distinct("lines")).alias("line")).where("trim(line) <> ''").groupBy("line").count().where(F.col("count") >= repeated)
     common = {r["line"] for r in often.collect()}  # at most the sample's lines / repeated
 

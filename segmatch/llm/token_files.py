@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from segmatch.llm.common import PieceCache, drop_stored, map_arrow, ordered_start, shared_dir, stored, texts_of
-from segmatch.llm.vocab import encoder_of
+from segmatch.llm.vocab import encoder_of, special_ids
 
 LONGEST = 18
 EVERY = 256
@@ -121,25 +121,28 @@ class Decoder:
 class _Words:
     """Ids of whole texts by a tokenizers file that drops white space; one for each Python worker."""
 
-    def __init__(self, path: str):
+    def __init__(self, path: str, special: bool):
         self.encode = encoder_of(path)
-        self.cache = PieceCache(self._pieces, glue=False)
+        self.cache = PieceCache(self._pieces, glue=False, special=special_ids(path) if special else None)
 
     def _pieces(self, texts: list[str]) -> list[bytes]:
         return [pack(f"<{len(ids)}I", *ids) for ids in map(self.encode, texts)]
 
 
-_WORDS: dict[str, _Words] = {}
+_WORDS: dict[tuple[str, bool], _Words] = {}
 
 
-def token_rows(docs: DataFrame, path: str, end_id: int) -> DataFrame:
-    """(doc_id, row, n_tokens, ids as packed 16-bit or 32-bit integers); a null text has the end id alone."""
+def token_rows(docs: DataFrame, path: str, end_id: int, special: bool = False) -> DataFrame:
+    """(doc_id, row, n_tokens, ids as packed 16-bit or 32-bit integers); a null text has the end id alone.
+
+    The strings of special tokens in a text are ordinary text, unless ``special``.
+    """
 
     def run(b: pa.RecordBatch) -> pa.RecordBatch:
-        if path not in _WORDS:
-            _WORDS[path] = _Words(path)
+        if (path, special) not in _WORDS:
+            _WORDS[path, special] = _Words(path, special)
         tail = np.array([end_id], dtype="<u4").tobytes()
-        rows = [np.frombuffer(x + tail, "<u4") for x in _WORDS[path].cache.packed(texts_of(b.column(2)))]
+        rows = [np.frombuffer(x + tail, "<u4") for x in _WORDS[path, special].cache.packed(texts_of(b.column(2)))]
         ids = [x.astype("<u2").tobytes() if x.max() < 1 << 16 else x.tobytes() for x in rows]
         return pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array([len(x) for x in rows], pa.int64()), pa.array(ids, pa.binary())], names=["doc_id", "row", "n_tokens", "ids"])
 
@@ -166,7 +169,7 @@ def id_counts(rows: DataFrame) -> DataFrame:
     return rows.select("ids", "n_tokens").mapInArrow(run, "id int, n long").groupBy("id").agg(F.sum("n").alias("n"))
 
 
-def write_files(docs: DataFrame, path: str, out_dir: str, end_id: int = 2) -> None:
+def write_files(docs: DataFrame, path: str, out_dir: str, end_id: int = 2, special: bool = False) -> None:
     """Write the ids of all documents, in ascending doc_id order, with the code's table and an index of places.
 
     ``out_dir/table``: (id, bits). ``out_dir/blocks``: (doc_id, row, n_tokens, payload, checkpoints), range-partitioned by
@@ -175,7 +178,7 @@ def write_files(docs: DataFrame, path: str, out_dir: str, end_id: int = 2) -> No
     The counts, so the table, cover all documents; an empty table writes no block.
     """
     spark = docs.sparkSession
-    rows = stored(token_rows(docs, path, end_id), "tokens")
+    rows = stored(token_rows(docs, path, end_id, special), "tokens")
     counts = id_counts(rows).collect()  # one row for each id of the vocabulary at most
     n = np.zeros(max([r["id"] for r in counts], default=0) + 1, np.int64)
     for r in counts:

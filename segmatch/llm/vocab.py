@@ -79,6 +79,15 @@ def word_encoder(spec: dict) -> Callable[[str], list[int]] | None:
     return encode
 
 
+def special_ids(path: str) -> dict[str, int]:
+    """The added tokens of a tokenizers file that the library finds anywhere in a text as it is."""
+    with open(path, encoding="utf-8") as f:
+        added = json.load(f)["added_tokens"]
+    if any(t["single_word"] or t["lstrip"] or t["rstrip"] or t["normalized"] for t in added):
+        raise ValueError("added tokens with conditions aren't supported")
+    return {t["content"]: t["id"] for t in added}
+
+
 def encoder_of(path: str) -> Callable[[str], list[int]]:
     """ids of a text by a tokenizers file, without special tokens; their strings in a text are ordinary text."""
     os.environ["TOKENIZERS_PARALLELISM"] = "false"
