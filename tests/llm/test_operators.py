@@ -14,7 +14,7 @@ import pytest
 import xxhash
 from pyspark.sql import functions as F
 
-from segmatch.llm import bpe, common, exact_dedup, html_extract, language_id, licenses, packing, quality, simhash, token_files, toxicity
+from segmatch.llm import bloom, bpe, common, exact_dedup, html_extract, language_id, licenses, packing, quality, simhash, token_files, toxicity
 from segmatch.llm.queries import vocabulary
 
 SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, h string, row int, key string"
@@ -71,14 +71,28 @@ def test_exact_dedup_drops_only_copies(spark):
 
 
 def test_bloom_filter_misses_no_repeat(spark):
-    hashes = [hashlib.sha256(str(i % 700).encode()).digest() for i in range(1000)]
-    df = spark.createDataFrame([(bytearray(h),) for h in hashes], "h binary").repartition(5)
-    bits = 1 << 16
-    again = exact_dedup.two_filters(df, bits)
-    at = exact_dedup.places(hashes, bits)
-    hit = ((again[at >> 3] >> (at & 7)) & 1).all(axis=1)
-    assert all(hit[i] for i in range(1000) if i % 700 < 300)
-    assert sum(hit[300:700]) < 200  # most of the others pass by
+    key = lambda i: xxhash.xxh64_intdigest(str(i)) - (1 << 63)
+    df = spark.createDataFrame([(key(i % 700),) for i in range(1000)], "k long").repartition(5)
+    again = bloom.build(df, 1000, repeated=True).value.has(np.array([key(i) for i in range(700)]))
+    assert again[:300].all() and again[300:].sum() < 20  # most of the others pass by
+    seen = bloom.build(df, 1000).value.has(np.array([key(i) for i in range(2000)]))
+    assert seen[:700].all() and seen[700:].sum() < 20
+    full = bloom.build(df, 1000, repeated=True, most=1 << 16)
+    assert full.value.bits == 1 << 16 and full.value.has(np.array([key(i) for i in range(300)])).all()
+    rows = spark.createDataFrame([(i, key(i)) for i in range(1500)], "i long, x long")
+    left = bloom.keep_outside(rows, F.col("x"), df.distinct(), 700)
+    assert sorted(r["i"] for r in left.collect()) == list(range(700, 1500)) and left.columns == ["i", "x"]
+    assert bloom.keep_outside(rows, F.col("x"), df.where("false"), 0).count() == 1500
+
+
+@pytest.mark.parametrize("most", [1 << 30, 1 << 9])
+def test_exact_dedup_by_ranges_of_hashes(spark, docs, most):
+    rows = [(i, f"text {i % 40}" + " " * (i % 3)) for i in range(120)] + [(None, None), (None, ""), (500, "alone"), (500, "al one"), (500, "alone")]
+    df = spark.createDataFrame(rows, "doc_id long, text string").withColumn("__x", F.lit(1))
+    want = sorted(map(tuple, exact_dedup.exact_groups(df).drop("kept").collect()), key=str)
+    assert sorted(map(tuple, exact_dedup._decided(df, "doc_id", "text", most).select("doc_id", "keep_id", "group_size", F.lower(F.hex("h"))).collect()), key=str) == want
+    kept = exact_dedup.exact_dedup(df, most=most)
+    assert kept.columns == df.columns and sorted((r["doc_id"] or -1, (r["text"] or "").replace(" ", "")) for r in kept.collect()) == sorted([(min(i for i in range(120) if i % 40 == k and i % 3 == 2), f"text{k}") for k in range(40)] + [(-1, ""), (500, "alone")])
 
 
 def test_bpe_round_trip(docs, none):
@@ -96,6 +110,10 @@ def test_bpe_round_trip(docs, none):
     for _ in range(3000):
         s = "".join(rng.choice(["a", "th", "E", " ", "  ", "\n", "é", "\x1c", "\x85", "9", "..", "'s", "漢", "😀"]) for _ in range(rng.randrange(20)))
         assert np.frombuffer(coder.packed([s])[0], "<u4").tolist() == own.encode_ordinary(s), repr(s)
+    odd = r"[^\s]+|\s"
+    other = tiktoken.Encoding("odd", pat_str=odd, mergeable_ranks=ranks, special_tokens={})
+    for s in ("a  b. c.d", " x, y", "don't 12 é\n", ""):
+        assert np.frombuffer(bpe.encoder(path, odd).packed([s])[0], "<u4").tolist() == other.encode_ordinary(s)
     pieces = bpe.decode(bpe.encode(docs, path, _tokenizer_assets.PATTERN), path, _tokenizer_assets.PATTERN)
     assert Counter(bytes(r["bytes"]).decode() for r in pieces.collect()) == Counter(t or "" for _, t in TEXTS)
     assert bpe.round_trip(none, path, _tokenizer_assets.PATTERN).count() == 0
@@ -320,17 +338,68 @@ def test_near_copies_of_equal_vocabulary(spark):
 
 def test_lists_lose_no_pair():
     rng = np.random.default_rng(6)
-    n = np.full(2500, 100)
-    sketch = rng.integers(0, 256, (2500, simhash.SKETCH)).astype(np.uint8)
+    sketch = rng.integers(0, 256, (2500, simhash.SKETCH + simhash.PARITIES // 8)).astype(np.uint8)
     sketch[1250:] = sketch[:1250]
-    least = simhash.least_equal(0.8)
-    pairs = lambda f, root: {(min(a, b), max(a, b)) for i, j in f(sketch, n, root, least, 0.8) for a, b in zip(i.tolist(), j.tolist(), strict=True)}
+    sets = simhash.Sketches.of(np.full(2500, 300), [x.tobytes() for x in sketch])
+    pairs = lambda f, root: {(min(a, b), max(a, b)) for i, j in f(sets, root, simhash.least_equal(0.8), 0.8) for a, b in zip(i.tolist(), j.tolist(), strict=True)}
     want = {(i, i + 1250) for i in range(1250)}
     assert pairs(simhash.open_links, np.arange(2500)) == want
     assert pairs(simhash.open_links, np.r_[np.arange(1250), np.arange(1250)]) == set()
     assert pairs(simhash.forest_links, np.arange(2500)) <= want
 
 
+def test_large_lists_are_cut(spark, monkeypatch):
+    """With lists cut from three nodes up, the same links are found."""
+    rng = random.Random(14)
+    base = [f"c{i}" for i in range(90)]
+    texts = []
+    for _ in range(60):
+        words = list(base)
+        for _ in range(rng.randrange(6)):
+            words[rng.randrange(90)] = f"z{rng.randrange(1 << 30)}"
+        texts.append(" ".join(words))
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    want = sorted(map(tuple, simhash.near_components(df).collect()))
+    monkeypatch.setattr(simhash, "SPLIT", 3)
+    assert wrongly_kept(spark, texts) == (0, 0)
+    assert sorted(map(tuple, simhash.near_components(df).collect())) == want
+
+
+def test_parities_reject_no_similar_pair():
+    rng = np.random.default_rng(8)
+    for n in (5, 40, 300, 3000, 30000):
+        for _ in range(20):
+            a = np.unique(rng.integers(0, 1 << 64, n, np.uint64, endpoint=False))
+            out, more = int(rng.integers(0, n // 4 + 1)), int(rng.integers(0, n // 4 + 1))
+            b = np.unique(np.concatenate([a[out:], rng.integers(0, 1 << 64, more, np.uint64, endpoint=False)]))
+            same = len(np.intersect1d(a, b))
+            both = simhash.Sketches.of(np.array([len(a), len(b)]), [bytes(simhash.SKETCH) + simhash.parities(x) for x in (a, b)])
+            bound, _ = both.alike(np.array([0]), 1, 0, 0.8)
+            assert bound[0] >= same / (len(a) + len(b) - same) - 1e-9
+            if n <= 40:
+                assert bound[0] - same / (len(a) + len(b) - same) < 0.1
+
+
+def test_near_copies_with_repeated_rows(spark):
+    text = " ".join(f"r{i}" for i in range(60))
+    rows = [(None, text), (None, text), (3, text), (4, text + " more"), (5, "other text"), (5, "other text"), (5, "another one"), (6, None), (7, ""), (8, " ")]
+    kept = simhash.drop_near_copies(spark.createDataFrame(rows, "doc_id long, text string").withColumn("node", F.lit("x")))
+    assert kept.columns == ["doc_id", "text", "node"]
+    assert sorted(((r["doc_id"] or 0, (r["text"] or "")[:5]) for r in kept.collect())) == [(0, "r0 r1"), (5, "anoth"), (5, "other"), (6, "")]
+
+
+def test_large_group_of_near_copies(spark):
+    rng = random.Random(13)
+    base = [f"b{i}" for i in range(150)]
+    texts = []
+    for _ in range(700):
+        words = list(base)
+        for _ in range(rng.randrange(8)):
+            words[rng.randrange(150)] = f"z{rng.randrange(1 << 30)}"
+        texts.append(" ".join(words))
+    assert wrongly_kept(spark, texts) == (0, 0)
+
+
 def test_components_of_long_chains(spark):
     edges = [(i, i + 1) for i in range(60)] + [(100, i) for i in range(101, 160)] + [(200, 200)]
     got = common.components(spark.createDataFrame(edges, "a long, b long")).collect()
@@ -457,6 +526,53 @@ def test_language(spark, sf, none):
     assert language_id.fit(none).languages == [] and language_id.identify(none, profiles).count() == 0
 
 
+def ordinal_case(seed, grades):
+    rng = np.random.default_rng(seed)
+    x = rng.random((40, 6)) * (rng.random((40, 6)) < 0.5)
+    row, col = np.nonzero(x)
+    return x, row, col, x[row, col], rng.integers(0, grades, 40)
+
+
+@pytest.mark.parametrize("grades", [2, 3, 5])
+def test_ordinal_likelihood_and_gradient(grades):
+    x, row, col, val, grade = ordinal_case(grades, grades)
+    rng = np.random.default_rng(1)
+    w, cuts = rng.normal(size=6), np.sort(rng.normal(size=grades - 1) * 2)
+    value, gradient = toxicity.likelihood(w, cuts, row, col, val, grade, 0.01)
+    below = lambda k, m: 0.0 if k < 0 else 1.0 if k >= grades - 1 else 1 / (1 + np.exp(m - cuts[k]))
+    want = -np.mean([np.log(below(g, m) - below(g - 1, m)) for g, m in zip(grade, x @ w, strict=True)]) + 0.005 * (w**2).sum()
+    assert abs(value - want) < 1e-9
+    for i in range(len(gradient)):
+        step = np.zeros(len(gradient))
+        step[i] = 1e-6
+        up, down = (toxicity.likelihood(w + s * step[:6], cuts + s * step[6:], row, col, val, grade, 0.01)[0] for s in (1, -1))
+        assert abs((up - down) / 2e-6 - gradient[i]) < 1e-5
+
+
+def test_ordinal_fit_orders_grades():
+    rng = np.random.default_rng(3)
+    x = rng.random((600, 4))
+    hidden = x @ np.array([4.0, -3.0, 2.0, 0.0]) + rng.logistic(size=600) * 0.3
+    grade = np.digitize(hidden, [0.5, 1.5, 3.0])
+    row, col = np.nonzero(x)
+    w, cuts = toxicity.fit_ordinal(row, col, x[row, col], grade, 4)
+    assert (np.diff(cuts) > 0).all() and w[0] > w[2] > 0 > w[1]
+    expected, over = toxicity.Severity({}, w, cuts).expected(x @ w)
+    # As good as the model that made the grades: the same weights and cuts over the scale of the noise.
+    true, _ = toxicity.Severity({}, np.zeros(4), np.array([0.5, 1.5, 3.0]) / 0.3).expected(x @ np.array([4.0, -3.0, 2.0, 0.0]) / 0.3)
+    assert (np.rint(expected) == grade).mean() > (np.rint(true) == grade).mean() - 0.02 and np.corrcoef(expected, true)[0, 1] > 0.98 and ((over >= 0) & (over <= 1)).all()
+
+
+def test_severity_against_plain_sums(spark, docs):
+    model = toxicity.Severity({f: i for i, f in enumerate(sorted({x for w in ("hello", "bears", "fox", "cc") for x in toxicity.word_features(w)}))}, np.array([0.5, -1.0, 2.0, 0.25, 1.5, -0.5])[: len({x for w in ("hello", "bears", "fox", "cc") for x in toxicity.word_features(w)})], np.array([0.4, 1.1, 2.0]))
+    for r in toxicity.severity(docs, model).collect():
+        texts = [t for i, t in TEXTS if i == r["doc_id"]]
+        counts = toxicity.features_of(texts[0] or "")
+        margin = sum(model.weights[c] * np.log1p(counts[f]) for f, c in model.features.items())
+        over = [1 / (1 + np.exp(cut - margin)) for cut in model.cuts]
+        assert abs(r["severity"] - sum(over)) < 1e-9 and abs(r["p_toxic"] - over[0]) < 1e-9 and r["grade"] == round(sum(over)) and r["toxic"] == (over[0] >= 0.5)
+
+
 def test_toxicity(spark, docs, none):
     rows = [(i, "you utter idiot moron" if i % 4 == 0 else "a calm and kind text " + str(i)) for i in range(80)]
     df = spark.createDataFrame(rows, "doc_id long, text string")
@@ -473,7 +589,7 @@ def test_toxicity(spark, docs, none):
 def test_ordered_start(spark):
     rows = [(i, i % 5) for i in range(100)] + [(None, 7), (None, 8)]
     df = spark.createDataFrame(rows, "id long, n long").withColumn("tie", F.monotonically_increasing_id())
-    got = {r["id"]: r["s"] for r in common.ordered_start(df, "id", "n", "tie", "s", 8).collect() if r["id"] is not None}
+    got = {r["id"]: r["s"] for r in common.ordered_start(df, "id", "n", "tie", "s").collect() if r["id"] is not None}
     at = 15
     for i in range(100):
         assert got[i] == at
@@ -481,13 +597,35 @@ def test_ordered_start(spark):
 
 
 def test_pipeline_stages(spark, sf):
+    """Each stage against a plain decision on its own input."""
     import corpus_pipeline
 
     docs = spark.read.parquet(f"{sf}/documents.parquet")
-    before, names = docs.count(), docs.columns
+    labels = spark.read.parquet(f"{sf}/labels.parquet")
+    names = docs.columns
+
+    def wanted(name, rows):
+        if name == "language":
+            profiles = language_id.fit(docs)
+            return {i for i, t in rows.items() if profiles.predict(t)[0] != "und"}
+        if name == "toxicity":
+            model = toxicity.fit_labels(docs, labels)
+            counts = {i: toxicity.features_of(t) for i, t in rows.items()}
+            margin = {i: sum(model.weights[c] * np.log1p(n[f]) for f, c in model.features.items()) for i, n in counts.items()}
+            return {i for i, m in margin.items() if m < model.cuts[0]}
+        if name == "exact":
+            groups = {}
+            for i, t in rows.items():
+                groups.setdefault(re.sub(r"[\x20\x09-\x0D]", "", t), []).append((-len(t), i))
+            return {min(g)[1] for g in groups.values()}
+        ids = sorted(rows)
+        return {ids[k] for k in near_roots([re.sub("[A-Z]", lambda m: m[0].lower(), rows[i]) for i in ids])}
+
     for name, stage in corpus_pipeline.STAGES[:-1]:
+        rows = {r["doc_id"]: r["text"] or "" for r in docs.collect()}
+        want = wanted(name, rows)
         docs = common.stored(stage(spark, docs, sf), name)
-        assert docs.columns == names and 0 < docs.count() <= before
-        before = docs.count()
+        assert docs.columns == names and {r["doc_id"] for r in docs.collect()} == want and docs.count() == len(want), name
     packed = corpus_pipeline.STAGES[-1][1](spark, docs, sf)
-    assert packed.select("doc_id").distinct().count() == before
+    assert packed.select("doc_id").distinct().count() == docs.count() and packed.agg(F.max(F.col("offset") + F.col("length"))).first()[0] <= 2048
+    assert [n for n, _ in corpus_pipeline.STAGES] == ["language", "toxicity", "exact", "near", "packing"]
