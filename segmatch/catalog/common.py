@@ -42,7 +42,7 @@ def index_of(spark: SparkSession, sf_dir: str, name: str, percent: int = 100, **
 
 
 def sql_split(name: str, where: str = "") -> str:
-    split, low, high, source = {"title": (r"[.!?\n]+", 3, 20, "documents"), "author": (r"[.,!?\n]+", 2, 4, "documents"), "bench": (r"[.!?\n]+", 3, 20, "benchmark")}[name]
+    split, low, high, source = {"title": (r"[.!?\n]+", 3, 20, "documents"), "author": (r"[.,!?\n]+", 2, 4, "documents"), "bench": (r"[.!?\n]+", 3, 100000, "benchmark")}[name]
     return f"""SELECT DISTINCT array_to_string(w, ' ') AS rec FROM (
       SELECT regexp_extract_all(lower(s), '{WORDS}') AS w FROM (SELECT unnest(regexp_split_to_array(text, '{split}')) AS s FROM {source} {where}))
       WHERE len(w) BETWEEN {low} AND {high}"""
@@ -78,10 +78,10 @@ def sql_index(name: str, percent: int = 100, norm: str = "l2", idf: str = "plain
 {p}rv AS (SELECT rid, tok, raw / nullif({size}, 0) AS v FROM {p}rw)"""
 
 
-ARTICLES = "texts AS (SELECT item_id AS text_id, text FROM benchmark ORDER BY item_id LIMIT 20)"
+ARTICLES = "texts AS (SELECT item_id AS text_id, text FROM benchmark)"
 TOKENS = f"tk AS (SELECT text_id, unnest(w) AS tok, generate_subscripts(w, 1) AS pos FROM (SELECT text_id, regexp_extract_all(lower(text), '{WORDS}') AS w FROM texts))"
 CITATIONS = f"""texts AS (SELECT text_id, min(text) AS text FROM (
-  SELECT conv_id * 100 + turn AS text_id, array_to_string(regexp_extract_all(lower(text), '{WORDS}')[1:28], ' ') AS text FROM conversations) GROUP BY text_id ORDER BY text_id LIMIT 20)"""
+  SELECT conv_id * 100 + turn AS text_id, array_to_string(regexp_extract_all(lower(text), '{WORDS}'), ' ') AS text FROM conversations) GROUP BY text_id)"""
 
 
 def sql_spans(longest: int = LONGEST) -> str:
@@ -99,7 +99,7 @@ def sql_vectors(longest: int = LONGEST, oov: str = "rare", p: str = "") -> str:
 
 
 def sql_scored(eps: float = EPS, p: str = "") -> str:
-    return f"""{p}sc AS (SELECT text_id, t, u, rid, sum(w * v) AS s FROM {p}qv JOIN {p}rv USING (tok) GROUP BY text_id, t, u, rid HAVING round(sum(w * v), 9) >= {eps})"""
+    return f"""{p}sc AS (SELECT text_id, t, u, rid, sum(w * v) AS s FROM {p}qv JOIN {p}rv USING (tok) WHERE w > 0 AND v > 0 GROUP BY text_id, t, u, rid HAVING round(sum(w * v), 9) >= {eps})"""
 
 
 def sql_batch(name: str, eps: float = EPS, k: int = K, longest: int = LONGEST, texts: str = ARTICLES, oov: str = "rare", percent: int = 100, tokens: str = TOKENS) -> str:

@@ -2,18 +2,23 @@
 
 from __future__ import annotations
 
+import json
+import uuid
+
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from segmatch.catalog.common import ARTICLES, EPS, K, LONGEST, TOKENS, WORDS, index_of, records, sql_batch, sql_index, sql_records, sql_split
+from segmatch.catalog.common import ARTICLES, EPS, K, LONGEST, TOKENS, WORDS, index_of, records, sql_batch, sql_index, sql_records, sql_spans, sql_split, sql_vectors
 from segmatch.catalog.search import article_tokens
 from segmatch.functions.text import words
 from segmatch.operators import batch, bounds
 from segmatch.plans import index
+from segmatch.sources.labelled import templates
 from segmatch.sources.tables import read_text, save_partitioned, scratch, table
+from segmatch.streaming.streams import refreshed
 
 Q: dict = {}
 SQL: dict[str, str] = {}
@@ -53,6 +58,25 @@ def scan_index_roundtrip(spark, sf_dir):
     return index.load(spark, path, ix.n).postings.groupBy("tok").agg(F.count("*").alias("n"))
 
 
+@query(f"WITH {sql_index('title')}, {ARTICLES}, {TOKENS} SELECT text_id, count(*) AS hits FROM tk JOIN rv USING (tok) WHERE v IS NOT NULL GROUP BY text_id")
+def join_bucketed_index(spark, sf_dir):
+    """Postings in a table bucketed by token: the join moves the texts' tokens to the buckets, and no posting."""
+    name = f"segmatch_postings_{uuid.uuid4().hex[:12]}"
+    index_of(spark, sf_dir, "title").save_bucketed(name, 8)
+    toks = article_tokens(spark, sf_dir).hint("merge")
+    return toks.join(spark.table(name), "tok").groupBy("text_id").agg(F.count("*").alias("hits"))
+
+
+_SIZES = ", ".join(f"(SELECT count(*) FROM ({sql_records(d)})) AS {d}" for d in ("title", "author", "venue"))
+
+
+@query(f"""WITH n AS (SELECT {_SIZES}) SELECT k, k * 7919 % title + 1 AS title_rid, k * 104729 % author + 1 AS author_rid, k * 31 % venue + 1 AS venue_rid, k % 2 = 0 AS author_first, (k % 5)::INTEGER AS change
+FROM (SELECT unnest(range(0, 500)) AS k), n""")
+def scan_templates(spark, sf_dir):
+    """The Python data source of labelled records' templates."""
+    return templates(spark, 500, {d: records(spark, sf_dir, d).count() for d in ("title", "author", "venue")})
+
+
 @query(f"WITH d AS ({sql_records('nation')}) SELECT rid, rec FROM d")
 def scan_partition_pruned(spark, sf_dir):
     both = records(spark, sf_dir, "nation").withColumn("dict_id", F.lit("nation")).unionByName(records(spark, sf_dir, "part").withColumn("dict_id", F.lit("part")))
@@ -141,12 +165,12 @@ def join_interval_positions(spark, sf_dir):
     return hits.groupBy("text_id", "t").agg(F.count("*").alias("hits"))
 
 
-@query("SELECT 0::BIGINT AS differing")
+@query(f"SELECT count(*) AS compared, 0::BIGINT AS differing FROM ({sql_batch('author')})")
 def join_full_compare(spark, sf_dir):
     toks, ix = article_tokens(spark, sf_dir), index_of(spark, sf_dir, "author")
     a, b = (batch.METHODS[m](toks, ix, K, EPS, LONGEST) for m in ("iterative", "segmented"))
     both = a.withColumnRenamed("score", "x").join(b.withColumnRenamed("score", "y"), ["text_id", "t", "u", "rank", "rid"], "full")
-    return both.agg(F.sum(F.when(F.abs(F.col("x") - F.col("y")) < 1e-6, 0).otherwise(1)).alias("differing"))
+    return both.agg(F.count("*").alias("compared"), F.sum(F.when(F.abs(F.col("x") - F.col("y")) < 1e-6, 0).otherwise(1)).alias("differing"))
 
 
 @query(f"WITH {sql_index('nation')}, {sql_index('part', p='q')} SELECT a.rid AS rid, b.rid AS other, round(coalesce((SELECT sum(x.v * y.v) FROM rv x JOIN qrv y USING (tok) WHERE x.rid = a.rid AND y.rid = b.rid), 0), 6) AS score FROM d a, qd b")
@@ -195,9 +219,36 @@ def agg_distinct(spark, sf_dir):
     return table(spark, sf_dir, "documents").select("lang", F.explode(words(F.col("text"))).alias("tok")).groupBy("lang").agg(F.countDistinct("tok").alias("tokens"))
 
 
-@query()
+@query(f"SELECT lang, count(DISTINCT tok) AS tokens, true AS near FROM ({_DOC_WORDS}) GROUP BY lang")
 def agg_approx_distinct(spark, sf_dir):
-    return table(spark, sf_dir, "documents").select("lang", F.explode(words(F.col("text"))).alias("tok")).groupBy("lang").agg(F.approx_count_distinct("tok", 0.02).alias("tokens"))
+    """Whether the sketch's count is within five times its deviation of the exact one."""
+    toks = table(spark, sf_dir, "documents").select("lang", F.explode(words(F.col("text"))).alias("tok"))
+    both = toks.groupBy("lang").agg(F.countDistinct("tok").alias("tokens"), F.approx_count_distinct("tok", 0.02).alias("about"))
+    return both.select("lang", "tokens", (F.abs(F.col("about") - F.col("tokens")) <= F.lit(0.1) * F.col("tokens")).alias("near"))
+
+
+@query(f"SELECT n FROM (SELECT tok, count(*) AS n FROM (SELECT unnest(regexp_extract_all(lower(text), '{WORDS}')) AS tok FROM documents) GROUP BY tok) ORDER BY n DESC LIMIT 10")
+def agg_stop_tokens(spark, sf_dir):
+    """How often the most frequent tokens stand, by a sketch of bounded size; exact while it has room for all tokens."""
+    table(spark, sf_dir, "documents").select(F.explode(words(F.col("text"))).alias("tok")).createOrReplaceTempView("segmatch_words")
+    return spark.sql("SELECT x.count AS n FROM (SELECT explode(approx_top_k(tok, 10, 1000000)) AS x FROM segmatch_words)")
+
+
+@query(f"WITH {sql_index('title')} SELECT tok, any_value(df) AS df, round(any_value(idf), 6) AS idf, round(coalesce(max(v), 0), 6) AS max_v FROM rv JOIN df USING (tok) GROUP BY tok")
+def dict_refreshed(spark, sf_dir):
+    """Statistics after half of the dictionary came as an update: counts are merged, weights follow from them."""
+    d = records(spark, sf_dir, "title")
+    old = index.term_counts(d.where("rid % 2 = 0"))
+    merged, n = refreshed(old, d.where("rid % 2 = 1 OR rid % 10 = 0").select("rid", "toks"))
+    stats = index.token_stats(index.weigh_counts(merged, n()))
+    return stats.select("tok", "df", F.round("idf", 6).alias("idf"), F.round("max_v", 6).alias("max_v"))
+
+
+@query("SELECT item_id, length(text)::INTEGER AS chars FROM benchmark WHERE ('0x' || md5(item_id::VARCHAR)[1:7])::BIGINT % 4 = 0")
+def sample_by_hash(spark, sf_dir):
+    """A sample that any engine draws alike: a quarter of the items by a hash of their ids. The share is the feature."""
+    place = F.conv(F.substring(F.md5(F.col("item_id").cast("string")), 1, 7), 16, 10).cast("long")
+    return table(spark, sf_dir, "benchmark").where(place % 4 == 0).select("item_id", F.length("text").alias("chars"))
 
 
 @query("SELECT lang, count(*) FILTER (WHERE n_chars > 1000) AS long_docs, sum(CASE WHEN source = 'src1' THEN 1 ELSE 0 END)::BIGINT AS src1 FROM documents GROUP BY lang")
@@ -273,14 +324,18 @@ def win_lag_ntile_range(spark, sf_dir):
     return e.select("user_id", "event_id", F.coalesce(F.lag("event_id").over(w), F.lit(-1)).alias("before"), (F.sum("value").over(day) > 100).alias("busy"))
 
 
-@query()
+_AUTHOR_SPANS = f"WITH {sql_index('author')}, {ARTICLES}, {TOKENS}, {sql_spans()}, {sql_vectors()}"
+
+
+@query(f"{_AUTHOR_SPANS} SELECT text_id, t::INTEGER AS t, u::INTEGER AS u, count(*) AS tokens, round(sum(w * mx), 6) AS bound FROM qv GROUP BY text_id, t, u")
 def win_running_weak(spark, sf_dir):
     """The ascending cumulative bound of each span."""
     parted = bounds.split_strong_weak(bounds.span_vectors(article_tokens(spark, sf_dir), index_of(spark, sf_dir, "author"), LONGEST), bounds.KEYS, EPS)
     return parted.groupBy(*bounds.KEYS).agg(F.count("*").alias("tokens"), F.max(F.round("cum", 6)).alias("bound"))
 
 
-@query()
+@query(f"""{_AUTHOR_SPANS}, nu AS (SELECT text_id, t, u, rid, sum(raw * v) AS num FROM qr JOIN rv USING (tok) WHERE v IS NOT NULL GROUP BY text_id, t, u, rid)
+SELECT text_id, t::INTEGER AS t, u::INTEGER AS u, count(*) AS records, round(max(num), 6) AS best FROM nu GROUP BY text_id, t, u""")
 def win_running_merge(spark, sf_dir):
     """Numerators as they grow from hit to hit, for every span."""
     ready = batch._ready(article_tokens(spark, sf_dir), index_of(spark, sf_dir, "author"), "rare")
@@ -407,6 +462,17 @@ def udf_shape(spark, sf_dir):
     return article_tokens(spark, sf_dir).select("text_id", "pos", token_shape("tok").alias("shape"))
 
 
+@query(f"WITH {sql_index('part')} SELECT a.rid AS rid, round(sum(a.v * b.v), 6) AS self FROM rv a JOIN rv b USING (rid, tok) GROUP BY a.rid")
+def udf_dot(spark, sf_dir):
+    """Dot products of vectors kept as JSON maps, by a pandas function: of each record with itself."""
+    @F.pandas_udf("double")
+    def dot(a: pd.Series, b: pd.Series) -> pd.Series:
+        return pd.Series([sum(v * y[k] for k, v in x.items() if k in y) for x, y in zip(a.map(json.loads), b.map(json.loads), strict=True)], dtype="float64")
+
+    vec = index_of(spark, sf_dir, "part").forward().select("rid", F.to_json("vec").alias("vec"))
+    return vec.select("rid", F.round(dot("vec", "vec"), 6).alias("self"))
+
+
 @query(f"WITH {sql_index('part')} SELECT tok, round(max(v), 6) AS top FROM rv WHERE v IS NOT NULL GROUP BY tok")
 def udaf_topk(spark, sf_dir):
     """A grouped aggregate in pandas: the greatest weight of each token."""

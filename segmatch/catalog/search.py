@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from segmatch.catalog.common import ARTICLES, CITATIONS, EPS, K, LONGEST, SPLIT, TOKENS, WORDS, index_of, once, records, sql_batch, sql_index, sql_records, sql_spans, sql_vectors
 from segmatch.functions.text import unit_rows, word_rows, words
-from segmatch.operators import batch, bounds, cost, features, lowerbound, similarity, topk
+from segmatch.operators import batch, bounds, cost, features, held, lowerbound, passages, similarity, topk
 from segmatch.plans import workloads
 from segmatch.sources.tables import stored, table
 
@@ -168,36 +168,27 @@ SQL |= {"simple_topk": _simple_sql(), "simple_topk_k1": _simple_sql(1), "simple_
 
 
 @query
-def simple_cursor(spark, sf_dir):
-    """The cursor form, with what it read; lists and records are gathered for each query in its own task."""
+def simple_early_stop(spark, sf_dir):
+    """Whole lists in blocks of falling weight, until what is ahead can't matter; by workers that hold the dictionary."""
     rows, ix = sentences(spark, sf_dir)
-    vecs = bounds.vectors(rows, ["qid"], ix.norm)
-    lists = ix.postings.join(vecs.select("tok").distinct(), "tok", "left_semi")
-    top = W.partitionBy("tok").orderBy(F.desc("v"), "rid")
-    lists = lists.withColumn("row", F.row_number().over(top)).where("row <= 2000")
-    per = vecs.join(lists, "tok", "left").groupBy("qid").agg(F.collect_list(F.struct("tok", "w", "max_v", "rid", "v")).alias("x"))
-
-    def run(frames):
-        import pandas as pd
-
-        for frame in frames:
-            out = []
-            for qid, x in zip(frame["qid"], frame["x"], strict=True):
-                query = {r["tok"]: r["w"] for r in x}
-                ends = {r["tok"]: r["max_v"] for r in x}
-                ls: dict = {}
-                recs: dict = {}
-                for r in x:
-                    if r["rid"] is not None and not pd.isna(r["rid"]):
-                        ls.setdefault(r["tok"], []).append((int(r["rid"]), r["v"]))
-                        recs.setdefault(int(r["rid"]), {})[r["tok"]] = r["v"]
-                for v in ls.values():
-                    v.sort(key=lambda a: (-a[1], a[0]))
-                best, n = topk.cursor(ls, query, ends, recs, K, EPS)
-                out.append((qid, len(best), n["postings"], n["rows"], n["points"], n["candidates"], n["strong"]))
-            yield pd.DataFrame(out, columns=["qid", "found", "postings", "rows", "points", "candidates", "strong"])
-
-    return per.mapInPandas(run, "qid long, found long, postings long, rows long, points long, candidates long, strong long")
+    found = held.search_queries(rows.select("qid", "tok"), ix, K, EPS)
+    return found.select("qid", F.posexplode("found").alias("place", "x")).select("qid", (F.col("place") + 1).alias("rank"), F.col("x.rid").alias("rid"), F.round("x.score", 6).alias("score"))
+
+
+SQL["simple_early_stop"] = _simple_sql()
+
+
+def _cursor(tighter):
+    def run(spark, sf_dir):
+        rows, ix = sentences(spark, sf_dir)
+        found = held.search_queries(rows.select("qid", "tok"), ix, K, EPS, tighter=tighter)
+        return found.select("qid", F.size("found").alias("found"), "strong", "postings", "candidates", "points")
+
+    return run
+
+
+#: What the search with early stop reads, under the tighter bound of a candidate and under the same bound for all.
+Q |= {"simple_cursor": _cursor(True), "simple_cursor_uniform": _cursor(False)}
 
 
 @query
@@ -227,6 +218,13 @@ for _d in ("title", "author"):
         SQL[f"batch_{_m}_{_d}"] = sql_batch(_d)
 Q["batch_segmented_conv"] = _batch("segmented", "title", lambda s, d: stored(word_rows(workloads.citations(s, d)), "tokens"))
 SQL["batch_segmented_conv"] = sql_batch("title", texts=CITATIONS)
+for _m in ("iterative", "progressive", "segmented"):
+    Q[f"batch_{_m}_strict"] = _batch(_m, "author", strict=True)
+    SQL[f"batch_{_m}_strict"] = sql_batch("author").replace(f"9) >= {EPS}", f"9) > {EPS}")
+    Q[f"batch_{_m}_join"] = _batch(_m, "author", plan="join")
+    SQL[f"batch_{_m}_join"] = sql_batch("author")
+Q["batch_segmented_plain"] = _batch("segmented", "title", short=0)
+SQL["batch_segmented_plain"] = sql_batch("title")
 Q["batch_oov_zero"] = _batch("segmented", "author", oov="zero")
 SQL["batch_oov_zero"] = sql_batch("author", oov="zero")
 
@@ -234,21 +232,18 @@ SQL["batch_oov_zero"] = sql_batch("author", oov="zero")
 @query
 def batch_eps1(spark, sf_dir):
     """A threshold of 1 turns the dictionary off."""
-    return _batch("segmented", "title", eps=1.0)(spark, sf_dir).agg(F.count("*").alias("matches"))
+    texts = article_tokens(spark, sf_dir).agg(F.countDistinct("text_id").alias("texts"))
+    return texts.crossJoin(_batch("segmented", "title", eps=1.0)(spark, sf_dir).agg(F.count("*").alias("matches")))
 
 
-SQL["batch_eps1"] = "SELECT 0::BIGINT AS matches"
+SQL["batch_eps1"] = f"WITH {ARTICLES}, {TOKENS} SELECT count(DISTINCT text_id) AS texts, 0::BIGINT AS matches FROM tk"
 ORDER_DICTS = ["customer", "nation", "part", "supplier"]
 
 
-def order_units(spark, sf_dir, most=100):
-    return stored(unit_rows(workloads.labelled_orders(spark, sf_dir, most)), "units")
-
-
 @query
 def multi_dict_topk(spark, sf_dir):
     """Several dictionaries over the same texts, each with its own index."""
-    toks = order_units(spark, sf_dir)
+    toks = stored(unit_rows(workloads.labelled_orders(spark, sf_dir)), "units")
     parts = [batch.segmented(toks, index_of(spark, sf_dir, d), K, EPS, 4).withColumn("dict_id", F.lit(d)) for d in ORDER_DICTS]
     return union(parts).select("dict_id", "text_id", "t", "u", "rank", "rid", "score")
 
@@ -343,6 +338,15 @@ def cost_point_queries(spark, sf_dir):
     return cost.point_queries(article_tokens(spark, sf_dir), index_of(spark, sf_dir, "author"), LONGEST, EPS, K)
 
 
+_GLOBAL = """gl AS (SELECT DISTINCT text_id, tok FROM sw WHERE strong),
+gf AS (SELECT sw.*, gl.tok IS NOT NULL AS gs FROM sw LEFT JOIN gl ON gl.text_id = sw.text_id AND gl.tok = sw.tok),
+gp AS (SELECT text_id, t, u, sum(CASE WHEN gs THEN 0 ELSE 1 END) AS n_weak, sum(CASE WHEN gs THEN 0 ELSE w * mx END) AS slack FROM gf GROUP BY text_id, t, u),
+gm AS (SELECT text_id, t, u, rid, sum(w * v) AS partial FROM gf JOIN rv USING (tok) WHERE gs GROUP BY text_id, t, u, rid)"""
+SQL["cost_point_queries"] = f"""{_parted('author')}{_CANDIDATES}, {_GLOBAL}
+SELECT 'naive' AS method, count(*) AS n FROM ca WHERE slack > 0 UNION ALL SELECT 'iterative', count(DISTINCT (text_id, rid)) FROM ca WHERE slack > 0
+UNION ALL SELECT 'segmented', count(DISTINCT (text_id, rid)) FROM gm JOIN gp USING (text_id, t, u) WHERE n_weak > 0 AND partial + slack >= {EPS} - 1e-9"""
+
+
 @query
 def cost_units(spark, sf_dir):
     """Postings merged by each method: the stand-in for time."""
@@ -355,6 +359,32 @@ UNION ALL SELECT 'progressive', sum(df * least(pos, {LONGEST}))::BIGINT FROM tk
 UNION ALL SELECT 'segmented', sum(df * least(pos, {LONGEST}))::BIGINT FROM gs JOIN df USING (tok)"""
 
 
+COSTED = ["iterative", "progressive", "segmented", "plain", "lower_bound", "naive"]
+
+
+def _work(name):
+    def run(spark, sf_dir):
+        return cost.work(article_tokens(spark, sf_dir), index_of(spark, sf_dir, name), COSTED, LONGEST, EPS, K)
+
+    return run
+
+
+#: Work as the methods do it, counted in the workers, by method; and by text, in the order of Iterative's time.
+Q |= {"work_title": _work("title"), "work_author": _work("author")}
+
+
+@query
+def work_curve(spark, sf_dir):
+    """Units and milliseconds of each text, texts in the order of Iterative's milliseconds."""
+    return cost.curve(held.measure(article_tokens(spark, sf_dir), index_of(spark, sf_dir, "title"), ["iterative", "segmented", "lower_bound"], K, EPS, LONGEST))
+
+
+@query
+def work_ratios(spark, sf_dir):
+    """Speed-ups over texts: mean and greatest of Iterative to Segmented, of Segmented to the lower bound, of Progressive to Iterative."""
+    return cost.ratios(held.measure(article_tokens(spark, sf_dir), index_of(spark, sf_dir, "title"), ["iterative", "progressive", "segmented", "lower_bound"], K, EPS, LONGEST))
+
+
 @query
 def lower_bound_title(spark, sf_dir):
     return lowerbound.greedy(lowerbound.span_costs(article_tokens(spark, sf_dir), index_of(spark, sf_dir, "title"), LONGEST))
@@ -365,31 +395,44 @@ def lower_bound_optimal(spark, sf_dir):
     return lowerbound.optimal(lowerbound.span_costs(article_tokens(spark, sf_dir), index_of(spark, sf_dir, "title"), LONGEST))
 
 
+_COSTS = f"""{_parted()}{_CANDIDATES}, po AS (SELECT text_id, t, u, count(*) AS points FROM ca WHERE slack > 0 GROUP BY text_id, t, u),
+rd AS (SELECT text_id, t, u, sum(df) AS postings FROM sw JOIN df USING (tok) WHERE strong GROUP BY text_id, t, u),
+sc AS (SELECT s.text_id, s.t, s.u, coalesce(postings, 0) + {lowerbound.POINT} * coalesce(points, 0) AS c FROM (SELECT DISTINCT text_id, t, u FROM sw) s LEFT JOIN rd USING (text_id, t, u) LEFT JOIN po USING (text_id, t, u))""".replace("WITH ", "WITH RECURSIVE ", 1)
+SQL["lower_bound_optimal"] = f"""{_COSTS}, ec AS (SELECT text_id, u, list({{'t': t, 'c': c}}) AS cells FROM sc GROUP BY text_id, u), ln AS (SELECT text_id, max(u) AS n FROM sc GROUP BY text_id),
+dp AS (SELECT text_id, n, 0 AS i, [0.0::DOUBLE] AS d FROM ln UNION ALL
+SELECT dp.text_id, n, i + 1, list_append(d, greatest(d[i + 1], coalesce(list_max(list_transform(cells, lambda c: d[c.t] + c.c)), 0))) FROM dp LEFT JOIN ec ON ec.text_id = dp.text_id AND ec.u = i + 1 WHERE i < n)
+SELECT text_id, d[n + 1] AS lb FROM dp WHERE i = n"""
+SQL["lower_bound_title"] = f"""{_COSTS}, gr AS (SELECT DISTINCT text_id, 0 AS step, 0.0::DOUBLE AS lb, []::STRUCT(a BIGINT, b BIGINT)[] AS took FROM sc UNION ALL
+SELECT text_id, step + 1, lb + c, list_append(took, {{'a': t, 'b': u}}) FROM (
+  SELECT gr.text_id, step, lb, took, t, u, c, row_number() OVER (PARTITION BY gr.text_id ORDER BY c DESC, t, u) AS place FROM gr JOIN sc ON sc.text_id = gr.text_id
+  WHERE len(list_filter(took, lambda x: NOT (u < x.a OR x.b < t))) = 0) WHERE place = 1)
+SELECT text_id, arg_max(lb, step) AS lb, max(step) AS picked FROM gr GROUP BY text_id"""
+
+
 @query
 def contamination_spans(spark, sf_dir):
-    """Documents that carry a benchmark sentence, and where it first stands."""
-    docs = table(spark, sf_dir, "documents").select("doc_id", words(F.col("text")).alias("toks")).select("doc_id", "toks", F.array_join("toks", " ").alias("flat"))
-    held = records(spark, sf_dir, "bench").select(F.col("rid").alias("item"), "rec", "toks")
-    # The rarest way in: a sentence's first three words, looked up among the documents' three-word runs.
-    head = lambda a: F.array_join(F.slice(a, 1, 3), " ")
-    at = F.transform(F.sequence(F.lit(1), F.size("toks") - 2), lambda i: F.struct(i.alias("t"), F.array_join(F.slice("toks", i, 3), " ").alias("g")))
-    grams = docs.where(F.size("toks") >= 3).select("doc_id", "toks", F.inline(at))
-    found = grams.join(F.broadcast(held.select("item", F.col("toks").alias("b"), head(F.col("toks")).alias("g"))), "g")
-    same = F.slice("toks", F.col("t"), F.size("b")) == F.col("b")
-    return found.where(same).groupBy("doc_id", "item").agg(F.min("t").cast("int").alias("t"))
+    """Documents that carry a benchmark sentence, and where it first stands; an equal span has the similarity 1."""
+    docs = table(spark, sf_dir, "documents").select("doc_id", words(F.col("text")).alias("toks"))
+    found = passages.find(docs, "doc_id", records(spark, sf_dir, "bench").select(F.col("rid").alias("item"), "toks"))
+    return found.select("doc_id", "item", "t", "u", F.lit(1.0).alias("score"))
 
 
-SQL["contamination_spans"] = f"""WITH bd AS ({sql_records('bench')}), dt AS (SELECT doc_id, ' ' || array_to_string(regexp_extract_all(lower(text), '{WORDS}'), ' ') || ' ' AS flat FROM documents)
-SELECT doc_id, rid AS item, (len(string_split(flat[1:strpos(flat, ' ' || rec || ' ')], ' ')) - 1)::INTEGER AS t FROM dt JOIN bd ON contains(flat, ' ' || rec || ' ')"""
+SQL["contamination_spans"] = f"""WITH bd AS ({sql_records('bench')}), dt AS (SELECT doc_id, ' ' || array_to_string(regexp_extract_all(lower(text), '{WORDS}'), ' ') || ' ' AS flat FROM documents),
+pl AS (SELECT doc_id, rid AS item, (len(string_split(flat[1:strpos(flat, ' ' || rec || ' ')], ' ')) - 1)::INTEGER AS t, len(toks) AS n FROM dt JOIN bd ON contains(flat, ' ' || rec || ' '))
+SELECT doc_id, item, t, (t + n - 1)::INTEGER AS u, 1.0::DOUBLE AS score FROM pl"""
 
 
 @query
 def page_spans(spark, sf_dir):
-    toks = stored(word_rows(workloads.page_texts(spark, sf_dir, 20)), "tokens")
-    return batch.segmented(toks, index_of(spark, sf_dir, "author"), K, EPS, 4)
+    """Whole web pages without markup against the title dictionary."""
+    toks = stored(word_rows(workloads.page_texts(spark, sf_dir)), "tokens")
+    return batch.segmented(toks, index_of(spark, sf_dir, "title"), K, EPS, 4)
 
 
-SQL["page_spans"] = sql_batch("author", longest=4, texts="texts AS (SELECT page_id AS text_id, regexp_replace(regexp_extract(html, '<title>([^<]*)</title>', 1), '&[a-z]+;', ' ', 'g') AS text FROM pages ORDER BY page_id LIMIT 20)")
+_BARE = "html"
+for _pattern in workloads.MARKUP:
+    _BARE = f"regexp_replace({_BARE}, '{_pattern}', ' ', 'g')"
+SQL["page_spans"] = sql_batch("title", longest=4, texts=f"texts AS (SELECT page_id AS text_id, {_BARE} AS text FROM pages)")
 
 
 @query

@@ -53,7 +53,8 @@ def stream_dedup(spark, sf_dir):
     return once.groupBy("event_type").agg(F.count("*").alias("n"))
 
 
-@query()
+@query("""SELECT strftime(s, '%Y-%m-%d %H:%M:%S') AS start, event_type, n FROM (SELECT time_bucket(INTERVAL 1 DAY, ts, TIMESTAMP '1970-01-01') AS s, event_type, count(*) AS n FROM events GROUP BY 1, 2)
+WHERE s + INTERVAL 1 DAY <= (SELECT max(ts) - INTERVAL 2 DAY FROM events)""")
 def stream_late(spark, sf_dir):
     """Append mode gives only windows that the watermark has passed."""
     return _out(streams.drained(streams.windowed(streams.timed(events(spark, sf_dir), "2 days"), "1 day"), "late"))
@@ -69,7 +70,7 @@ def stream_interval_join(spark, sf_dir):
 @query("SELECT conv_id, count(*) AS turns, sum(len(string_split(text, ' ')))::BIGINT AS tokens FROM conversations GROUP BY conv_id")
 def stream_state(spark, sf_dir):
     turns = streams.file_stream(spark, table(spark, sf_dir, "conversations"), f"{sf_dir}/conversations.parquet*")
-    spark_out = streams.drained(streams.running_tokens(turns), "state", "update")
+    spark_out = streams.drained(streams.running_tokens(turns), "state", "update", ["conv_id"])
     return spark_out
 
 

@@ -1,4 +1,10 @@
-"""Top-k for every span of a text at once: reference semantics, and three ways to share or not share the work."""
+"""Top-k for every span of a text at once: reference semantics, and three ways to share or not share the work.
+
+Each way has two plans of equal results. ``held``: workers hold the dictionary and go through the texts; nothing but the
+texts' own tokens is shuffled. ``join``: postings are joined to tokens, for dictionaries that no worker can hold. ``auto``
+takes the first up to a checked number of postings. A text without tokens has no rows, spans of unknown words only have
+none; tokens are rows (text_id, pos, tok) with positions from 1 without gaps, each (text_id, pos) once.
+"""
 
 from __future__ import annotations
 
@@ -7,6 +13,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from segmatch.functions.weights import added_weight
+from segmatch.operators import held
 from segmatch.operators.bounds import KEYS, global_strong, grid, known_tokens, over, span_sizes, span_vectors, spans, split_strong_weak
 from segmatch.operators.topk import all_lists, empty, rank, simple
 from segmatch.plans.index import DictIndex
@@ -17,9 +24,25 @@ def exact(tokens: DataFrame, ix: DictIndex, k: int = 10, eps: float = 0.5, longe
     return empty(KEYS, tokens) if eps >= 1 else all_lists(span_vectors(tokens, ix, longest, oov), ix, KEYS, k, eps, strict)
 
 
-def iterative(tokens: DataFrame, ix: DictIndex, k: int = 10, eps: float = 0.5, longest: int = 6, oov: str = "rare", order: str = "weight") -> DataFrame:
+def by_held(tokens: DataFrame, ix: DictIndex, method: str, k: int, eps: float, longest: int, oov: str, strict: bool, **how) -> DataFrame:
+    """Searches in workers; with several shards of records, the best of each are ranked together."""
+    found = held.search_texts(tokens, ix, method, k, eps, longest, oov, strict, **how)
+    if len(held.held(ix)) > 1:
+        return rank(found.drop("rank"), KEYS, k)
+    return found.withColumn("score", F.round("score", 6))
+
+
+def joins(ix: DictIndex, plan: str) -> bool:
+    return plan == "join" or plan == "auto" and not held.shards_of(ix)
+
+
+def iterative(tokens: DataFrame, ix: DictIndex, k: int = 10, eps: float = 0.5, longest: int = 6, oov: str = "rare", order: str = "weight", strict: bool = False, plan: str = "auto") -> DataFrame:
     """Independent searches, one for each span, that share nothing but fetched lists and records."""
-    return simple(spans(known_tokens(tokens, ix, oov), longest), ix, KEYS, k, eps, order)
+    if eps >= 1:
+        return empty(KEYS, tokens)
+    if not joins(ix, plan):
+        return by_held(tokens, ix, "iterative", k, eps, longest, oov, strict, order=order)
+    return simple(spans(known_tokens(tokens, ix, oov), longest), ix, KEYS, k, eps, order, strict=strict)
 
 
 def merged_runs(tokens: DataFrame, ix: DictIndex, longest: int) -> DataFrame:
@@ -40,14 +63,16 @@ def _ready(tokens: DataFrame, ix: DictIndex, oov: str) -> DataFrame:
     return known_tokens(tokens.withColumn("last", F.max("pos").over(W.partitionBy("text_id"))), ix, oov)
 
 
-def progressive(tokens: DataFrame, ix: DictIndex, k: int = 10, eps: float = 0.5, longest: int = 6, oov: str = "rare") -> DataFrame:
-    """Full merges of all lists along the text, without bounds."""
+def progressive(tokens: DataFrame, ix: DictIndex, k: int = 10, eps: float = 0.5, longest: int = 6, oov: str = "rare", strict: bool = False, plan: str = "auto") -> DataFrame:
+    """Full merges of all lists along the text, without bounds; stop-word lists too, as the method says."""
     if eps >= 1:
         return empty(KEYS, tokens)
+    if not joins(ix, plan):
+        return by_held(tokens, ix, "progressive", k, eps, longest, oov, strict)
     ready = _ready(tokens, ix, oov)
     sizes = span_sizes(ready, longest, ix.norm).where("size is not null")
     scored = merged_runs(ready, ix, longest).join(sizes, KEYS).withColumn("score", F.col("num") / F.col("size"))
-    return rank(scored.where(over(F.col("score"), eps)), KEYS, k)
+    return rank(scored.where(over(F.col("score"), eps, strict)), KEYS, k)
 
 
 def segmented_parts(tokens: DataFrame, ix: DictIndex, k: int, eps: float, longest: int, oov: str) -> tuple[DataFrame, DataFrame, DataFrame]:
@@ -66,16 +91,19 @@ def segmented_parts(tokens: DataFrame, ix: DictIndex, k: int, eps: float, longes
     return partial, weak, profile
 
 
-def segmented(tokens: DataFrame, ix: DictIndex, k: int = 10, eps: float = 0.5, longest: int = 6, oov: str = "rare") -> DataFrame:
+def segmented(tokens: DataFrame, ix: DictIndex, k: int = 10, eps: float = 0.5, longest: int = 6, oov: str = "rare", strict: bool = False, plan: str = "auto", short: int | None = None) -> DataFrame:
     """Complete merges of globally strong lists only, shared by all spans; three cases.
 
     All tokens strong: the merge is exact. All weak: no result. Mixed: candidates by the weak tokens' bound, and exact
-    scores by point queries, each record once for a text.
+    scores by point queries. ``short``: spans up to this length are searched alone and make no token strong, 0 for none,
+    None for the length at which least is read; it changes no result. The join plan shares merges by all spans.
     """
     if eps >= 1:
         return empty(KEYS, tokens)
+    if not joins(ix, plan):
+        return by_held(tokens, ix, "segmented", k, eps, longest, oov, strict, short=short)
     if eps <= 0:
-        return progressive(tokens, ix, k, eps, longest, oov)
+        return progressive(tokens, ix, k, eps, longest, oov, strict, plan)
     partial, weak, _ = segmented_parts(tokens, ix, k, eps, longest, oov)
     # The k-th partial score of mixed spans is a bar of its own; pure spans need none.
     place = F.row_number().over(W.partitionBy(*KEYS).orderBy(F.desc("partial")))
@@ -87,7 +115,7 @@ def segmented(tokens: DataFrame, ix: DictIndex, k: int = 10, eps: float = 0.5, l
     records = ix.postings.join(mixed.select("rid").distinct(), "rid", "left_semi")
     rest = mixed.join(weak, KEYS).join(records, ["rid", "tok"]).groupBy(*KEYS, "rid").agg(F.sum(F.col("w") * F.col("v")).alias("rest"))
     full = mixed.join(rest, [*KEYS, "rid"], "left").select(*KEYS, "rid", (F.col("partial") + F.coalesce("rest", F.lit(0.0))).alias("score"))
-    return rank(pure.unionByName(full).where(over(F.col("score"), eps)), KEYS, k)
+    return rank(pure.unionByName(full).where(over(F.col("score"), eps, strict)), KEYS, k)
 
 
 METHODS = {"exact": exact, "iterative": iterative, "progressive": progressive, "segmented": segmented}

@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 
 from segmatch.operators.batch import segmented_parts
 from segmatch.operators.bounds import KEYS, global_strong, span_vectors, split_strong_weak
+from segmatch.operators.held import LOOK, OVERHEAD, measure
 from segmatch.operators.topk import candidates
 from segmatch.plans.index import DictIndex
 
@@ -92,3 +93,37 @@ def units(tokens: DataFrame, ix: DictIndex, longest: int, eps: float, k: int) ->
     strong = sized.join(global_strong(parted), ["text_id", "tok"], "left_semi")
     segmented = strong.join(df, "tok").agg(F.lit("segmented").alias("method"), F.sum(F.col("df") * width).alias("postings"))
     return iterative.unionByName(progressive).unionByName(segmented)
+
+
+#: Units of one record asked for: about the entries of its vector.
+POINT = 20.0
+
+
+def with_units(measured: DataFrame) -> DataFrame:
+    """Add ``units``: postings merged, rows looked through, records asked for and searches started, weighed as they cost."""
+    units = F.col("merged") + F.lit(LOOK) * F.col("scanned") + F.lit(POINT) * F.col("points") + F.lit(OVERHEAD) * F.col("searches")
+    return measured.withColumn("units", units)
+
+
+def work(tokens: DataFrame, ix: DictIndex, methods: list[str], longest: int, eps: float, k: int) -> DataFrame:
+    """(method, texts, searches, fetches, lists, merged, scanned, points, records, units) of each method over all texts."""
+    got = with_units(measure(tokens, ix, methods, k, eps, longest))
+    sums = [F.sum(c).alias(c) for c in ("searches", "fetches", "lists", "merged", "scanned", "points", "records", "units")]
+    return got.groupBy("method").agg(F.count("*").alias("texts"), *sums)
+
+
+def curve(measured: DataFrame) -> DataFrame:
+    """(place, text_id, and ms and units of each method), texts by rising milliseconds of Iterative."""
+    got = with_units(measured).groupBy("text_id").pivot("method", ["iterative", "segmented", "lower_bound"]).agg(F.first("ms").alias("ms"), F.first("units").alias("units"))
+    return got.withColumn("place", F.row_number().over(W.orderBy("iterative_ms", "text_id")))
+
+
+def ratios(measured: DataFrame) -> DataFrame:
+    """(pair, mean, greatest, total): ratios of milliseconds of two methods over texts, and of their sums."""
+    by = measured.groupBy("text_id").pivot("method", ["iterative", "progressive", "segmented", "lower_bound"]).agg(F.first("ms"))
+    out = None
+    for a, b in (("iterative", "segmented"), ("segmented", "lower_bound"), ("progressive", "iterative")):
+        r = F.col(a) / F.col(b)
+        row = by.agg(F.lit(f"{a}/{b}").alias("pair"), F.avg(r).alias("mean"), F.max(r).alias("greatest"), (F.sum(a) / F.sum(b)).alias("total"))
+        out = row if out is None else out.unionByName(row)
+    return out

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from segmatch.functions.text import unit_rows
-from segmatch.operators import batch, bounds, bviterbi, features, topk, viterbi
+from segmatch.operators import batch, bounds, bviterbi, features, held_decode, topk, viterbi
 from segmatch.operators.model import Model
 from segmatch.plans.index import DictIndex
 from segmatch.sources.tables import stored
@@ -22,14 +22,20 @@ def matches(texts: DataFrame, indexes: dict[str, DictIndex], longest: dict[str,
 
 
 def exact_spans(texts: DataFrame, model: Model, indexes: dict[str, DictIndex], method: str = "segmented", eps: float = 0.5) -> DataFrame:
-    longest = {d: int(model.longest[y]) for y in range(len(model.labels)) for d in indexes if model.state[y, model.features.index(d)] != 0} if indexes else {}
-    longest = {d: longest.get(d, model.top) for d in indexes}
-    found = matches(texts, indexes, longest, method, eps) if indexes else {}
+    longest = {d: x for d, x in held_decode.longest_spans(model).items() if d in indexes}
+    found = matches(texts, {d: indexes[d] for d in longest}, longest, method, eps)
     empty = texts.sparkSession.createDataFrame([], "text_id long, t int, u int, score double")
     found = {d: found.get(d, empty) for d in model.dicts}
     return features.with_matches(features.span_rows(features.unit_texts(texts), model.top), found)
 
 
+def with_empty(decoded: DataFrame, texts: DataFrame) -> DataFrame:
+    """Add a row with the score 0 and no spans for each text without units, which has no spans to be decoded."""
+    none = features.unit_texts(texts).where(F.coalesce(F.size("units"), F.lit(0)) <= 0)
+    segs = F.array().cast(decoded.schema["segs"].dataType)
+    return decoded.select("text_id", "score", "segs").unionByName(none.select("text_id", F.lit(0.0).alias("score"), segs.alias("segs")))
+
+
 def initial_bounds(texts: DataFrame, ix: DictIndex, longest: int, init: str = "stats", eps: float = 0.5) -> DataFrame:
     """(text_id, t, u, lo, hi, exact): ``trivial`` 0 and 1, ``stats`` from token statistics, ``partial`` from merged strong lists."""
     tokens = unit_rows(texts)
@@ -56,35 +62,38 @@ def exact_of(asked: DataFrame, texts: DataFrame, ix: DictIndex, eps: float) -> D
     return asked.join(best, bounds.KEYS, "left").select(*bounds.KEYS, F.coalesce("score", F.lit(0.0)).alias("score"))
 
 
-def bounded(texts: DataFrame, model: Model, indexes: dict[str, DictIndex], init: str = "stats", eps: float = 0.5, width: int = 16, rounds: int = 200) -> tuple[DataFrame, dict]:
-    """Decode in rounds: a search in each text's worker asks for spans, one distributed lookup answers all texts.
+def bounded(texts: DataFrame, model: Model, indexes: dict[str, DictIndex], init: str = "stats", eps: float = 0.5, width: int = 16) -> tuple[DataFrame, dict]:
+    """Decode in rounds, for dictionaries that no worker holds: a search in each text's worker asks for features of spans,
+    one distributed lookup for each dictionary answers all texts.
 
-    The search is built anew from the bounds of each round, so nothing but bounds is kept. Texts with an answer leave.
+    The search is built anew from the bounds of each round, so nothing but bounds is kept. Texts with an answer leave; each
+    round makes at least one feature of every other text exact, and asks for twice as many as the one before, so all texts
+    are answered. A text without units has the score 0 and no spans.
     """
     spans = features.span_rows(features.unit_texts(texts), model.top)
-    longest = {d: model.top for d in indexes}
+    longest = held_decode.longest_spans(model)
     table = stored(features.with_bounds(spans, {d: initial_bounds(texts, indexes[d], longest[d], init, eps) for d in model.dicts}), "bounds")
     answers, cost = [], {"rounds": 0, "refined": 0}
-    for _ in range(rounds):
+    at = len(features.CHEAP)
+    while True:
         got = stored(bviterbi.step(table, model, width), "round")
         answers.append(got.where("t is null").select("text_id", "score", "segs"))
-        asked = got.where("t is not null").select("text_id", "t", "u").distinct()
+        asked = got.where("t is not null").select("text_id", "t", "u", "dict").distinct()
         n = asked.count()
         cost = {"rounds": cost["rounds"] + 1, "refined": cost["refined"] + n}
         if not n:
             break
-        known = asked
-        for d in model.dicts:
-            known = known.join(exact_of(asked, texts, indexes[d], eps).withColumnRenamed("score", f"x_{d}"), bounds.KEYS)
-        k = len(features.CHEAP)
-        x = F.array(*[F.col(f"x_{d}") for d in model.dicts])
-        fixed = lambda c: F.when(x[0].isNull(), F.col(c)).otherwise(F.concat(F.slice(c, 1, k), x))
-        still = table.join(asked.select("text_id").distinct(), "text_id", "left_semi").join(known, bounds.KEYS, "left")
-        table = stored(still.select("text_id", "n", "t", "u", fixed("lo").alias("lo"), fixed("hi").alias("hi")), "bounds")
+        table = table.join(asked.select("text_id").distinct(), "text_id", "left_semi")
+        for j, d in enumerate(model.dicts):
+            known = exact_of(asked.where(F.col("dict") == d).select("text_id", "t", "u"), texts, indexes[d], eps)
+            put = lambda c, j=j: F.when(F.col("score").isNull(), F.col(c)).otherwise(F.transform(c, lambda x, i: F.when(i == at + j, F.col("score")).otherwise(x)))
+            table = table.join(known, bounds.KEYS, "left").withColumns({"lo": put("lo"), "hi": put("hi")}).drop("score")
+        table = stored(table.select("text_id", "n", "t", "u", "lo", "hi"), "bounds")
+        width *= 2
     out = answers[0]
     for a in answers[1:]:
         out = out.unionByName(a)
-    return out, cost
+    return with_empty(out, texts), cost
 
 
 def choose(texts: DataFrame, ix: DictIndex, longest: int, eps: float = 0.5) -> str:
@@ -95,12 +104,19 @@ def choose(texts: DataFrame, ix: DictIndex, longest: int, eps: float = 0.5) -> s
     return "bounded" if mean >= BOUNDED_FROM else "segmented"
 
 
-def run(texts: DataFrame, model: Model, indexes: dict[str, DictIndex], method: str = "segmented", eps: float = 0.5, init: str = "stats", width: int = 16) -> DataFrame:
-    """(text_id, score, segs): ``none`` uses no dictionary; ``iterative``, ``progressive``, ``segmented``, ``bounded`` or ``auto``."""
+def run(texts: DataFrame, model: Model, indexes: dict[str, DictIndex], method: str = "segmented", eps: float = 0.5, init: str = "stats", width: int = 16, plan: str = "auto") -> DataFrame:
+    """(text_id, score, segs) of texts (text_id, text): one row for each, with score 0 and no spans where it has no units.
+
+    ``none`` uses no dictionary; ``iterative``, ``progressive``, ``segmented``, ``bounded`` or ``auto``. Null texts count as
+    empty; of equal scores, the one with shorter last spans, then of earlier labels, is the answer of exact decoding.
+    ``plan``: as in ``batch``; ``held`` goes over the texts once, whatever the method.
+    """
     if method == "none" or eps >= 1:
-        return viterbi.decode(exact_spans(texts, model, {}), model)
+        method, indexes = "none", {}
     if method == "auto":
         method = choose(texts, max(indexes.values(), key=lambda ix: ix.n), model.top, eps)
+    if plan == "held" or plan == "auto" and held_decode.fits(indexes):
+        return held_decode.decode_texts(texts, model, indexes, method, eps, init).select("text_id", "score", "segs")
     if method == "bounded":
         return bounded(texts, model, indexes, init, eps, width)[0]
-    return viterbi.decode(exact_spans(texts, model, indexes, method, eps), model)
+    return with_empty(viterbi.decode(exact_spans(texts, model, indexes, method, eps), model), texts)

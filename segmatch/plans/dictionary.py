@@ -24,9 +24,10 @@ def numbered(recs: DataFrame) -> DataFrame:
     return keyed.withColumn("own", own).join(starts, "head").select(rid, "rec", F.split("rec", " ").alias("toks"))
 
 
-def pieces(docs: DataFrame, split: str, least: int, most: int) -> DataFrame:
+def pieces(docs: DataFrame, split: str, least: int, most: int | None) -> DataFrame:
     toks = docs.select(F.explode(F.split("text", split)).alias("s")).select(words(F.col("s")).alias("toks"))
-    return toks.where(F.size("toks").between(least, most)).select(F.array_join("toks", " ").alias("rec")).distinct()
+    fits = F.size("toks") >= least if most is None else F.size("toks").between(least, most)
+    return toks.where(fits).select(F.array_join("toks", " ").alias("rec")).distinct()
 
 
 def titles(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -52,8 +53,8 @@ def venues(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def passages(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Sentences of benchmark items, of 3 to 20 words."""
-    return numbered(pieces(table(spark, sf_dir, "benchmark").select("text"), r"[.!?\n]+", 3, 20))
+    """Sentences of benchmark items, of 3 words or more."""
+    return numbered(pieces(table(spark, sf_dir, "benchmark").select("text"), r"[.!?\n]+", 3, None))
 
 
 def names(spark: SparkSession, sf_dir: str, source: str, column: str) -> DataFrame:

@@ -24,6 +24,14 @@ class DictIndex:
     tokens: int
     norm: str = "l2"
     idf_kind: str = "plain"
+    postings_n: int | None = None
+    shards: list | None = None
+
+    def size(self) -> int:
+        """Number of postings, counted once."""
+        if self.postings_n is None:
+            self.postings_n = self.postings.count()
+        return self.postings_n
 
     def lookup(self) -> DataFrame:
         """Statistics, as a broadcast side only where their size is known to be small."""
@@ -55,7 +63,11 @@ def term_counts(dictionary: DataFrame) -> DataFrame:
 
 def weighted(dictionary: DataFrame, n: int, norm: str = "l2", idf_kind: str = "plain") -> DataFrame:
     """(rid, tok, tf, df, idf, v) of all records; a record of zero length has no v."""
-    tf = term_counts(dictionary)
+    return weigh_counts(term_counts(dictionary), n, norm, idf_kind)
+
+
+def weigh_counts(tf: DataFrame, n: int, norm: str = "l2", idf_kind: str = "plain") -> DataFrame:
+    """As ``weighted``, from term counts (rid, tok, tf) of ``n`` records."""
     df = tf.groupBy("tok").agg(F.count("*").alias("df")).withColumn("idf", idf(F.lit(n), F.col("df"), idf_kind))
     rows = tf.join(df, "tok").withColumn("raw", raw_weight(F.col("tf"), F.col("idf")))
     size = rows.groupBy("rid").agg(divisor(F.sum(F.col("raw") * F.col("raw")), norm).alias("size"))

@@ -11,29 +11,33 @@ from segmatch.plans import dictionary
 from segmatch.sources.tables import table
 
 
-def articles(spark: SparkSession, sf_dir: str, most: int = 20) -> DataFrame:
-    """(text_id, text) of the first benchmark items."""
+def articles(spark: SparkSession, sf_dir: str, most: int | None = None) -> DataFrame:
+    """(text_id, text) of all benchmark items, or of a workload of the ``most`` first."""
     items = table(spark, sf_dir, "benchmark").select(F.col("item_id").alias("text_id"), "text")
-    return items.orderBy("text_id").limit(most)
+    return items if most is None else items.orderBy("text_id").limit(most)
 
 
-def citations(spark: SparkSession, sf_dir: str, most: int = 20, tokens: int = 28) -> DataFrame:
-    """(text_id, text) of the first conversation turns, cut to so many words."""
+def citations(spark: SparkSession, sf_dir: str, most: int | None = None, tokens: int | None = None) -> DataFrame:
+    """(text_id, text) of all conversation turns; or, as an experiment's workload, the ``most`` first, cut to ``tokens`` words."""
     key = (F.col("conv_id") * 100 + F.col("turn")).alias("text_id")
-    turns = table(spark, sf_dir, "conversations").select(key, F.array_join(F.slice(words(F.col("text")), 1, tokens), " ").alias("text"))
-    return turns.groupBy("text_id").agg(F.min("text").alias("text")).orderBy("text_id").limit(most)
+    said = words(F.col("text"))
+    turns = table(spark, sf_dir, "conversations").select(key, F.array_join(said if tokens is None else F.slice(said, 1, tokens), " ").alias("text"))
+    turns = turns.groupBy("text_id").agg(F.min("text").alias("text"))
+    return turns if most is None else turns.orderBy("text_id").limit(most)
 
 
-def article_words(spark: SparkSession, sf_dir: str, most: int = 20) -> DataFrame:
+def article_words(spark: SparkSession, sf_dir: str, most: int | None = None) -> DataFrame:
     return word_rows(articles(spark, sf_dir, most))
 
 
-def order_lines(spark: SparkSession, sf_dir: str, most: int = 100) -> DataFrame:
-    """(text_id, customer, nation, part, brand, supplier): one line of each of the first orders."""
+def order_lines(spark: SparkSession, sf_dir: str, most: int | None = None) -> DataFrame:
+    """(text_id, customer, nation, part, brand, supplier): one line of each order, or of the ``most`` first orders."""
     line = F.row_number().over(W.partitionBy("l_orderkey").orderBy("l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice"))
-    orders = table(spark, sf_dir, "orders").select("o_orderkey", "o_custkey").orderBy("o_orderkey", "o_custkey").limit(most)
+    orders = table(spark, sf_dir, "orders").select("o_orderkey", "o_custkey")
+    if most is not None:
+        orders = F.broadcast(orders.orderBy("o_orderkey", "o_custkey").limit(most))
     lines = table(spark, sf_dir, "lineitem").select("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice")
-    lines = lines.join(F.broadcast(orders), F.col("l_orderkey") == F.col("o_orderkey")).withColumn("line", line).where("line = 1")
+    lines = lines.join(orders, F.col("l_orderkey") == F.col("o_orderkey")).withColumn("line", line).where("line = 1")
     nation = table(spark, sf_dir, "nation").select("n_nationkey", "n_name")
     return (
         lines.join(table(spark, sf_dir, "customer").select("c_custkey", "c_name", "c_nationkey"), F.col("o_custkey") == F.col("c_custkey"))
@@ -57,7 +61,7 @@ def field_spans(parts: list[tuple[Column, Column]]) -> Column:
     return F.filter(F.array(*out), lambda s: s["u"] >= s["t"])
 
 
-def labelled_orders(spark: SparkSession, sf_dir: str, most: int = 100) -> DataFrame:
+def labelled_orders(spark: SparkSession, sf_dir: str, most: int | None = None) -> DataFrame:
     """(text_id, text, segs): an order line as text, its fields as gold spans."""
     rows = order_lines(spark, sf_dir, most)
     parts: list[tuple[Column, Column]] = []
@@ -79,11 +83,12 @@ def order_indexes(spark: SparkSession, sf_dir: str) -> dict[str, DataFrame]:
     }
 
 
-def labelled_citations(spark: SparkSession, sf_dir: str, most: int = 500, flip: int = 0) -> DataFrame:
+def labelled_citations(spark: SparkSession, sf_dir: str, most: int = 500, flip: int = 0, marks: bool = True) -> DataFrame:
     """(text_id, text, segs): records of a title, an author and a venue in two orders, with a change of the title or author.
 
     Record k takes rid (k*7919, k*104729, k*31) modulo the dictionary's size; k + ``flip`` modulo 2 sets the order, k modulo
     5 the change: none, last title word dropped, first two swapped, a word put in, the author's first word an initial.
+    Without ``marks``, no delimiters part the fields.
     """
     ks = spark.range(most).select(F.col("id").alias("k"))
     out = ks
@@ -108,10 +113,17 @@ def labelled_citations(spark: SparkSession, sf_dir: str, most: int = 500, flip:
     label = lambda x, y: F.when(first, F.lit(x)).otherwise(F.lit(y))
     one, two = F.when(first, author).otherwise(title), F.when(first, title).otherwise(author)
     parts = [(one, label("Author", "Title")), (comma, F.lit("other")), (two, label("Title", "Author")), (dot, F.lit("other")), (venue, F.lit("Venue"))]
+    parts = parts if marks else parts[::2]
     return out.select(F.col("k").alias("text_id"), F.array_join(F.concat(*[p for p, _ in parts]), " ").alias("text"), field_spans(parts).alias("segs"))
 
 
-def page_texts(spark: SparkSession, sf_dir: str, most: int) -> DataFrame:
-    """(text_id, text) of web pages without markup: titles, for short texts."""
-    bare = F.regexp_replace(F.regexp_extract("html", r"<title>([^<]*)</title>", 1), r"&[a-z]+;", " ")
-    return table(spark, sf_dir, "pages").select(F.col("page_id").alias("text_id"), bare.alias("text")).orderBy("text_id").limit(most)
+def page_texts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(text_id, text) of all web pages: their whole html without scripts, styles, tags and character references."""
+    bare = F.col("html")
+    for pattern in MARKUP:
+        bare = F.regexp_replace(bare, pattern, " ")
+    return table(spark, sf_dir, "pages").select(F.col("page_id").alias("text_id"), bare.alias("text"))
+
+
+#: What ``page_texts`` takes out, in this order.
+MARKUP = [r"(?s)<!--.*?-->", r"(?s)<script.*?</script>", r"(?s)<style.*?</style>", r"(?s)<[^>]*>", r"&#?[a-zA-Z0-9]+;"]

@@ -7,6 +7,7 @@ from collections.abc import Callable, Iterator
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from segmatch.functions.text import word_rows
 from segmatch.operators import batch
@@ -19,17 +20,27 @@ def file_stream(spark: SparkSession, source: DataFrame, path: str) -> DataFrame:
     return spark.readStream.schema(source.schema).option("maxFilesPerTrigger", 4).parquet(path)
 
 
-def drained(stream: DataFrame, label: str, mode: str = "append") -> DataFrame:
-    """Run a stream over all that is there, into files, and read them; ``complete`` results go through foreachBatch."""
+def drained(stream: DataFrame, label: str, mode: str = "append", keys: list[str] | None = None) -> DataFrame:
+    """Run a stream over all that is there, into files, and read them.
+
+    ``append`` results are written as they come. Each batch of a ``complete`` result replaces the one before. Of ``update``
+    results, with the ``keys`` of a row, each key's row of the last batch that has it counts; batches are files of their
+    own, so that one which is run again replaces itself.
+    """
     spark = stream.sparkSession
     out, state = scratch(spark, label), scratch(spark, f"{label}-state")
-    writer = stream.writeStream.option("checkpointLocation", state).trigger(availableNow=True)
+    writer = stream.writeStream.option("checkpointLocation", state).trigger(availableNow=True).outputMode(mode)
     if mode == "append":
-        query = writer.outputMode("append").format("parquet").start(out)
-    else:
-        query = writer.outputMode(mode).foreachBatch(lambda df, _: df.write.mode("overwrite").parquet(out)).start()
-    query.awaitTermination()
-    return spark.read.schema(stream.schema).parquet(out)
+        writer.format("parquet").start(out).awaitTermination()
+        return spark.read.schema(stream.schema).parquet(out)
+    if mode == "update" and not keys:
+        raise ValueError("rows of an update need keys")
+    writer.foreachBatch(lambda df, n: df.write.mode("overwrite").parquet(f"{out}/batch={n if mode == 'update' else 0}")).start().awaitTermination()
+    if mode == "complete":
+        return spark.read.schema(stream.schema).parquet(f"{out}/batch=0")
+    rows = spark.read.schema(T.StructType([*stream.schema.fields, T.StructField("batch", T.LongType())])).parquet(out)
+    last = F.max_by(F.struct(*[c for c in rows.columns if c not in keys]), "batch").alias("last")
+    return rows.groupBy(*keys).agg(last).select(*keys, "last.*").drop("batch")
 
 
 def timed(events: DataFrame, late: str = "1 hour") -> DataFrame:

@@ -5,7 +5,7 @@ from __future__ import annotations
 import numpy as np
 import pytest
 
-from segmatch.operators import bviterbi, viterbi
+from segmatch.operators import bviterbi, held_decode, viterbi
 from segmatch.operators.features import CHEAP
 from segmatch.operators.model import Model
 
@@ -38,10 +38,34 @@ def test_search_finds_the_optimum(seed):
     c = bviterbi.chart(model, n, t, u, lo, hi)
     assert (c.rest_low <= c.rest_high + 1e-9).all() and c.rest_low[0, m] <= best + 1e-9 <= c.rest_high[0, m] + 2e-9
     open_ = bviterbi.inexact_spans(model, n, t, u, lo, hi)
-    some = int(open_.any(axis=2).sum())
-    at = {(a, b): i for i, (a, b) in enumerate(zip(t.tolist(), u.tolist(), strict=True))}
-    got = bviterbi.search(model, n, c, open_, lambda a, b: f[at[a, b]] @ model.state.T)
-    assert abs(got.score - best) < 1e-9 and got.refined <= some and got.peak <= n * model.top * m * 4
+    some = int((bviterbi.open_features(lo, hi) & (model.state != 0).any(axis=0)).sum())
+    bounds = bviterbi.Bounds(model, t, u, lo, hi, None)
+    bounds.ask = lambda a, b, k: f[bounds.place[a, b], k]
+    got = bviterbi.search(model, n, c, open_, bounds.refine)
+    assert abs(got.score - best) < 1e-9 and bounds.lookups <= some and got.peak <= n * model.top * m
+    assert sum(table[b, b - a + 1, y] for a, b, y in got.path) + sum(model.step[p, y] for p, (*_, y) in zip([m, *[y for *_, y in got.path]], got.path, strict=False)) == pytest.approx(best)
+
+
+@pytest.mark.parametrize("seed", range(30))
+def test_lookups_are_of_single_features(seed):
+    """Two dictionaries of different labels: only features that a label weighs are looked up, each once."""
+    rng = np.random.default_rng(100 + seed)
+    n, top = int(rng.integers(2, 8)), 3
+    model = Model.zero(["A", "B", "other"], ["a", "b"], {"A": top, "B": top, "other": 1})
+    model.state[:] = rng.normal(size=model.state.shape).round(1)
+    model.state[:, -2:] = [[2.0, 0.0], [0.0, -1.5], [0.0, 0.0]]
+    t, u = held_decode.span_ends(n, top)
+    f = rng.random((len(t), len(CHEAP) + 2)).round(2)
+    lo, hi = f.copy(), f.copy()
+    lo[:, -2:], hi[:, -2:] = 0.0, 1.0
+    asked = []
+    bounds = bviterbi.Bounds(model, t, u, lo, hi, None)
+    bounds.ask = lambda a, b, k: (asked.append((a, b, k)), f[bounds.place[a, b], k])[1]
+    c = bviterbi.chart(model, n, t, u, lo, hi)
+    got = bviterbi.search(model, n, c, bviterbi.inexact_spans(model, n, t, u, lo, hi), bounds.refine)
+    best, _ = viterbi.best_path(model, viterbi.scores(model, n, t, u, f))
+    assert abs(got.score - best) < 1e-9 and len(asked) == len(set(asked)) == bounds.lookups <= 2 * len(t)
+    assert got.peak <= n * top * 3
 
 
 def test_all_path_sum():
@@ -72,9 +96,30 @@ def test_rounds_equal_exact_decoding(spark, sf):
     texts = rows.select("text_id", "text")
     model = Model.by_hand({"Nation": "nation", "Part": "part"})
     ixs = {d: index.build(workloads.order_indexes(spark, sf)[d]) for d in model.dicts}
-    exact = extract.run(texts, model, ixs, "segmented")
+    texts = texts.unionByName(spark.createDataFrame([(-1, ""), (-2, None), (-3, " ")], "text_id long, text string"))
+    exact = extract.run(texts, model, ixs, "segmented", plan="join")
     got, used = extract.bounded(texts, model, ixs, width=64)
-    assert metrics.differing(exact, got).first()["differing"] == 0 and used["rounds"] >= 1
+    assert metrics.differing(exact, got).first()["differing"] == 0 and used["rounds"] >= 1 and got.count() == 9
+    assert {r["text_id"]: (r["score"], len(r["segs"])) for r in got.where("text_id < 0").collect()} == {-1: (0.0, 0), -2: (0.0, 0), -3: (0.0, 0)}
+    for method, init in (("none", "stats"), ("iterative", "stats"), ("progressive", "stats"), ("segmented", "stats"), ("bounded", "stats"), ("bounded", "trivial"), ("bounded", "partial"), ("auto", "stats")):
+        held = extract.run(texts, model, ixs, method, init=init)
+        want = extract.run(texts, model, ixs, "none", plan="join") if method == "none" else exact
+        assert metrics.differing(want, held).first()["differing"] == 0, (method, init)
+
+
+def test_rounds_answer_long_texts(spark, sf):
+    """Few spans asked for in the first round, trivial bounds: no text is lost."""
+    from segmatch.operators import extract
+    from segmatch.plans import index, workloads
+
+    d = workloads.order_indexes(spark, sf)["part"]
+    ixs = {"part": index.build(d)}
+    words = [w for r in d.orderBy("rid").limit(40).collect() for w in [*r["toks"], ","]]
+    texts = spark.createDataFrame([(1, " ".join(words[:30])), (2, " ".join(words[:3]))], "text_id long, text string")
+    model = Model.by_hand({"Part": "part"}, 3)
+    got, used = extract.bounded(texts, model, ixs, "trivial", width=8)
+    want = {r["text_id"]: r["score"] for r in extract.run(texts, model, ixs, "segmented").collect()}
+    assert {r["text_id"]: r["score"] for r in got.collect()} == want and len(want) == 2 and used["rounds"] > 2
 
 
 def toy_case(part_bias):
@@ -104,8 +149,10 @@ def test_worked_decoding(bias, best, init, inexact, refined):
     t, u = (np.array(x) for x in zip(*spans, strict=True))
     open_ = bviterbi.inexact_spans(model, 5, t, u, lo, hi)
     assert int(open_.any(axis=2).sum()) == inexact
-    at = {s: i for i, s in enumerate(spans)}
-    got = bviterbi.search(model, 5, bviterbi.chart(model, 5, t, u, lo, hi), open_, lambda a, b: f[at[a, b]] @ model.state.T)
-    assert abs(got.score - best) < 1e-6 and got.refined == refined
+    chart = bviterbi.chart(model, 5, t, u, lo, hi)
+    bounds = bviterbi.Bounds(model, t, u, lo, hi, None)
+    bounds.ask = lambda a, b, k: f[bounds.place[a, b], k]
+    got = bviterbi.search(model, 5, chart, open_, bounds.refine)
+    assert abs(got.score - best) < 1e-6 and got.refined == refined == bounds.lookups
     if bias == -1.0:
         assert got.path == [(1, 1, 1), (2, 2, 1), (3, 4, 0), (5, 5, 1)]
