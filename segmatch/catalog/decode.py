@@ -79,7 +79,7 @@ def features_sql(texts: str | None = None) -> str:
   FROM sp JOIN tk a ON a.text_id = sp.text_id AND a.pos = t LEFT JOIN tk z ON z.text_id = sp.text_id AND z.pos = u + 1)"""
     dicts = ", ".join(_match_sql(d) for d in MODEL.dicts)
     joins = " ".join(f"LEFT JOIN {d}_m ON {d}_m.text_id = cf.text_id AND {d}_m.t = cf.t AND {d}_m.u = cf.u" for d in MODEL.dicts)
-    return f"{orders_sql(texts)}, {cheap}, {dicts}, f AS (SELECT cf.*, {', '.join(f'coalesce({d}_m.x, 0) AS {d}' for d in MODEL.dicts)} FROM cf {joins})"
+    return f"{orders_sql(texts)}, {cheap}, {dicts}, f AS MATERIALIZED (SELECT cf.*, {', '.join(f'coalesce({d}_m.x, 0) AS {d}' for d in MODEL.dicts)} FROM cf {joins})"
 
 
 def _score_sql(y: int, dicts: bool = True) -> str:
@@ -276,7 +276,7 @@ def suffix_bounds(spark, sf_dir):
 def _stats_sql(d: str) -> str:
     """CTE {d}_b(text_id, t, u, lo, hi): bounds by token statistics."""
     return f"""{d}_a AS (SELECT text_id, t, u, least(sum(w * mx), 1) AS hi, max(w * mx) AS lo FROM {d}_qv GROUP BY text_id, t, u),
-{d}_b AS (SELECT text_id, t, u, CASE WHEN round(hi, 9) < {EPS} THEN 0 ELSE hi END AS hi, CASE WHEN round(hi, 9) >= {EPS} AND round(lo, 9) >= {EPS} THEN least(lo, hi) ELSE 0 END AS lo FROM {d}_a)"""
+{d}_b AS MATERIALIZED (SELECT text_id, t, u, CASE WHEN round(hi, 9) < {EPS} THEN 0 ELSE hi END AS hi, CASE WHEN round(hi, 9) >= {EPS} AND round(lo, 9) >= {EPS} THEN least(lo, hi) ELSE 0 END AS lo FROM {d}_a)"""
 
 
 def suffix_sql() -> str:
@@ -293,12 +293,14 @@ def suffix_sql() -> str:
 
     cells = " UNION ALL ".join(f"SELECT f.text_id, f.n, f.t, f.u, {y + 1} AS y, {score(y, 'lo')} AS l, {score(y, 'hi')} AS h FROM f {joins} WHERE f.u - f.t + 1 <= {int(MODEL.longest[y])}" for y in range(m))
     step = "[" + ", ".join("[" + ", ".join(str(float(MODEL.step[p, y])) for y in range(m)) + "]" for p in range(m)) + "]"
-    grow = lambda s: f"list_transform(range(1, {m + 1}), lambda p: list_max(list_transform(cells, lambda c: c.{s} + {step}[p][c.y] + {s}s[c.u - c.t + 1][c.y])))"
-    return f"""WITH RECURSIVE {features_sql()}, {", ".join(_stats_sql(d) for d in MODEL.dicts)}, ce AS ({cells}),
-ec AS (SELECT text_id, t, max(n) AS n, list({{'t': t, 'u': u, 'y': y, 'l': l, 'h': h}}) AS cells FROM ce GROUP BY text_id, t),
-dp AS (SELECT DISTINCT text_id, n AS i, n, [[{', '.join(['0.0'] * m)}]] AS ls, [[{', '.join(['0.0'] * m)}]] AS hs FROM ec
-UNION ALL SELECT dp.text_id, i - 1, dp.n, list_prepend({grow('l')}, ls), list_prepend({grow('h')}, hs) FROM dp JOIN ec ON ec.text_id = dp.text_id AND ec.t = i)
-SELECT text_id, i::INTEGER AS i, ({MODEL.labels})[y] AS y, round(hs[1][y], 6) AS ub, round(ls[1][y], 6) AS lb FROM dp, (SELECT unnest(range(1, {m + 1})) AS y) WHERE i < n"""
+    best = lambda s: f"max(c.{s} + {step}[p][c.y] + {s}s[c.u - c.t + 1][c.y])"
+    ends = f"[[{', '.join(['0.0::DOUBLE'] * m)}]]"
+    # The totals of the next positions are kept as lists, as many as the longest span is long.
+    return f"""WITH RECURSIVE {features_sql()}, {", ".join(_stats_sql(d) for d in MODEL.dicts)}, ce AS MATERIALIZED ({cells}), ps AS (SELECT unnest(range(1, {m + 1})) AS p),
+dp AS (SELECT DISTINCT text_id, n AS i, n, {ends} AS ls, {ends} AS hs FROM ce
+UNION ALL SELECT text_id, i - 1, any_value(n), list_prepend(list(l ORDER BY p), any_value(ls))[1:{L}], list_prepend(list(h ORDER BY p), any_value(hs))[1:{L}] FROM (
+  SELECT dp.text_id, i, p, any_value(dp.n) AS n, any_value(ls) AS ls, any_value(hs) AS hs, {best('l')} AS l, {best('h')} AS h FROM dp JOIN ce c ON c.text_id = dp.text_id AND c.t = i, ps GROUP BY dp.text_id, i, p) GROUP BY text_id, i)
+SELECT text_id, i::INTEGER AS i, ({MODEL.labels})[p] AS y, round(hs[1][p], 6) AS ub, round(ls[1][p], 6) AS lb FROM dp, ps WHERE i < n"""
 
 
 SQL["suffix_bounds"] = suffix_sql()
