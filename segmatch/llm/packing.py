@@ -22,6 +22,8 @@ from segmatch.llm.vocab import encoder_of, special_ids
 
 #: Rows of one length that are ranked in one task, on average.
 RANKED = 50_000
+#: Words whose ids a worker remembers.
+KNOWN = 700_000
 
 
 class OpenBins:
@@ -122,13 +124,13 @@ def _forget() -> None:
         ids.cache.known.clear()
 
 
-def pieces(docs: DataFrame, path: str, capacity: int = 2048, end_id: int = 0, with_ids: bool = False, special: bool = False, known: int = 700_000) -> DataFrame:
+def pieces(docs: DataFrame, path: str, capacity: int = 2048, end_id: int = 0, with_ids: bool = False, special: bool = False, known: int = KNOWN) -> DataFrame:
     """doc_id, piece, start, length, ids_crc32 and, on request, ids of each document's pieces.
 
     A document is its ids and one ``end_id``; a null text has the end id alone. Longer ones are cut into pieces of
     ``capacity``, of which the first takes what is over. The strings of special tokens in a text are ordinary text, unless
     ``special``; then they get their ids, as by the tokenizers library without ``encode_special_tokens``. A task remembers the
-    ids of at most ``known`` words, about 200 bytes each.
+    ids of at most ``known`` words, about 200 bytes each; with fewer than KNOWN, none after its end.
     """
 
     def run(b: pa.RecordBatch) -> pa.RecordBatch:
@@ -157,11 +159,11 @@ def pieces(docs: DataFrame, path: str, capacity: int = 2048, end_id: int = 0, wi
         return pa.RecordBatch.from_arrays(cols, names=names)
 
     schema = "doc_id long, piece int, start long, length long, ids_crc32 long" + ", ids array<int>" * with_ids
-    # A worker lives on after its task; its known pieces would be held through later stages.
-    return map_arrow(docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["text"].alias("text")), run, schema, _forget)
+    # A worker lives on after its task; in a pipeline its known words would be held through later stages.
+    return map_arrow(docs.select(docs["doc_id"].cast("long").alias("doc_id"), docs["text"].alias("text")), run, schema, _forget if known < KNOWN else None)
 
 
-def pack(docs: DataFrame, path: str, capacity: int = 2048, end_id: int = 0, with_ids: bool = False, special: bool = False, known: int = 700_000) -> DataFrame:
+def pack(docs: DataFrame, path: str, capacity: int = 2048, end_id: int = 0, with_ids: bool = False, special: bool = False, known: int = KNOWN) -> DataFrame:
     """The pieces of ``docs`` with sequence_id and offset: sequences hold at most ``capacity`` ids, gapless from 0.
 
     Repeated rows are packed each; a null id is a document like others; an empty table gives no rows. Other columns of
