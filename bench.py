@@ -33,11 +33,13 @@ def main() -> None:
         began = time.time()
         out = work()
         seconds[name] = round(time.time() - began, 3)
+        print(name, seconds[name], file=sys.stderr, flush=True)
         return out
 
     noop = lambda df: df.write.format("noop").mode("overwrite").save()
     rows = lambda df: [{k: round(v, 4) if isinstance(v, float) else v for k, v in r.asDict().items()} for r in df.collect()]
     texts = {"articles": stored(workloads.article_words(spark, SF, TEXTS), "bench-texts"), "citations": stored(word_rows(workloads.citations(spark, SF, TEXTS, 28)), "bench-texts")}
+    texts = {k: stored(d.repartition(CPUS, "text_id"), "bench-texts") for k, d in texts.items()}
     for name in LONGEST:
         timed(f"build_{name}", lambda name=name: held.held(index_of(spark, SF, name)))
     # The published comparison: a hundred texts, the whole dictionary, threshold 0.5, ten matches.
@@ -45,17 +47,18 @@ def main() -> None:
         ix = index_of(spark, SF, name)
         for method in ("segmented", "iterative", "progressive"):
             timed(f"batch_{method}_{source}_{name}", lambda m=method, s=source, ix=ix, n=name: noop(batch.METHODS[m](texts[s], ix, 10, 0.5, LONGEST[n])))
-        got = stored(held.measure(texts[source], ix, ["iterative", "progressive", "segmented", "plain", "lower_bound"], 10, 0.5, LONGEST[name], repeats=3), "measured")
+        got = stored(held.measure(texts[source], ix, ["iterative", "progressive", "segmented", "plain", "lower_bound"], 10, 0.5, LONGEST[name]), "measured")
         measures[f"ratios_{source}_{name}"] = {r["pair"]: [round(r["mean"], 3), round(r["greatest"], 3), round(r["total"], 3)] for r in cost.ratios(got).collect()}
         units = cost.with_units(got).groupBy("method").agg(F.round(F.avg("ms"), 3).alias("ms"), F.round(F.avg("units")).alias("units"))
         measures[f"per_text_{source}_{name}"] = {r["method"]: [r["ms"], r["units"]] for r in units.collect()}
     sweep: dict[str, object] = {}
-    for percent in (10, 25, 50, 75, 100):
-        got = held.measure(texts["articles"], index_of(spark, SF, "title", percent), ["iterative", "segmented", "lower_bound"], 10, 0.5, 20)
-        sweep[f"size_{percent}"] = {r["method"]: round(r["ms"], 3) for r in got.groupBy("method").agg(F.avg("ms").alias("ms")).collect()}
-    for eps in (0.3, 0.5, 0.7, 0.9):
-        got = held.measure(texts["articles"], index_of(spark, SF, "title"), ["iterative", "segmented", "lower_bound"], 10, eps, 20)
-        sweep[f"eps_{eps}"] = {r["method"]: round(r["ms"], 3) for r in got.groupBy("method").agg(F.avg("ms").alias("ms")).collect()}
+    per_method = lambda got: {r["method"]: round(r["ms"], 3) for r in got.groupBy("method").agg(F.avg("ms").alias("ms")).collect()}
+    for percent in (10, 50, 100):
+        ix = index_of(spark, SF, "title", percent)
+        sweep[f"size_{percent}"] = timed(f"sweep_size_{percent}", lambda ix=ix: per_method(held.measure(texts["articles"], ix, ["iterative", "segmented", "lower_bound"], 10, 0.5, 20)))
+    for eps in (0.3, 0.7, 0.9):
+        ix = index_of(spark, SF, "title")
+        sweep[f"eps_{eps}"] = timed(f"sweep_eps_{eps}", lambda ix=ix, eps=eps: per_method(held.measure(texts["articles"], ix, ["iterative", "segmented", "lower_bound"], 10, eps, 20)))
     measures["sweeps_ms"] = sweep
     for name in ("inference_cost", "inference_by_dbsize", "accuracy_by_eps"):
         measures[name] = timed(name, lambda name=name: rows(queries()[name](spark, SF)))

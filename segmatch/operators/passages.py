@@ -51,8 +51,12 @@ def _find_held(texts: DataFrame, id_col: str, passages: DataFrame) -> DataFrame:
 
 def _find_join(texts: DataFrame, id_col: str, passages: DataFrame) -> DataFrame:
     lengths = sorted(r[0] for r in passages.select(F.size("toks")).distinct().collect())  # few: lengths of sentences
-    at = F.sequence(F.lit(1), F.size("toks"))
-    windows = [F.transform(F.filter(at, lambda i, n=n: i + (n - 1) <= F.size("toks")), lambda i, n=n: F.struct(i.cast("int").alias("t"), F.lit(n).alias("n"), F.xxhash64(F.slice("toks", i, n)).alias("h"))) for n in lengths]
+
+    def windows_of(n: int):
+        at = F.filter(F.sequence(F.lit(1), F.size("toks")), lambda i: i + (n - 1) <= F.size("toks"))
+        return F.transform(at, lambda i: F.struct(i.cast("int").alias("t"), F.lit(n).alias("n"), F.xxhash64(F.slice("toks", i, n)).alias("h")))
+
+    windows = [windows_of(n) for n in lengths]
     rows = texts.withColumn("row", F.monotonically_increasing_id()).where(F.size("toks") >= HEAD).select(id_col, "row", F.inline(F.concat(*windows)))
     keyed = passages.select("item", F.size("toks").alias("n"), F.xxhash64("toks").alias("h"))
     found = rows.join(keyed, ["n", "h"]).groupBy(id_col, "row", "item", "n").agg(F.min("t").alias("t"))
