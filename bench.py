@@ -47,7 +47,7 @@ def main() -> None:
         ix = index_of(spark, SF, name)
         for method in ("segmented", "iterative", "progressive"):
             timed(f"batch_{method}_{source}_{name}", lambda m=method, s=source, ix=ix, n=name: noop(batch.METHODS[m](texts[s], ix, 10, 0.5, LONGEST[n])))
-        got = stored(held.measure(texts[source], ix, ["iterative", "progressive", "segmented", "plain", "lower_bound"], 10, 0.5, LONGEST[name]), "measured")
+        got = stored(held.measure(texts[source], ix, ["iterative", "progressive", "segmented", "by_rule", "lower_bound"], 10, 0.5, LONGEST[name]), "measured")
         measures[f"ratios_{source}_{name}"] = {r["pair"]: [round(r["mean"], 3), round(r["greatest"], 3), round(r["total"], 3)] for r in cost.ratios(got).collect()}
         units = cost.with_units(got).groupBy("method").agg(F.round(F.avg("ms"), 3).alias("ms"), F.round(F.avg("units")).alias("units"))
         measures[f"per_text_{source}_{name}"] = {r["method"]: [r["ms"], r["units"]] for r in units.collect()}

@@ -223,8 +223,8 @@ for _m in ("iterative", "progressive", "segmented"):
     SQL[f"batch_{_m}_strict"] = sql_batch("author").replace(f"9) >= {EPS}", f"9) > {EPS}")
     Q[f"batch_{_m}_join"] = _batch(_m, "author", plan="join")
     SQL[f"batch_{_m}_join"] = sql_batch("author")
-Q["batch_segmented_plain"] = _batch("segmented", "title", short=0)
-SQL["batch_segmented_plain"] = sql_batch("title")
+Q["batch_segmented_by_rule"] = _batch("segmented", "title", short=None)
+SQL["batch_segmented_by_rule"] = sql_batch("title")
 Q["batch_oov_zero"] = _batch("segmented", "author", oov="zero")
 SQL["batch_oov_zero"] = sql_batch("author", oov="zero")
 
@@ -359,7 +359,7 @@ UNION ALL SELECT 'progressive', sum(df * least(pos, {LONGEST}))::BIGINT FROM tk
 UNION ALL SELECT 'segmented', sum(df * least(pos, {LONGEST}))::BIGINT FROM gs JOIN df USING (tok)"""
 
 
-COSTED = ["iterative", "progressive", "segmented", "plain", "lower_bound", "naive"]
+COSTED = ["iterative", "progressive", "segmented", "by_rule", "lower_bound", "naive"]
 
 
 def _work(name):

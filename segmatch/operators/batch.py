@@ -91,11 +91,11 @@ def segmented_parts(tokens: DataFrame, ix: DictIndex, k: int, eps: float, longes
     return partial, weak, profile
 
 
-def segmented(tokens: DataFrame, ix: DictIndex, k: int = 10, eps: float = 0.5, longest: int = 6, oov: str = "rare", strict: bool = False, plan: str = "auto", short: int | None = None) -> DataFrame:
+def segmented(tokens: DataFrame, ix: DictIndex, k: int = 10, eps: float = 0.5, longest: int = 6, oov: str = "rare", strict: bool = False, plan: str = "auto", short: int | None = 0) -> DataFrame:
     """Complete merges of globally strong lists only, shared by all spans; three cases.
 
     All tokens strong: the merge is exact. All weak: no result. Mixed: candidates by the weak tokens' bound, and exact
-    scores by point queries. ``short``: spans up to this length are searched alone and make no token strong, 0 for none,
+    scores by point queries. ``short``: spans up to this length are searched alone and make no token strong, none by default,
     None for the length at which least is read; it changes no result. The join plan shares merges by all spans.
     """
     if eps >= 1:

@@ -347,11 +347,11 @@ class Searcher:
                 costs[short] = alone + shared
         return min(costs, key=lambda n: (costs[n], n))
 
-    def segmented(self, codes, idf, longest, own, k, eps, short: int | None = None):
+    def segmented(self, codes, idf, longest, own, k, eps, short: int | None = 0):
         """Merges of globally strong lists, shared by all spans longer than ``short``; shorter ones are searched alone.
 
         A token is globally strong if it's strong in some span that shares merges. Spans whose strong tokens stand at the same
-        places have one merge. ``short`` 0 is the plain method; None chooses by the rows that would be read.
+        places have one merge. ``short`` 0 is the plain method; None chooses by the rows that would be read, which itself takes time.
         """
         spans = list(self.spans(codes, idf, longest, own))
         for s in spans:
@@ -402,7 +402,7 @@ class Searcher:
                         part = self.exact(some, s)
                     yield s, *self.top(some, part, k, eps)
 
-    def all_spans(self, method: str, codes, idf, longest: int, own: int | None, k: int, eps: float, short: int | None = None):
+    def all_spans(self, method: str, codes, idf, longest: int, own: int | None, k: int, eps: float, short: int | None = 0):
         if method == "progressive" or eps <= 0 and method == "segmented":
             return self.progressive(codes, idf, longest, own, k, eps)
         if method == "segmented":
@@ -430,7 +430,7 @@ def pieces(tokens: DataFrame, longest: int) -> DataFrame:
     return got.select("text_id", (F.col("chunk") * size).cast("int").alias("before"), own.cast("int").alias("own"), F.col("x.tok").alias("toks"), F.col("x.w").alias("words"))
 
 
-def search_texts(tokens: DataFrame, ix: DictIndex, method: str, k: int, eps: float, longest: int, oov: str = "rare", strict: bool = False, order: str = "weight", short: int | None = None) -> DataFrame:
+def search_texts(tokens: DataFrame, ix: DictIndex, method: str, k: int, eps: float, longest: int, oov: str = "rare", strict: bool = False, order: str = "weight", short: int | None = 0) -> DataFrame:
     """(text_id, t, u, rank, rid, score): the best ``k`` of each span in each shard, by rank there."""
     kind = dict(tokens.dtypes)["text_id"]
     schema = f"text_id {kind}, t int, u int, rank int, rid long, score double"
@@ -491,14 +491,14 @@ def search_queries(rows: DataFrame, ix: DictIndex, k: int, eps: float, oov: str
     return rows.groupBy("qid").agg(F.collect_list("tok").alias("toks")).mapInArrow(run, schema)
 
 
-ALIAS = {"naive": "iterative", "plain": "segmented"}
+ALIAS = {"naive": "iterative", "by_rule": "segmented"}
 MEASURED = "method string, text_id {}, ms double, searches long, fetches long, lists long, merged long, scanned long, points long, records long"
 
 
-def measure(tokens: DataFrame, ix: DictIndex, methods: list[str], k: int = 10, eps: float = 0.5, longest: int = 6, short: int | None = None, repeats: int = 1) -> DataFrame:
+def measure(tokens: DataFrame, ix: DictIndex, methods: list[str], k: int = 10, eps: float = 0.5, longest: int = 6, repeats: int = 1) -> DataFrame:
     """What each method costs on each text: (method, text_id, ms, searches, fetches, lists, merged, scanned, points, records).
 
-    Methods are those of ``batch``, ``plain`` (segmented, all spans sharing merges), ``naive`` (independent searches that fetch
+    Methods are those of ``batch``, ``by_rule`` (segmented, short spans searched alone), ``naive`` (independent searches that fetch
     anew) and ``lower_bound`` (independent searches on disjoint spans only, the costliest first). ``ms`` is the least of ``repeats`` runs in one worker, the rest is counted.
     Texts must be short enough for one piece.
     """
@@ -512,7 +512,7 @@ def measure(tokens: DataFrame, ix: DictIndex, methods: list[str], k: int = 10, e
         s.work = Work()
         began = time.perf_counter()
         if method != "lower_bound":
-            for _ in s.all_spans(ALIAS.get(method, method), codes, idf, longest, None, k, eps, 0 if method == "plain" else short):
+            for _ in s.all_spans(ALIAS.get(method, method), codes, idf, longest, None, k, eps, None if method == "by_rule" else 0):
                 pass
             return (time.perf_counter() - began) * 1e3, s.work
         each = []

@@ -32,7 +32,7 @@ def test_held_plans_equal_exact(spark, how):
     toks = tokens(spark, *[" ".join(rng.choice([*WORDS, "unknown", "other"]) for _ in range(rng.randrange(1, 14))) for _ in range(12)])
     for k, eps, strict, oov in ((10, 0.5, False, "rare"), (1, 0.3, True, "rare"), (3, 0.8, False, "zero"), (10, 0.0, False, "rare"), (5, 0.95, True, "zero")):
         want = rows(batch.exact(toks, ix, k, eps, 5, oov, strict))
-        for method, more in (("iterative", {}), ("iterative", {"order": "idf"}), ("progressive", {}), ("segmented", {}), ("segmented", {"short": 0}), ("segmented", {"short": 2}), ("segmented", {"short": 5})):
+        for method, more in (("iterative", {}), ("iterative", {"order": "idf"}), ("progressive", {}), ("segmented", {}), ("segmented", {"short": None}), ("segmented", {"short": 2}), ("segmented", {"short": 5})):
             got = rows(batch.METHODS[method](toks, ix, k, eps, 5, oov, strict=strict, plan="held", **more))
             assert got == want, (method, more, k, eps, strict, oov)
 
@@ -84,7 +84,7 @@ def test_early_stop_reads_less_and_finds_the_same(spark, monkeypatch):
 def test_lower_bound_and_work(spark):
     ix = toy(spark, random_records(8))
     toks = tokens(spark, "the red gear box bolt hot rod cold", "steel rod unknown gear")
-    got = {(r["method"], r["text_id"]): r for r in held.measure(toks, ix, ["iterative", "segmented", "plain", "progressive", "naive", "lower_bound"], 5, 0.5, 4).collect()}
+    got = {(r["method"], r["text_id"]): r for r in held.measure(toks, ix, ["iterative", "segmented", "by_rule", "progressive", "naive", "lower_bound"], 5, 0.5, 4).collect()}
     assert len(got) == 12
     for text in (1, 2):
         assert got["lower_bound", text]["searches"] <= got["iterative", text]["searches"] and got["lower_bound", text]["merged"] <= got["iterative", text]["merged"]
