@@ -132,7 +132,10 @@ def identify(docs: DataFrame, profiles: Profiles) -> DataFrame:
 
 
 def keep_known(docs: DataFrame, profiles: Profiles, least: float = 0.0) -> DataFrame:
-    """The rows of ``docs`` with a language, at a score of ``least`` or more; all their columns."""
+    """The rows of ``docs`` with a language, at a score of ``least`` or more; all their columns.
+
+    A null text and one without a letter have none; repeated rows each stay; of equally near languages the first by name counts.
+    """
     held = docs.sparkSession.sparkContext.broadcast(profiles)
 
     def chooser():
