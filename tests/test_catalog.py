@@ -11,7 +11,7 @@ from segmatch import catalog
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 
 
-@pytest.mark.parametrize("name", ["dict_profile", "global_strong", "batch_segmented_title", "batch_progressive_author", "viterbi_exact", "labelled_orders", "stream_text_topk", "set_except", "join_asof_events"])
+@pytest.mark.parametrize("name", ["dict_profile", "global_strong", "batch_segmented_title", "batch_progressive_author", "viterbi_exact", "labelled_orders", "stream_text_topk", "set_except", "join_asof_events", "simple_early_stop", "batch_segmented_strict", "batch_segmented_by_rule", "lower_bound_title", "lower_bound_optimal", "cost_point_queries", "contamination_spans", "viterbi_paths", "viterbi_brute", "lookup_prf", "labelled_citation", "scan_templates", "dict_refreshed", "agg_stop_tokens", "sample_by_hash", "stream_late", "stream_state"])
 def test_equals_sql(spark, sf, name):
     con = duckdb.connect()
     for t in TABLES:
