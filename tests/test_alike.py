@@ -66,3 +66,11 @@ def test_strong_load(spark, monkeypatch):
     parted = bounds.split_strong_weak(bounds.span_vectors(unit_rows(texts), ix, 4), bounds.KEYS, 0.5)
     load = parted.where("strong").join(ix.stats, "tok").groupBy(*bounds.KEYS).agg(F.sum("df").alias("n"))
     assert abs(held_decode.strong_load(texts, ix, 4) - load.agg(F.avg("n")).first()[0]) < 1e-6
+
+
+def test_no_shard_answers_alone(spark, monkeypatch):
+    texts, ix = made(spark)
+    monkeypatch.setattr(held, "HELD_POSTINGS", ix.size() // 3)
+    assert held.shards_of(ix) > 1
+    with pytest.raises(ValueError, match="whole"):
+        held_decode.decode_texts(texts, Model.by_hand({"Entity": "d"}, 4), {"d": ix})
