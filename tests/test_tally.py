@@ -22,3 +22,7 @@ def joined_both_ways(spark, monkeypatch, method):
 
 def test_progressive_join_moves_no_posting(spark, monkeypatch):
     joined_both_ways(spark, monkeypatch, "progressive")
+
+
+def test_segmented_join_moves_no_posting(spark, monkeypatch):
+    joined_both_ways(spark, monkeypatch, "segmented")
