@@ -26,3 +26,7 @@ def test_progressive_join_moves_no_posting(spark, monkeypatch):
 
 def test_segmented_join_moves_no_posting(spark, monkeypatch):
     joined_both_ways(spark, monkeypatch, "segmented")
+
+
+def test_iterative_join_moves_no_posting(spark, monkeypatch):
+    joined_both_ways(spark, monkeypatch, "iterative")
