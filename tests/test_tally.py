@@ -2,10 +2,25 @@
 
 from __future__ import annotations
 
-from segmatch.operators import batch, scan
-from tests.test_held import random_records, rows
+import random
+
+import pytest
+
+from segmatch.operators import batch, held, scan
+from tests.test_held import WORDS, random_records, rows
 from tests.test_scan import some
-from tests.test_search import toy
+from tests.test_search import toy, tokens
+
+HOWS = [{}, {"norm": "sumsq"}]
+
+
+def texts_and_records(spark, seed, **how):
+    """Records that all have a word, which weighs nothing, and words of one record, which weigh like unknown ones."""
+    rng = random.Random(seed)
+    records = [(i, f"all {r}" + f" lone{i}" * (i % 10 == 0)) for i, r in random_records(seed)] + [(500, "all")]
+    texts = [" ".join(rng.choice([*WORDS, "all", "unknown", "aaa", "lone10", "lone20"]) for _ in range(rng.randrange(1, 18))) for _ in range(14)]
+    return tokens(spark, *texts), toy(spark, records, **how)
+
 
 def joined_both_ways(spark, monkeypatch, method):
     toks, ix = some(spark), toy(spark, random_records(21))
@@ -30,3 +45,19 @@ def test_segmented_join_moves_no_posting(spark, monkeypatch):
 
 def test_iterative_join_moves_no_posting(spark, monkeypatch):
     joined_both_ways(spark, monkeypatch, "iterative")
+
+
+def numerators(df):
+    return sorted((*r[:4], round(r[4], 6)) for r in df.select("text_id", "t", "u", "records", "num").collect())
+
+
+@pytest.mark.parametrize("how", HOWS)
+def test_running_numerators(spark, monkeypatch, how):
+    toks, ix = texts_and_records(spark, 22, **how)
+    with monkeypatch.context() as m:
+        m.setattr(scan, "FEW_TOKENS", 0)
+        want = numerators(batch.running(toks, ix, 5))
+    assert want and numerators(batch.running(toks, ix, 5)) == want
+    assert "Join" not in batch.running(toks, ix, 5)._jdf.queryExecution().toString()
+    monkeypatch.setattr(held, "PIECE", 3)
+    assert numerators(batch.running(toks, ix, 5)) == want
