@@ -6,7 +6,7 @@ import random
 
 import pytest
 
-from segmatch.operators import batch, held, scan
+from segmatch.operators import batch, cost, held, scan
 from tests.test_held import WORDS, random_records, rows
 from tests.test_scan import some
 from tests.test_search import toy, tokens
@@ -61,3 +61,22 @@ def test_running_numerators(spark, monkeypatch, how):
     assert "Join" not in batch.running(toks, ix, 5)._jdf.queryExecution().toString()
     monkeypatch.setattr(held, "PIECE", 3)
     assert numerators(batch.running(toks, ix, 5)) == want
+
+
+def counted_both_ways(spark, monkeypatch, count):
+    toks, ix = texts_and_records(spark, 23)
+    for k, eps in ((10, 0.5), (2, 0.3)):
+        with monkeypatch.context() as m:
+            m.setattr(scan, "FEW_TOKENS", 0)
+            want = rows(count(toks, ix, 5, eps, k))
+        # Without the plans that join postings.
+        with monkeypatch.context() as m:
+            m.setattr(cost, "candidates", None)
+            m.setattr(cost, "segmented_parts", None)
+            assert rows(count(toks, ix, 5, eps, k)) == want, (k, eps)
+            m.setattr(held, "PIECE", 3)  # texts in several pieces
+            assert rows(count(toks, ix, 5, eps, k)) == want, (k, eps)
+
+
+def test_candidates_counted_at_the_records(spark, monkeypatch):
+    counted_both_ways(spark, monkeypatch, cost.candidate_counts)
