@@ -80,3 +80,7 @@ def counted_both_ways(spark, monkeypatch, count):
 
 def test_candidates_counted_at_the_records(spark, monkeypatch):
     counted_both_ways(spark, monkeypatch, cost.candidate_counts)
+
+
+def test_point_queries_counted_at_the_records(spark, monkeypatch):
+    counted_both_ways(spark, monkeypatch, cost.point_queries)
