@@ -155,3 +155,18 @@ def test_early_stop_of_the_cursor_and_of_blocks_agree():
     best, n = topk.cursor(lists, query, {t: lists[t][0][1] for t in lists}, records, 3, 0.5)
     full = sorted(((r, sum(query[t] * v for t, v in x.items())) for r, x in records.items()), key=lambda x: (-round(x[1], 9), x[0]))
     assert [r for r, _ in best] == [r for r, s in full if round(s, 9) >= 0.5][:3] and n["postings"] <= 120
+
+
+def test_costs_in_a_dictionary_that_no_worker_holds(spark, monkeypatch):
+    """Groups of texts with the lists of their tokens count the same work as a worker with the whole dictionary."""
+    rng = random.Random(31)
+    toks = tokens(spark, "unknown other", *[" ".join(rng.choice([*WORDS, "unknown"]) for _ in range(rng.randrange(1, 12))) for _ in range(9)])
+    methods = ["iterative", "progressive", "segmented", "by_rule", "naive"]
+    counted = lambda ix: sorted(tuple(r) for r in held.measure(toks, ix, methods, 3, 0.4, 5).drop("ms").collect())
+    want = counted(toy(spark, random_records(32)))
+    ix = toy(spark, random_records(32))
+    monkeypatch.setattr(held, "HELD_POSTINGS", ix.size() // 3)
+    for most in (ix.size() // 2, 10 * ix.size()):
+        monkeypatch.setattr(held, "MEASURED_POSTINGS", most)
+        assert held.shards_of(ix) != 1 and counted(ix) == want
+    assert held.groups_of([["a"], ["b"], ["a", "b"], ["x"], ["c"]], {"a": 3, "b": 3, "c": 9}, 6, 1) == [0, 0, 0, 0, 1]
