@@ -421,12 +421,26 @@ def verified(given: DataFrame, pairs: DataFrame, size: int, similarity: float) -
     return stored(left.where(alike).select("a", "b"), "links")
 
 
+def print_links(rows: DataFrame, total: int, differing: int = 3, pick: int = 3) -> DataFrame:
+    """Links (a, b) of nodes that connect ``rows(node, print)`` of fingerprints within ``differing`` bits, as ``near_components`` does.
+
+    Rows of one fingerprint are linked to its least node, which stands for it in the index.
+    """
+    prints = stored(rows.groupBy("print").agg(F.min("node").alias("first"), F.countDistinct("node").alias("copies")), "prints")
+    equal = join_groups(rows.distinct(), prints.where("copies > 1"), "print", "copies", total)
+    given = prints.select(F.col("first").alias("node"), F.unhex(F.lpad(F.hex("print"), 16, "0")).alias("print"))
+    links = index_links(given, 8, 8 - differing, differing, covers(8, 8 - differing, pick))
+    links = links.union(equal.where("node <> first").select(F.col("first"), F.col("node")))
+    return links.where("a <> b").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+
+
 def near_groups(docs: DataFrame, size: int = 5, similarity: float = 0.8) -> DataFrame:
     """(node, root): rows in groups of two or more, where links are Jaccard similarities of word shingles of ``similarity`` or more.
 
-    ``node`` is xxhash64(doc_id, text). Rows of equal sets are linked at once and go on as one. Keys of minima of the sets
-    in random orders find candidates; the sets' sizes, parities and a sketch of minima thin them, and the sets themselves
-    decide. In a first round only a spanning forest of each list is compared; then all pairs of a list that its links left
+    ``node`` is xxhash64(doc_id, text). Rows of equal sets are linked at once and go on as one. Fingerprints within three bits
+    are candidates, found by the byte-position index and its tally. At 0.8 about ten bits of 64 differ, so keys of minima of
+    the sets in random orders find the candidates that fingerprints can't; the sets' sizes, parities and a sketch of minima
+    thin these. The sets themselves decide on both. In a first round only a spanning forest of each list is compared; then all pairs of a list that its links left
     apart, but for lists of two, which the first round has settled. A null text counts as empty; texts without words are
     alike; an empty table gives no rows.
     """
@@ -434,8 +448,9 @@ def near_groups(docs: DataFrame, size: int = 5, similarity: float = 0.8) -> Data
     n_bands = bands(similarity)
 
     def sketched(b: pa.RecordBatch) -> pa.RecordBatch:
-        digest, n, keys, sketch = [], [], [], []
+        digest, n, keys, sketch, prints = [], [], [], [], []
         for t in texts_of(b.column(1)):
+            prints.append(fingerprint64(t))
             h = np.unique(shingle_hashes(t, size))
             low = minima(h, n_bands * BAND)
             digest.append(xxhash.xxh3_128_digest(h.tobytes()))
@@ -444,9 +459,9 @@ def near_groups(docs: DataFrame, size: int = 5, similarity: float = 0.8) -> Data
             small = len(h) + 1e-9 < similarity * (len(h) + 1)
             keys.append(b"" if small else b"".join(xxhash.xxh64_digest(x.tobytes(), k) for k, x in enumerate(low.reshape(n_bands, BAND))))
             sketch.append(low[:SKETCH].astype(np.uint8).tobytes() + parities(h))
-        return pa.RecordBatch.from_arrays([b.column(0), pa.array(digest, pa.binary()), pa.array(n, pa.int32()), pa.array(keys, pa.binary()), pa.array(sketch, pa.binary())], names=["node", "digest", "n", "keys", "sketch"])
+        return pa.RecordBatch.from_arrays([b.column(0), pa.array(digest, pa.binary()), pa.array(n, pa.int32()), pa.array(keys, pa.binary()), pa.array(sketch, pa.binary()), pa.array(np.array(prints, np.uint64).view(np.int64))], names=["node", "digest", "n", "keys", "sketch", "print"])
 
-    rows = stored(map_arrow(given, sketched, "node long, digest binary, n int, keys binary, sketch binary"), "sketches")
+    rows = stored(map_arrow(given, sketched, "node long, digest binary, n int, keys binary, sketch binary, print long"), "sketches")
     sets = stored(rows.groupBy("digest").agg(F.min("node").alias("first"), F.countDistinct("node").alias("copies")), "distinct")
     total = rows.count()
     equal = join_groups(rows.select("node", "digest").distinct(), sets.where("copies > 1"), "digest", "copies", total)
@@ -457,7 +472,8 @@ def near_groups(docs: DataFrame, size: int = 5, similarity: float = 0.8) -> Data
     lists = stored(shared_keys(single.where("length(keys) > 0")), "lists")
     listed = lists.select("node").distinct()
     sketches = stored(single.select("node", "n", "sketch").join(listed, "node", "left_semi").dropDuplicates(["node"]), "listed")
-    pairs = stored(list_pairs(lists, sketches.withColumn("root", F.col("node")), similarity, forest_links), "pairs")
+    near = print_links(single.where("length(keys) > 0").select("node", "print"), total)
+    pairs = stored(near.union(list_pairs(lists, sketches.withColumn("root", F.col("node")), similarity, forest_links)).distinct(), "pairs")
     first = verified(given, pairs, size, similarity)
     known = sketches.join(components(first), "node", "left").withColumn("root", F.coalesce("root", "node"))
     others = stored(list_pairs(lists.where("size > 2"), known, similarity, open_links).join(pairs, ["a", "b"], "left_anti"), "pairs")

@@ -296,6 +296,22 @@ def wrongly_kept(spark, texts):
     return len(kept - want), len(want - kept)
 
 
+def test_near_copies_by_fingerprints(spark, monkeypatch):
+    """Without the keys of minima, the fingerprints' index alone finds copies within three bits, and the sets decide on them."""
+    rng = random.Random(19)
+    base = [f"p{i}" for i in range(400)]
+    texts = [" ".join(base)]
+    while len(texts) < 30:
+        words = list(base)
+        words[rng.randrange(400)] = f"z{rng.randrange(1 << 30)}"
+        texts.append(" ".join(words))
+    texts += ["".join(f"u{g}x{i} " for i in range(90)) for g in range(10)]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    monkeypatch.setattr(simhash, "list_pairs", lambda lists, *_: lists.select(F.col("node").alias("a"), F.col("node").alias("b")).limit(0))
+    want = sorted({r["component_id"] for r in simhash.near_components(df).collect()})
+    assert sorted(r["doc_id"] for r in simhash.drop_near_copies(df).collect()) == want and len(want) < 25
+
+
 def test_near_copies_of_other_lengths(spark):
     rng = random.Random(11)
     texts = []
