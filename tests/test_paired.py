@@ -21,9 +21,10 @@ def test_paired_equals_exact(spark, monkeypatch, how):
     toks, ix = some(spark), toy(spark, random_records(21), **how)
     for k, eps, strict, oov in ((10, 0.5, False, "rare"), (1, 0.3, True, "rare"), (3, 0.8, False, "zero"), (10, 0.1, False, "rare"), (5, 0.95, True, "zero")):
         want = rows(batch.exact(toks, ix, k, eps, 5, oov, strict))
-        for most in (10**9, 2000):  # one shard, several
+        for most, each in ((10**9, 10**9), (10**9, 2000), (4000, 2000)):  # one shard; several, held together; not all of them
             monkeypatch.setattr(paired, "PAIRED_BYTES", most)
-            assert rows(batch.segmented(toks, ix, k, eps, 5, oov, strict, plan="paired")) == want, (k, eps, strict, oov, most)
+            monkeypatch.setattr(paired, "SHARD_BYTES", each)
+            assert rows(batch.segmented(toks, ix, k, eps, 5, oov, strict, plan="paired")) == want, (k, eps, strict, oov, most, each)
 
 
 def test_small_chunks_and_long_texts(spark, monkeypatch):
